@@ -4,16 +4,47 @@ from __future__ import annotations
 
 from placegraph import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from placegraph.llm import bpe
+from placegraph.llm import bpe, fingerprint, licenses, sharding
 from placegraph.llm.common import documents
 
-ORACLES: dict[str, str] = {}
-
 
 def op1_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
     return bpe.round_trip_digests(documents(spark, sf_dir), path, _tokenizer_assets.PATTERN)
 
 
-QUERIES = {"op1_byte_bpe": op1_byte_bpe}
+def op3_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = fingerprint.edited_pairs(documents(spark, sf_dir))
+    own, edited, after = F.col("_sketch"), F.col("_edited_sketch"), F.col("next__sketch")
+    return rows.select(
+        "doc_id",
+        "n_chars",
+        "edited_sha256",
+        fingerprint.as_string(own).alias("fingerprint"),
+        fingerprint.as_string(edited).alias("edited_fingerprint"),
+        fingerprint.containment(own, edited).alias("near_edited"),
+        fingerprint.containment(own, after).alias("near_next"),
+        fingerprint.jaccard(own, edited).alias("jaccard_edited"),
+        fingerprint.jaccard(own, after).alias("jaccard_next"),
+    )
+
+
+def op7_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    placed = sharding.shard_rows(documents(spark, sf_dir), shards=16)
+    return placed.select("doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
+
+
+def op8_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan(documents(spark, sf_dir))
+
+
+QUERIES = {
+    "op1_byte_bpe": op1_byte_bpe,
+    "op3_fingerprints": op3_fingerprints,
+    "op7_sharding": op7_sharding,
+    "op8_license_scan": op8_license_scan,
+}
+
+ORACLES: dict[str, str] = {}
