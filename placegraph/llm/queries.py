@@ -6,7 +6,7 @@ from placegraph import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from placegraph.llm import bpe, fingerprint, licenses, sharding
+from placegraph.llm import bpe, fingerprint, licenses, packing, sharding, topk
 from placegraph.llm.common import documents
 
 
@@ -15,6 +15,10 @@ def op1_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.round_trip_digests(documents(spark, sf_dir), path, _tokenizer_assets.PATTERN)
 
 
+def op2_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(documents(spark, sf_dir))
+
+
 def op3_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = fingerprint.edited_pairs(documents(spark, sf_dir))
     own, edited, after = F.col("_sketch"), F.col("_edited_sketch"), F.col("next__sketch")
@@ -40,11 +44,19 @@ def op8_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan(documents(spark, sf_dir))
 
 
+def op9_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = topk.quantized(spark.read.parquet(f"{sf_dir}/embeddings.parquet"))
+    found = topk.top_k(rows, F.col("id") % 50 == 0, k=5)
+    return found.select("query_id", "rank", F.col("id").alias("vec_id"), "score")
+
+
 QUERIES = {
     "op1_byte_bpe": op1_byte_bpe,
+    "op2_best_fit_packing": op2_best_fit_packing,
     "op3_fingerprints": op3_fingerprints,
     "op7_sharding": op7_sharding,
     "op8_license_scan": op8_license_scan,
+    "op9_exact_top_k": op9_exact_top_k,
 }
 
 ORACLES: dict[str, str] = {}
