@@ -6,7 +6,7 @@ from placegraph import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from placegraph.llm import bpe, fingerprint, licenses, packing, sharding, topk
+from placegraph.llm import bpe, fingerprint, langid, licenses, packing, sharding, topk, toxicity
 from placegraph.llm.common import documents
 
 
@@ -35,6 +35,18 @@ def op3_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir).withColumn("held_out", langid.held_out(F.col("doc_id")))
+    model = langid.train(docs.where(~F.col("held_out")))
+    return langid.identify(docs, model, ["doc_id", "held_out"])
+
+
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir)
+    chain = toxicity.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), toxicity.label_categories())
+    return toxicity.score(docs, chain, ["doc_id"]).withColumn("is_toxic", F.col("toxic") >= 0.5)
+
+
 def op7_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     placed = sharding.shard_rows(documents(spark, sf_dir), shards=16)
     return placed.select("doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
@@ -54,6 +66,8 @@ QUERIES = {
     "op1_byte_bpe": op1_byte_bpe,
     "op2_best_fit_packing": op2_best_fit_packing,
     "op3_fingerprints": op3_fingerprints,
+    "op4_language_id": op4_language_id,
+    "op6_toxicity": op6_toxicity,
     "op7_sharding": op7_sharding,
     "op8_license_scan": op8_license_scan,
     "op9_exact_top_k": op9_exact_top_k,
