@@ -6,7 +6,7 @@ from placegraph import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from placegraph.llm import bpe, fingerprint, langid, licenses, packing, sharding, topk, toxicity
+from placegraph.llm import bpe, fingerprint, langid, licenses, minhash, packing, sharding, topk, toxicity
 from placegraph.llm.common import documents
 
 
@@ -62,6 +62,10 @@ def op9_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("query_id", "rank", F.col("id").alias("vec_id"), "score")
 
 
+def op10_min_max_hashing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash.groups(documents(spark, sf_dir), words=2, percent=80)
+
+
 QUERIES = {
     "op1_byte_bpe": op1_byte_bpe,
     "op2_best_fit_packing": op2_best_fit_packing,
@@ -71,6 +75,7 @@ QUERIES = {
     "op7_sharding": op7_sharding,
     "op8_license_scan": op8_license_scan,
     "op9_exact_top_k": op9_exact_top_k,
+    "op10_min_max_hashing": op10_min_max_hashing,
 }
 
 ORACLES: dict[str, str] = {}
