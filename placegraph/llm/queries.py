@@ -6,7 +6,7 @@ from placegraph import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from placegraph.llm import bpe, fingerprint, langid, licenses, minhash, packing, sharding, topk, toxicity
+from placegraph.llm import bpe, fingerprint, langid, licenses, minhash, packing, repeats, sharding, topk, toxicity
 from placegraph.llm.common import documents
 
 
@@ -41,6 +41,10 @@ def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langid.identify(docs, model, ["doc_id", "held_out"])
 
 
+def op5_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeats.remove(documents(spark, sf_dir), ["doc_id"], repeats.digest, "n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string")
+
+
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir)
     chain = toxicity.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), toxicity.label_categories())
@@ -71,6 +75,7 @@ QUERIES = {
     "op2_best_fit_packing": op2_best_fit_packing,
     "op3_fingerprints": op3_fingerprints,
     "op4_language_id": op4_language_id,
+    "op5_repeats": op5_repeats,
     "op6_toxicity": op6_toxicity,
     "op7_sharding": op7_sharding,
     "op8_license_scan": op8_license_scan,
