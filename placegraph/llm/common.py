@@ -6,7 +6,6 @@ import atexit
 import tempfile
 import uuid
 
-import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -55,8 +54,15 @@ def drop_materialized() -> None:
 atexit.register(drop_materialized)
 
 
-def cell(column: pa.ChunkedArray | pa.Array, i: int):
-    return column[i].as_py()
+def with_text(df: DataFrame, keep: list[str], text_col: str) -> tuple[DataFrame, int]:
+    """``keep`` columns, and the text beside them unless it is one of them; its place."""
+    if text_col in keep:
+        return df.select(*keep), keep.index(text_col)
+    return df.select(*keep, F.col(text_col).alias("_text")), len(keep)
+
+
+def schema_of(df: DataFrame, columns: list[str]) -> list[str]:
+    return [f"`{c}` {df.schema[c].dataType.simpleString()}" for c in columns]
 
 
 def row_key(id_col: str, text_col: str) -> Column:

@@ -20,6 +20,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from placegraph.llm import features
+from placegraph.llm.common import schema_of, with_text
 from placegraph.llm.ftrl import Ftrl, activate, temperature
 
 BITS = 13
@@ -114,12 +115,12 @@ def identify(df: DataFrame, model: Model, keep: list[str], text_col: str = "text
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            said = [shared.value.predict(t.as_py()) for t in batch.column(batch.num_columns - 1)]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array([s[0] for s in said], pa.string()), pa.array([s[1] for s in said], pa.float64())], names)
+            said = [shared.value.predict(t.as_py()) for t in batch.column(at)]
+            yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], pa.array([s[0] for s in said], pa.string()), pa.array([s[1] for s in said], pa.float64())], names)
 
     names = [*keep, "lang_pred", "score"]
-    schema = ", ".join(f"`{c}` {df.schema[c].dataType.simpleString()}" for c in keep)
-    return df.select(*keep, F.col(text_col).alias("_text")).mapInArrow(run, f"{schema}, lang_pred string, score double")
+    rows, at = with_text(df, keep, text_col)
+    return rows.mapInArrow(run, ", ".join([*schema_of(df, keep), "lang_pred string", "score double"]))
 
 
 def held_out(id_col: Column) -> Column:

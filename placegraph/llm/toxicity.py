@@ -20,6 +20,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from placegraph.llm import features
+from placegraph.llm.common import schema_of, with_text
 from placegraph.llm.ftrl import Ftrl, activate
 from placegraph.llm.langid import sampled
 
@@ -111,8 +112,8 @@ def score(df: DataFrame, chain: Chain, keep: list[str], text_col: str = "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            said = [shared.value.predict(features.word_features(features.folded(t.as_py() or ""), BITS)) for t in batch.column(batch.num_columns - 1)]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *(pa.array([s[k] for s in said], pa.float64()) for k in range(len(chain.names)))], names)
+            said = [shared.value.predict(features.word_features(features.folded(t.as_py() or ""), BITS)) for t in batch.column(at)]
+            yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], *(pa.array([s[k] for s in said], pa.float64()) for k in range(len(chain.names)))], names)
 
-    schema = ", ".join([*(f"`{c}` {df.schema[c].dataType.simpleString()}" for c in keep), *(f"`{n}` double" for n in chain.names)])
-    return df.select(*keep, F.col(text_col).alias("_text")).mapInArrow(run, schema)
+    rows, at = with_text(df, keep, text_col)
+    return rows.mapInArrow(run, ", ".join([*schema_of(df, keep), *(f"`{n}` double" for n in chain.names)]))
