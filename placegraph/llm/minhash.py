@@ -153,6 +153,8 @@ def groups(df: DataFrame, words: int = 5, percent: int = 80, id_col: str = "doc_
     firsts = materialize(firsts, "minhash-firsts")
     placed = firsts.select("id", "n", F.explode("bands").alias("key"))
     buckets = placed.groupBy("key").agg(F.count(F.lit(1)).alias("size"), F.min(F.struct("id", "n")).alias("pivot")).where("size > 1")
+    # written first: Spark can then split a hot bucket in the join
+    buckets = materialize(buckets, "minhash-buckets")
     shared = materialize(placed.join(buckets, "key").select("key", "id", "n", "size", F.col("pivot.id").alias("pivot"), F.col("pivot.n").alias("pivot_n")), "minhash-shared")
     briefs = firsts.select("id", "brief")
     star = shared.where((F.col("id") != F.col("pivot")) & _could_reach(F.col("n"), F.col("pivot_n"), percent)).select(F.col("pivot").alias("a"), F.col("id").alias("b")).distinct()

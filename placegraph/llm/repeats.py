@@ -207,6 +207,7 @@ def spans(rows: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
     several = alike.where("n > 1").select("anchor", "s")
     known = seen.join(several, ["anchor", "s"], "left_semi").select("id", "mark", F.col("at").alias("start"), F.lit(-1).alias("end"))
     kinds = alike.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds")).where("kinds > 1")
+    kinds = materialize(kinds, "repeats-kinds")  # written first, so that Spark can split a hot anchor in the join
     open_ = alike.join(kinds, "anchor").select("anchor", "kinds", "one.id", "one.mark", "one.at")
     wanted = open_.groupBy("id", "mark").agg(F.collect_list(F.struct("anchor", "kinds", "at")).alias("wanted"))
     slices = materialize(_slices(rows.join(wanted, ["id", "mark"]), length, gram), "repeats-slices")
