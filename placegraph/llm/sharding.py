@@ -51,6 +51,7 @@ def shard_rows(df: DataFrame, shards: int = 16, rounds: int = ROUNDS, id_col: st
         return rows.select(id_col, "size", "text_crc32", F.lit(0).alias("shard"), F.lit(0).cast("bigint").alias("slot"))
     spread = F.xxhash64(id_col, "g2")
     groups = rows.groupBy("g1", "g2").agg(F.count(F.lit(1)).alias("members")).where("members > 1")
+    groups = materialize(groups, "shard-groups")  # Spark can then split a hot group in the join
     linked = rows.join(groups, ["g1", "g2"])
     linked = ranked(linked.withColumn("_all", F.lit(0)), ["_all"], [F.col(id_col), F.col("g1"), F.col("g2")], spread, n, "_rank").drop("_all")
     linked = materialize(linked.withColumn("shard", (F.col("_rank") % shards).cast("int")).drop("_rank", "members"), "shard-start")
