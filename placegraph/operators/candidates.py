@@ -29,7 +29,8 @@ def near_anchor_pairs(members: DataFrame, anchors: DataFrame, d_th: float = 1500
     and coordinates are shuffled.
     """
     metres = metric in ("haversine", "euclidean")
-    # a plane differs from the sphere by less than this share at the distances in question
+    # a plane differs from the sphere by less than two percent at the distances in question;
+    # within so many degrees is within so many times the metres of a degree
     reach = d_th * 1.02 if metric == "euclidean" else d_th if metres else d_th * geo.DEGREE_M * 1.02
     grid = geo.Grid(reach, factor)
     m = members.select(F.col("place_id").alias("head"), F.col("lat").alias("m_lat"), F.col("lon").alias("m_lon"))
@@ -37,9 +38,6 @@ def near_anchor_pairs(members: DataFrame, anchors: DataFrame, d_th: float = 1500
     usable = lambda df, x: df.where(F.col(f"{x}_lat").between(-90, 90) & F.col(f"{x}_lon").between(-180, 180))
     m = usable(m, "m").withColumn("cell", grid.cell(F.col("m_lat"), F.col("m_lon")))
     wide = grid.cover(F.col("a_lat"), F.col("a_lon"))
-    if not metres:
-        # in degrees a circle is far wider in metres near the poles: cover whole rows there
-        wide = F.when(F.abs("a_lat") > 60, geo.Grid(reach, factor).cover(F.col("a_lat"), F.col("a_lon"))).otherwise(wide)
     a = usable(a, "a").withColumn("cell", F.explode(wide))
     dist = geo.METRICS[metric](F.col("m_lat"), F.col("m_lon"), F.col("a_lat"), F.col("a_lon"))
     box = F.abs(F.col("m_lat") - F.col("a_lat")) <= reach / geo.EARTH_M * 57.29577951308233 * (1 + geo.SLACK)
