@@ -11,6 +11,8 @@ match nothing. Repeated rows are reported once each.
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -45,18 +47,34 @@ def digests(catalogue=CATALOGUE):
     return build
 
 
+def needles(catalogue=CATALOGUE) -> list[str]:
+    """One word of each notice that any text of its canonical form must hold as it stands:
+    the longest that is not the outcome of an equivalent spelling."""
+    made = {w for _, meant in EQUIVALENT for w in re.findall(r"[^\W_]+", meant)}
+    return sorted({max((w for w in re.findall(r"[^\W_]+", notice.lower()) if w not in made), key=lambda w: (len(w), w), default="") for _, notice in catalogue})
+
+
 def scan(df: DataFrame, catalogue=CATALOGUE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``id, license, whole, n_lines`` for every licence that a document holds."""
     known = F.broadcast(digests(catalogue)(df.sparkSession))
     longest = max((len(n) for _, n in catalogue), default=0)
+    words = needles(catalogue)
+
+    def possible(text: Column) -> Column:
+        # necessary for a match, and far cheaper than the canonical form
+        out = F.lit(False)
+        for w in words:
+            out = out | F.contains(F.lower(text), F.lit(w))
+        return out
+
     texts = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"))
     # only lines up to a few times the longest notice can have its digest
-    lines = F.filter(F.split("_text", "\n"), lambda x: (F.length(x) >= 8) & (F.length(x) <= 4 * longest))
+    lines = F.filter(F.split("_text", "\n"), lambda x: (F.length(x) >= 8) & (F.length(x) <= 4 * longest) & possible(x))
     units = F.concat(
         F.array(F.struct(F.lit(True).alias("whole"), F.col("_text").alias("unit"))),
         F.transform(lines, lambda x: F.struct(F.lit(False).alias("whole"), x.alias("unit"))),
     )
     form = canonical(F.col("unit.unit"))
-    found = texts.where("_text is not null").withColumn("_row", F.xxhash64("_id", "_text")).select("_id", "_row", F.explode(units).alias("unit")).select("_id", "_row", "unit.whole", form.alias("form")).where("form <> ''").withColumn("digest", F.sha2("form", 256)).join(known, "digest")
+    found = texts.where(F.col("_text").isNotNull() & possible(F.col("_text"))).withColumn("_row", F.xxhash64("_id", "_text")).select("_id", "_row", F.explode(units).alias("unit")).select("_id", "_row", "unit.whole", form.alias("form")).where("form <> ''").withColumn("digest", F.sha2("form", 256)).join(known, "digest")
     found = found.groupBy("_id", "_row", "license").agg(F.max("whole").alias("whole"), F.sum((~F.col("whole")).cast("bigint")).alias("n_lines"))
     return found.select(F.col("_id").alias(id_col), "license", "whole", "n_lines")
