@@ -48,7 +48,7 @@ def place_index(train: DataFrame) -> dict[int, int]:
     return {x: i for i, x in enumerate(ids)}
 
 
-def gradient(rows: DataFrame, net: Net, index: dict[int, int], chunk: int) -> tuple[float, int, np.ndarray]:
+def gradient(rows: DataFrame, net: Net, index: dict[int, int], chunk: int, partitions: int = 8) -> tuple[float, int, np.ndarray]:
     """Loss, rows and summed gradient over ``rows`` (with ``label``)."""
     shared = rows.sparkSession.sparkContext.broadcast((net, index))
 
@@ -70,7 +70,7 @@ def gradient(rows: DataFrame, net: Net, index: dict[int, int], chunk: int) -> tu
         return pd.DataFrame({"loss": [pdf.loss.sum()], "n": [pdf.n.sum()], "g": [np.sum(np.stack(pdf.g.to_numpy()), 0)]})
 
     # one row a partition: added by groups of up to 32, then on the driver
-    tree = partial.groupBy(F.pmod(F.spark_partition_id(), F.lit(max(1, rows.rdd.getNumPartitions() // 32)))).applyInPandas(add, "loss double, n bigint, g array<double>")
+    tree = partial.groupBy(F.pmod(F.spark_partition_id(), F.lit(max(1, partitions // 32)))).applyInPandas(add, "loss double, n bigint, g array<double>")
     got = tree.collect()
     shared.unpersist()
     if not got:
@@ -112,7 +112,7 @@ def fit(train: DataFrame, valid: DataFrame, net: Net, cfg: TrainConfig = TrainCo
     for epoch in range(cfg.epochs):
         began, loss, n = time.time(), 0.0, 0
         for _ in range(cfg.steps):
-            loss, n, g = gradient(rows, net, index, cfg.rows)
+            loss, n, g = gradient(rows, net, index, cfg.rows, cfg.partitions)
             g = g / max(n, 1)
             step += 1
             m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
