@@ -57,7 +57,6 @@ def needles(catalogue=CATALOGUE) -> list[str]:
 def scan(df: DataFrame, catalogue=CATALOGUE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``id, license, whole, n_lines`` for every licence that a document holds."""
     known = F.broadcast(digests(catalogue)(df.sparkSession))
-    longest = max((len(n) for _, n in catalogue), default=0)
     words = needles(catalogue)
 
     def possible(text: Column) -> Column:
@@ -68,8 +67,7 @@ def scan(df: DataFrame, catalogue=CATALOGUE, id_col: str = "doc_id", text_col: s
         return out
 
     texts = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"))
-    # only lines up to a few times the longest notice can have its digest
-    lines = F.filter(F.split("_text", "\n"), lambda x: (F.length(x) >= 8) & (F.length(x) <= 4 * longest) & possible(x))
+    lines = F.filter(F.split("_text", "\n"), possible)
     units = F.concat(
         F.array(F.struct(F.lit(True).alias("whole"), F.col("_text").alias("unit"))),
         F.transform(lines, lambda x: F.struct(F.lit(False).alias("whole"), x.alias("unit"))),
