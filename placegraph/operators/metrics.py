@@ -38,12 +38,12 @@ def per_relation_prf(predicted: DataFrame, truth: DataFrame) -> DataFrame:
 
 
 def runs_summary(runs: DataFrame, by: list[str], value: str = "f1") -> DataFrame:
-    return runs.groupBy(*by).agg(F.count(F.lit(1)).alias("runs"), F.round(F.avg(value), 6).alias("mean"), F.round(F.coalesce(F.stddev_samp(value), F.lit(0.0)), 6).alias("sd"))
+    return runs.groupBy(*by).agg(F.count(F.lit(1)).alias("runs"), F.round(F.avg(value), 8).alias("mean"), F.round(F.coalesce(F.stddev_samp(value), F.lit(0.0)), 6).alias("sd"))
 
 
 def gain_over_best(summary: DataFrame, ours: str, by: list[str] = ()) -> DataFrame:
     """Points by which ``ours`` leads the best other model."""
-    return summary.groupBy(*by).agg(F.round(100 * (F.max(F.when(F.col("model") == ours, F.col("mean"))) - F.max(F.when(F.col("model") != ours, F.col("mean")))), 4).alias("gain"))
+    return summary.groupBy(*by).agg(F.round(100 * (F.max(F.when(F.col("model") == ours, F.col("mean"))) - F.max(F.when(F.col("model") != ours, F.col("mean")))), 6).alias("gain"))
 
 
 def weighted_bce(df: DataFrame, y: str, p: str, alpha: float, beta: float) -> DataFrame:

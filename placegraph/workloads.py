@@ -271,7 +271,7 @@ def w10_ttest(spark, d):
 def w11_delta(spark, d):
     s = metrics.runs_summary(w09_runs(spark, d, ("full", "concat_geo", "pair_multiclass")), ["model", "region"])
     base = s.where("model = 'full'").select("region", F.col("mean").alias("base"))
-    return s.join(base, "region").select("model", "region", F.round(100 * (F.col("mean") - F.col("base")), 4).alias("delta"))
+    return s.join(base, "region").select("model", "region", F.round(100 * (F.col("mean") - F.col("base")), 6).alias("delta"))
 
 
 def stored_edges(spark, d, model="full") -> DataFrame:
