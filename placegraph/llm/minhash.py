@@ -7,9 +7,10 @@ name the buckets. Documents with equal sets form a class and only its first goes
 Candidates are linear in the bucket sizes: first each member is held against the first of
 its bucket, estimated by signature and confirmed on the full sets, and what links is
 contracted to components. Then, in buckets that still hold several components, members of
-different components are held against each other: by a join where the bucket is small, in
-tiles of members where it is large. Pairs that end in one component need no test, so no
-link between components is lost. A pair at the threshold shares no bucket with
+different components are held against each other: by a join where the bucket is small;
+what larger buckets hold together is gathered to clusters and compared on the full sets in
+tiles of bounded size. Pairs that end in one component need no test, so no link between
+components is lost. A pair at the threshold shares no bucket with
 probability (1 - t^BAND)^bands, 3e-6 at 0.8.
 
 Null and empty texts have an empty set and link with nothing. Rows of one id are one
@@ -33,7 +34,7 @@ from placegraph.llm.shingles import shingle_set
 
 HASHES, BAND = 80, 5
 #: Members up to which a bucket's components are compared by a join; members of a tile.
-JOINED, TILE = 128, 256
+JOINED, TILE = 8, 256
 
 _RANDOM = np.random.default_rng(20_240_229)
 _MULTIPLY = _RANDOM.integers(0, 1 << 63, HASHES, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -113,34 +114,45 @@ def _confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return joined.where(100 * F.col("both") >= percent * (F.col("sum") - F.col("both"))).select("a", "b")
 
 
-def _across(members: DataFrame, percent: int) -> DataFrame:
-    """Pairs of one bucket and different components. ``members``: key, id, n, brief, component, size."""
-    small = members.where(F.col("size") <= JOINED).select("key", "id", "n", "component")
-    a, b = (small.toDF("key", *(f"{c}{x}" for c in ("id", "n", "component"))) for x in "ab")
-    joined = a.join(b, "key").where((F.col("ida") < F.col("idb")) & (F.col("componenta") != F.col("componentb")) & _could_reach(F.col("na"), F.col("nb"), percent))
-    pairs = joined.select(F.col("ida").alias("a"), F.col("idb").alias("b"))
+def _across_small(members: DataFrame, percent: int) -> DataFrame:
+    """Pairs of one small bucket, of different components, that no tile compares.
+    ``members``: key, id, n, component, cluster."""
+    a, b = (members.toDF("key", *(f"{c}{x}" for c in ("id", "n", "component", "cluster"))) for x in "ab")
+    apart = (F.col("ida") < F.col("idb")) & (F.col("componenta") != F.col("componentb")) & ~F.coalesce(F.col("clustera") == F.col("clusterb"), F.lit(False))
+    joined = a.join(b, "key").where(apart & _could_reach(F.col("na"), F.col("nb"), percent))
+    return joined.select(F.col("ida").alias("a"), F.col("idb").alias("b")).distinct()
+
+
+def _across_tiles(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links between the components of a cluster, compared exactly on the full sets, tile by
+    tile. A tile gives a spanning forest of its links, so its output is linear in its
+    members. ``members``: id, component, cluster, size (of the cluster)."""
     tiles = F.ceil(F.col("size") / TILE).cast("int")
-    own = F.pmod(F.xxhash64("id"), tiles).cast("int")
-    large = members.where(F.col("size") > JOINED).withColumn("tile", own).withColumn("other", F.explode(F.sequence(F.lit(0), tiles - 1)))
-    tiled = large.select("key", F.least("tile", "other").alias("t1"), F.greatest("tile", "other").alias("t2"), "id", "n", "brief", "component")
-    slack = _slack(percent)
+    rows = members.join(sets, "id").withColumn("tile", F.pmod(F.xxhash64("id"), tiles).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), tiles - 1)))
+    tiled = rows.select("cluster", F.least("tile", "other").alias("t1"), F.greatest("tile", "other").alias("t2"), "id", "component", "shingles")
 
     def compare(rows: pd.DataFrame) -> pd.DataFrame:
-        rows = rows.drop_duplicates("id").sort_values("id")
-        ids, n, comp = (rows[c].to_numpy() for c in ("id", "n", "component"))
-        brief = np.stack(rows.brief.to_numpy()) if len(rows) else np.zeros((0, 2 * HASHES), np.int8)
-        out_a, out_b = [], []
+        rows = rows.sort_values("id").reset_index(drop=True)
+        ids, sets_ = rows["id"].to_numpy(), [np.asarray(s, np.int64) for s in rows["shingles"]]
+        sizes = np.array([len(s) for s in sets_])
+        starts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
+        names, at = np.unique(np.concatenate(sets_), return_inverse=True)
+        parent = pd.factorize(rows["component"])[0]
+        out = []
         for i in range(len(ids) - 1):
-            rest = slice(i + 1, None)
-            fit = (comp[rest] != comp[i]) & (100 * np.minimum(n[rest], n[i]) >= percent * np.maximum(n[rest], n[i]))
-            at = np.flatnonzero(fit) + i + 1
-            at = at[(brief[at] == brief[i]).sum(1) >= slack]
-            out_a.append(np.full(len(at), ids[i]))
-            out_b.append(ids[at])
-        empty = np.zeros(0, np.int64)
-        return pd.DataFrame({"a": np.concatenate([empty, *out_a]), "b": np.concatenate([empty, *out_b])})
+            if (parent == parent[i]).all():
+                continue
+            held = np.zeros(len(names), np.int64)
+            held[at[starts[i] : starts[i] + sizes[i]]] = 1
+            both = np.add.reduceat(held[at], starts)
+            linked = 100 * both >= percent * (sizes + sizes[i] - both)
+            for j in np.flatnonzero(linked & (parent != parent[i])):
+                if parent[j] != parent[i]:
+                    out.append((ids[i], ids[j]))
+                    parent[parent == parent[j]] = parent[i]
+        return pd.DataFrame({"a": [x for x, _ in out], "b": [y for _, y in out]}, dtype=np.int64)
 
-    return pairs.unionByName(tiled.groupBy("key", "t1", "t2").applyInPandas(compare, "a bigint, b bigint")).distinct()
+    return tiled.groupBy("cluster", "t1", "t2").applyInPandas(compare, "a bigint, b bigint")
 
 
 def groups(df: DataFrame, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -161,20 +173,26 @@ def groups(df: DataFrame, words: int = 5, percent: int = 80, id_col: str = "doc_
     star = materialize(_likely(star, briefs, percent), "minhash-star")
     texts = df.select(F.col(id_col).cast("bigint").alias("id"), F.col(text_col).alias("text"))
 
-    def sets_of(pairs: DataFrame) -> DataFrame:
-        ids = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
-        # rows of one id are one document: the links of any of its texts count
-        return materialize(shingle_sets(texts.join(ids, "id", "left_semi"), words, "id"), "minhash-sets")
-
-    links = materialize(_confirmed(star, sets_of(star), percent), "minhash-links")
+    # the full sets of all that may still be compared; the merge join is asked for because
+    # the ids are too many to broadcast at any real size
+    wanted = star.select(F.col("a").alias("id")).union(star.select("b")).union(shared.where("size > 2").select("id")).distinct()
+    sets = materialize(shingle_sets(texts.join(wanted.hint("merge"), "id", "left_semi"), words, "id"), "minhash-sets")
+    links = materialize(_confirmed(star, sets, percent), "minhash-links")
     component = connected_components(links)
     placed_in = shared.join(component.select(F.col("node").alias("id"), "component"), "id", "left").withColumn("component", F.coalesce("component", "id"))
     mixed = placed_in.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("key")
-    # members that were all held against the pivot need it no more: a bucket of two is done
-    open_ = placed_in.where("size > 2").join(mixed, "key").join(briefs, "id").select("key", "id", "n", "brief", "component", "size")
-    rest = materialize(_likely(_across(open_, percent).join(star, ["a", "b"], "left_anti"), briefs, percent), "minhash-rest")
-    if not rest.isEmpty():
-        more = materialize(_confirmed(rest, sets_of(rest), percent), "minhash-more")
+    mixed = materialize(mixed, "minhash-mixed")
+    # all members were held against the pivot, so a bucket of two is done
+    open_ = materialize(placed_in.where("size > 2").join(mixed, "key").select("key", "id", "pivot", "n", "size", "component"), "minhash-open")
+    # what large mixed buckets hold together is compared once, whatever the number of buckets
+    cluster = connected_components(open_.where(F.col("size") > JOINED).select(F.col("pivot").alias("a"), F.col("id").alias("b"))).toDF("id", "cluster")
+    small = open_.where(F.col("size") <= JOINED).join(cluster, "id", "left").select("key", "id", "n", "component", "cluster")
+    rest = materialize(_likely(_across_small(small, percent).join(star, ["a", "b"], "left_anti"), briefs, percent), "minhash-rest")
+    sized = materialize(cluster.groupBy("cluster").agg(F.count(F.lit(1)).alias("size")), "minhash-sizes")
+    members = cluster.join(component.select(F.col("node").alias("id"), "component"), "id", "left").withColumn("component", F.coalesce("component", "id")).join(sized, "cluster")
+    tiled = _across_tiles(members.select("id", "component", "cluster", "size"), sets, percent)
+    more = materialize(_confirmed(rest, sets, percent).unionByName(tiled), "minhash-more")
+    if not more.isEmpty():
         component = connected_components(links.unionByName(more))
     rows = signed.select("id", "n", "s1", "s2").join(names, ["s1", "s2"], "left").join(component.select(F.col("node").alias("first"), "component"), "first", "left")
     group = F.when((F.col("n") == 0) | F.col("id").isNull(), F.col("id")).otherwise(F.coalesce("component", "first"))
