@@ -3,9 +3,11 @@
 A byte goes if a string of ``LENGTH`` bytes that covers it also starts somewhere else,
 judged on the input. The work is narrowed first: every such string holds at least one
 *anchor*, a ``GRAM``-byte string chosen by winnowing, a rule that looks only at the string
-itself, so that equal strings hold equal anchors. The *surroundings* of an anchor are the
-bytes that strings over it can reach.
+itself, so that equal strings hold equal anchors.
 
+* A string belongs to the one anchor that is its least, so the strings of a document are
+  dealt to its anchors without overlap; the *surroundings* of an anchor are the bytes of its
+  own strings.
 * Anchors with equal surroundings are counted by digest. All bytes of surroundings that
   occur twice are repeated; no text is moved for them.
 * Where one anchor has different surroundings, one text of each goes to a suffix array.
@@ -31,32 +33,36 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from placegraph.llm.common import materialize
+from placegraph.llm.common import discard, materialize
 from placegraph.llm.shingles import mix, powers, prefix_hashes
 
 LENGTH, GRAM = 200, 40
 #: Different surroundings of one anchor that still go to one suffix array.
-SHARED = 200
+SHARED = 2000
 #: Surroundings of one suffix array.
 BATCH = 400
 
 
-def anchors(raw: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray]:
-    """Places and hashes of the winnowed grams: of every ``length`` bytes the last of the
-    least gram hashes."""
+def anchors(raw: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Of each winnowed gram: its hash, its place, and the first and last start of the
+    strings of ``length`` bytes whose least gram it is (the last of equal ones)."""
     n = len(raw) - gram + 1
-    width = length - gram + 1
     if len(raw) < length:
-        return np.zeros(0, np.int64), np.zeros(0, np.uint64)
+        none = np.zeros(0, np.int64)
+        return np.zeros(0, np.uint64), none, none, none
     c = prefix_hashes(raw)
     _, down = powers(len(raw) + 1)
     h = mix((c[gram:] - c[:-gram]) * down[:n])
-    return _window_minima(h, width), h
+    least = _window_minima(h, length - gram + 1)
+    edges = np.flatnonzero(np.diff(least)) + 1
+    first, last = np.concatenate([[0], edges]), np.concatenate([edges, [len(least)]]) - 1
+    at = least[first]
+    return h[at], at, first, last
 
 
 def _window_minima(h: np.ndarray, width: int) -> np.ndarray:
-    """Places of the rightmost least value of each window, by blocks of the window size:
-    a window is the end of one block and the start of the next."""
+    """Place of the rightmost least value of each window, by blocks of the window size: a
+    window is the end of one block and the start of the next."""
     n = len(h)
     pad = -n % width
     value = np.concatenate([h, np.full(pad, np.uint64(0xFFFFFFFFFFFFFFFF))]).reshape(-1, width)
@@ -77,11 +83,7 @@ def _window_minima(h: np.ndarray, width: int) -> np.ndarray:
     starts = np.arange(n - width + 1)
     a, b = back[starts], left[starts + width - 1]
     flat = value.ravel()
-    return np.unique(np.where(flat[b] <= flat[a], b, a))
-
-
-def _reach(at: np.ndarray, size: int, length: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
-    return np.maximum(at - (length - gram), 0), np.minimum(at + length, size)
+    return np.where(flat[b] <= flat[a], b, a)
 
 
 def _bytes(text: str | None) -> np.ndarray:
@@ -89,76 +91,63 @@ def _bytes(text: str | None) -> np.ndarray:
 
 
 def occurrences(rows: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
-    """``anchor, s, at`` and the document ``(id, mark)`` of every winnowed gram of rows
-    ``(id, mark, text)``; s is the digest of the anchor's surroundings."""
+    """``anchor, s, place`` and the document ``(id, mark)`` of every winnowed gram of rows
+    ``(id, mark, text)``. s is the digest of the surroundings; place is their first byte
+    times 1024 plus their size."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for first in range(0, whole.num_rows, 1000):
-                batch = whole.slice(first, 1000)
+            for first_row in range(0, whole.num_rows, 1000):
+                batch = whole.slice(first_row, 1000)
                 out, which = [], []
                 for i, t in enumerate(batch.column(2)):
                     raw = _bytes(t.as_py())
-                    at, h = anchors(raw, length, gram)
+                    h, at, first, last = anchors(raw, length, gram)
                     if not len(at):
                         continue
-                    low, high = _reach(at, len(raw), length, gram)
+                    high = last + length
                     c = prefix_hashes(raw)
                     _, down = powers(len(raw) + 1)
-                    s = mix((c[high] - c[low]) * down[low] ^ mix(((at - low) * 1024 + (high - at)).astype(np.uint64)))
-                    out.append((h[at], s, at))
+                    s = mix((c[high] - c[first]) * down[first] ^ mix(((at - first) * 1024 + (high - first)).astype(np.uint64)))
+                    out.append((h, s, first * 1024 + (high - first)))
                     which.append(np.full(len(at), i))
                 if out:
                     take = pa.array(np.concatenate(which))
-                    a, s, at = (np.concatenate(x) for x in zip(*out, strict=True))
-                    yield pa.RecordBatch.from_arrays([pa.array(a.view(np.int64)), pa.array(s.view(np.int64)), pa.array(at.astype(np.int32)), batch.column(0).take(take), batch.column(1).take(take)], ["anchor", "s", "at", "id", "mark"])
-
-    return rows.mapInArrow(run, "anchor bigint, s bigint, at int, id bigint, mark bigint")
+                    a, s, place = (np.concatenate(x) for x in zip(*out, strict=True))
+                    yield pa.RecordBatch.from_arrays([pa.array(a.view(np.int64)), pa.array(s.view(np.int64)), pa.array(place), batch.column(0).take(take), batch.column(1).take(take)], ["anchor", "s", "place", "id", "mark"])
 
+    return rows.mapInArrow(run, "anchor bigint, s bigint, place bigint, id bigint, mark bigint")
 
-def maximal_repeats(texts: list[bytes], origins: list[tuple], length: int) -> list[tuple[int, list[tuple[int, int]]]]:
-    """``(size, [(text, start)])`` of the maximal repeats of at least ``length`` bytes.
 
-    ``origins`` gives each text its document and the place of its first byte there, so that
-    a string seen through two overlapping texts counts once.
-    """
-    which, start, left_of, seen = [], [], [], set()
-    for i, t in enumerate(texts):
-        document, base = origins[i]
-        before = -1
-        for k in range(len(t) - length + 1):
-            if (document, base + k) in seen:
-                before = -1
-                continue
-            seen.add((document, base + k))
-            which.append(i)
-            start.append(k)
-            # a byte to the left counts only if the suffix from there is present in the same
-            # text; else the suffix is taken to differ from all others on its left
-            left_of.append(before if before >= 0 else -1 - len(which))
-            before = t[k]
-    if len(which) < 2:
+def maximal_repeats(texts: list[bytes], length: int) -> list[tuple[int, list[tuple[int, int]]]]:
+    """``(size, [(text, start)])`` of the maximal repeats of at least ``length`` bytes."""
+    sizes = np.array([len(t) for t in texts])
+    counts = np.maximum(sizes - length + 1, 0)
+    if counts.sum() < 2:
         return []
+    which = np.repeat(np.arange(len(texts)), counts)
+    start = np.arange(counts.sum()) - np.repeat(np.cumsum(counts) - counts, counts)
+    at = (np.cumsum(sizes) - sizes)[which] + start
     whole = np.frombuffer(b"".join(texts), np.uint8)
-    base = np.concatenate([[0], np.cumsum([len(t) for t in texts])])
-    which, start = np.array(which), np.array(start)
-    at = base[which] + start
-    view = np.lib.stride_tricks.sliding_window_view(whole, length)
-    keys = np.ascontiguousarray(view[at]).view(f"S{length}").ravel()
+    c = prefix_hashes(whole)
+    _, down = powers(len(whole) + 1)
+    keys = mix((c[at + length] - c[at]) * down[at])
     order = np.argsort(keys, kind="stable")
-    keys = keys[order]
-    same = keys[1:] == keys[:-1]
-    # suffixes that share ``length`` bytes with no neighbour are in no interval
-    linked = np.concatenate([[False], same]) | np.concatenate([same, [False]])
-    order, same = order[linked], None
+    same = keys[order][1:] == keys[order][:-1]
+    # suffixes whose first bytes have a hash of their own are in no interval
+    order = np.sort(order[np.concatenate([[False], same]) | np.concatenate([same, [False]])])
     if not len(order):
         return []
-    # among the rest order by all that follows, and take the true common prefixes
-    tails = [texts[which[j]][start[j] :] for j in order]
-    rank = sorted(range(len(order)), key=tails.__getitem__)
-    order, tails = order[rank], [tails[r] for r in rank]
+    # the others in order of all that follows, with the true common prefixes
+    which, start = which[order].tolist(), start[order].tolist()
+    tails = [texts[i][k:] for i, k in zip(which, start, strict=True)]
+    rank = sorted(range(len(tails)), key=tails.__getitem__)
+    tails = [tails[r] for r in rank]
+    which, start = [which[r] for r in rank], [start[r] for r in rank]
+    order = range(len(tails))
     prefix = [_common(a, b) for a, b in zip(tails, tails[1:], strict=False)] + [0]
-    before = [left_of[j] for j in order]
+    # nothing is known of the byte before a text, so it differs from all others
+    before = [texts[i][k - 1] if k else -1 - n for n, (i, k) in enumerate(zip(which, start, strict=True))]
     found: list[tuple[int, list[tuple[int, int]]]] = []
     # an entry is (common prefix, first suffix, bytes to the left or None if they differ)
     stack: list[list] = []
@@ -169,7 +158,7 @@ def maximal_repeats(texts: list[bytes], origins: list[tuple], length: int) -> li
             size, first, byte = stack.pop()
             byte = byte if byte == left else None
             if byte is None:
-                found.append((size, [(int(which[j]), int(start[j])) for j in order[first : k + 1]]))
+                found.append((size, [(which[j], start[j]) for j in order[first : k + 1]]))
             left = byte
         if height >= length:
             if stack and stack[-1][0] == height:
@@ -191,32 +180,51 @@ def _common(a: bytes, b: bytes) -> int:
 
 def _resolve(rows: list[tuple], length: int) -> list[tuple[int, int, int, int]]:
     """Repeated spans ``(id, mark, start, end)`` in rows ``(id, mark, low, text)``."""
-    texts, origins = [r[3] for r in rows], [((r[0], r[1]), r[2]) for r in rows]
     out = set()
-    for size, places in maximal_repeats(texts, origins, length):
+    for size, places in maximal_repeats([r[3] for r in rows], length):
         for i, k in places:
-            out.add((rows[i][0], rows[i][1], rows[i][2] + k, rows[i][2] + k + size))
-    return sorted(out)
+            out.add((i, k, k + size))
+    # an extent inside another of the same text adds nothing
+    kept, top = [], (-1, -1)
+    for i, a, b in sorted(out, key=lambda x: (x[0], x[1], -x[2])):
+        if i != top[0] or b > top[1]:
+            top = (i, b)
+            kept.append((rows[i][0], rows[i][1], rows[i][2] + a, rows[i][2] + b))
+    return kept
+
 
+def spans(rows: DataFrame, base: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
+    """``id, mark, start, end`` of repeated bytes of rows ``(id, mark, text)``; spans overlap.
 
-def spans(rows: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
-    """``id, mark, start, end`` of repeated bytes; spans overlap and are not merged."""
+    ``base`` has all columns that the caller joins the spans with: the one shuffle of the
+    texts serves both joins.
+    """
     seen = materialize(occurrences(rows, length, gram), "repeats-anchors")
-    alike = seen.groupBy("anchor", "s").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("id", "mark", "at")).alias("one"))
+    shared = materialize(seen.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("anchor"), "repeats-shared")
+    held = materialize(seen.join(shared, "anchor", "left_semi"), "repeats-held")
+    discard(seen)
+    discard(shared)
+    alike = held.groupBy("anchor", "s").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("id", "mark", "place")).alias("one"))
     alike = materialize(alike, "repeats-alike")
-    several = alike.where("n > 1").select("anchor", "s")
-    known = seen.join(several, ["anchor", "s"], "left_semi").select("id", "mark", F.col("at").alias("start"), F.lit(-1).alias("end"))
+    first, size = F.shiftright("place", 10).cast("int"), F.col("place").bitwiseAND(F.lit(1023)).cast("int")
+    known = held.join(alike.where("n > 1").select("anchor", "s"), ["anchor", "s"], "left_semi").select("id", "mark", first.alias("start"), (first + size).alias("end"))
     kinds = alike.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds")).where("kinds > 1")
     kinds = materialize(kinds, "repeats-kinds")  # written first, so that Spark can split a hot anchor in the join
-    open_ = alike.join(kinds, "anchor").select("anchor", "kinds", "one.id", "one.mark", "one.at")
-    wanted = open_.groupBy("id", "mark").agg(F.collect_list(F.struct("anchor", "kinds", "at")).alias("wanted"))
-    slices = materialize(_slices(rows.join(wanted, ["id", "mark"]), length, gram), "repeats-slices")
+    most = kinds.agg(F.max("kinds")).first()[0] or 0
+    open_ = materialize(alike.join(kinds, "anchor").select("anchor", "kinds", "one.id", "one.mark", "one.place"), "repeats-open")
+    found = _slices(base, open_.where(F.col("kinds") <= SHARED)).repartition("anchor").sortWithinPartitions("anchor").mapInArrow(_arrays(length), "id bigint, mark bigint, start int, end int")
+    out = known.unionByName(found)
+    if most <= SHARED:
+        return out
+    return out.unionByName(_counted(_slices(base, open_.where(F.col("kinds") > SHARED)), length))
+
 
-    def arrays(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _arrays(length: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple] = []
         last = None
 
-        def flush():
+        def flush() -> pa.RecordBatch:
             out = _resolve(held, length)
             columns = list(zip(*out, strict=True)) if out else [[]] * 4
             types = [pa.int64(), pa.int64(), pa.int32(), pa.int32()]
@@ -232,51 +240,51 @@ def spans(rows: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
         if held:
             yield flush()
 
-    few = slices.where(F.col("kinds") <= SHARED).select("anchor", "id", "mark", "low", "bytes")
-    found = few.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(arrays, "id bigint, mark bigint, start int, end int")
+    return run
+
+
+def _counted(slices: DataFrame, length: int) -> DataFrame:
+    """Spans of the strings of surroundings that occur twice, counted by digest."""
 
     def strings(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for i, m, low, raw in zip(*(batch.column(c).to_pylist() for c in ("id", "mark", "low", "bytes")), strict=True):
                 n = len(raw) - length + 1
-                if n < 1:
-                    continue
                 digests = [xxhash.xxh3_128_intdigest(raw[k : k + length]) for k in range(n)]
                 both = [pa.array([(d >> 64 * side & 0xFFFFFFFFFFFFFFFF) - (1 << 63) for d in digests], pa.int64()) for side in (1, 0)]
                 yield pa.RecordBatch.from_arrays([*both, pa.array([i] * n, pa.int64()), pa.array([m] * n, pa.int64()), pa.array(range(low, low + n), pa.int32())], ["d1", "d2", "id", "mark", "at"])
 
-    many = slices.where(F.col("kinds") > SHARED).select("id", "mark", "low", "bytes")
-    strung = many.mapInArrow(strings, "d1 bigint, d2 bigint, id bigint, mark bigint, at int")
-    counted = strung.groupBy("d1", "d2").agg(F.min(F.struct("id", "mark", "at")).alias("least"), F.max(F.struct("id", "mark", "at")).alias("most")).where("least <> most").select("d1", "d2")
-    hot = strung.join(counted, ["d1", "d2"], "left_semi").select("id", "mark", F.col("at").alias("start"), (F.col("at") + length).alias("end"))
-    return known.unionByName(found).unionByName(hot)
+    strung = materialize(slices.select("id", "mark", "low", "bytes").mapInArrow(strings, "d1 bigint, d2 bigint, id bigint, mark bigint, at int"), "repeats-strings")
+    twice = materialize(strung.groupBy("d1", "d2").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("d1", "d2"), "repeats-twice")
+    return strung.join(twice, ["d1", "d2"], "left_semi").select("id", "mark", F.col("at").alias("start"), (F.col("at") + length).alias("end"))
 
 
-def _slices(joined: DataFrame, length: int, gram: int) -> DataFrame:
-    """The surroundings, as bytes, that a document is asked for."""
+def _slices(base: DataFrame, wanted: DataFrame) -> DataFrame:
+    """The surroundings, as bytes, that documents are asked for. ``base`` has ``_id``,
+    ``_mark``, ``_text`` and more; all of it is read, so that its shuffle can be used again."""
+    lists = wanted.groupBy(F.col("id").alias("_id"), F.col("mark").alias("_mark")).agg(F.collect_list(F.struct("anchor", "place")).alias("_wanted"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out = []
-            for i, m, t, wanted in zip(*(batch.column(c) for c in ("id", "mark", "text", "wanted")), strict=True):
+            for i, m, t, asked in zip(*(batch.column(c) for c in ("_id", "_mark", "_text", "_wanted")), strict=True):
                 raw = (t.as_py() or "").encode("utf-8", "surrogatepass")
                 i, m = i.as_py(), m.as_py()
-                for w in wanted.as_py():
-                    low = max(w["at"] - (length - gram), 0)
-                    out.append((w["anchor"], w["kinds"], i, m, low, raw[low : w["at"] + length]))
+                for w in asked.as_py():
+                    low, n = divmod(w["place"], 1024)
+                    out.append((w["anchor"], i, m, low, raw[low : low + n]))
             for at in range(0, len(out), 20_000):
                 columns = zip(*out[at : at + 20_000], strict=True)
-                types = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], ["anchor", "kinds", "id", "mark", "low", "bytes"])
+                types = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], ["anchor", "id", "mark", "low", "bytes"])
 
-    return joined.select("id", "mark", "text", "wanted").mapInArrow(run, "anchor bigint, kinds bigint, id bigint, mark bigint, low int, bytes binary")
+    return base.join(lists, ["_id", "_mark"]).mapInArrow(run, "anchor bigint, id bigint, mark bigint, low int, bytes binary")
 
 
-def _merged(found: list, size: int, length: int, gram: int) -> list[tuple[int, int]]:
-    """Disjoint spans in order; an end of -1 marks an anchor, whose surroundings are meant."""
-    pairs = sorted((max(a - (length - gram), 0), min(a + length, size)) if b < 0 else (a, b) for a, b in found)
+def _merged(found: list) -> list[tuple[int, int]]:
+    """Disjoint spans in order."""
     out: list[list[int]] = []
-    for a, b in pairs:
+    for a, b in sorted(found):
         if out and a <= out[-1][1]:
             out[-1][1] = max(out[-1][1], b)
         else:
@@ -294,8 +302,9 @@ def remove(df: DataFrame, keep: list[str], make, schema: str, id_col: str = "doc
     """``keep`` columns with what ``make(raw, spans)`` tells of each text, by ``schema``."""
     rows = identified(df, id_col, text_col)
     plain = rows.select(F.col("_id").alias("id"), F.col("_mark").alias("mark"), F.col(text_col).alias("text"))
-    found = spans(plain, length, gram).distinct().groupBy("id", "mark").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
-    joined = rows.select(*keep, "_id", "_mark", F.col(text_col).alias("_text")).join(found.toDF("_id", "_mark", "_spans"), ["_id", "_mark"], "left")
+    base = rows.select(*keep, "_id", "_mark", F.col(text_col).alias("_text"))
+    found = spans(plain, base, length, gram).groupBy("id", "mark").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
+    joined = base.join(found.toDF("_id", "_mark", "_spans"), ["_id", "_mark"], "left")
     names = [*keep, *(c.split()[0] for c in schema.split(", "))]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -303,7 +312,7 @@ def remove(df: DataFrame, keep: list[str], make, schema: str, id_col: str = "doc
             told = []
             for t, s in zip(batch.column("_text"), batch.column("_spans"), strict=True):
                 raw = (t.as_py() or "").encode("utf-8", "surrogatepass")
-                told.append(make(raw, _merged([(x["start"], x["end"]) for x in s.as_py() or ()], len(raw), length, gram)))
+                told.append(make(raw, _merged([(x["start"], x["end"]) for x in s.as_py() or ()])))
             yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], *(pa.array(c) for c in zip(*told, strict=True))], names)
 
     before = ", ".join(f"`{c}` {df.schema[c].dataType.simpleString()}" for c in keep)
