@@ -83,4 +83,28 @@ QUERIES = {
     "op10_min_max_hashing": op10_min_max_hashing,
 }
 
-ORACLES: dict[str, str] = {}
+#: op8: the canonical form by the same steps, digests compared as texts.
+def _form(x: str) -> str:
+    out = f"regexp_replace(lower({x}), '{licenses.COPYRIGHT_LINE.replace('(?m)', '')}', ' ', 'gm')"
+    for said, meant in licenses.EQUIVALENT:
+        out = f"regexp_replace({out}, '\\b{said.replace('.', '[.]')}\\b', '{meant}', 'g')"
+    return rf"trim(regexp_replace({out}, '[^\p{{L}}\p{{N}}]+', ' ', 'g'))"
+
+
+_KNOWN = ", ".join(f"('{name}', '{notice}')" for name, notice in licenses.CATALOGUE)
+
+ORACLES = {
+    "op8_license_scan": f"""WITH known AS (SELECT license, {_form("notice")} AS form FROM (VALUES {_KNOWN}) k(license, notice)),
+        unit AS (SELECT doc_id, true AS whole, text AS unit FROM documents UNION ALL SELECT doc_id, false, unnest(string_split(text, chr(10))) FROM documents)
+        SELECT doc_id, license, bool_or(whole) AS whole, count(*) FILTER (WHERE NOT whole) AS n_lines FROM unit JOIN known ON form = {_form("unit")} GROUP BY ALL""",
+    "op9_exact_top_k": """WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: floor(256 * x::DOUBLE)) AS w FROM embeddings WHERE embedding IS NOT NULL),
+        pair AS (SELECT q.vec_id AS query_id, c.vec_id, list_dot_product(q.w, c.w)::BIGINT AS score FROM v q JOIN v c ON q.vec_id <> c.vec_id WHERE q.vec_id % 50 = 0)
+        SELECT query_id, rank::INT AS rank, vec_id, score FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM pair) WHERE rank <= 5""",
+    "op10_min_max_hashing": """WITH RECURSIVE word AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
+        shingle AS (SELECT DISTINCT doc_id, unnest(CASE WHEN len(w) = 0 THEN [] WHEN len(w) = 1 THEN [w[1]] ELSE list_transform(range(1, len(w)), lambda i: w[i::INT] || ' ' || w[i::INT + 1]) END) AS s FROM word),
+        size AS (SELECT doc_id, count(*) AS n FROM shingle GROUP BY 1),
+        link AS (SELECT a.doc_id AS a, b.doc_id AS b FROM shingle a JOIN shingle b ON a.s = b.s AND a.doc_id < b.doc_id GROUP BY 1, 2 HAVING 100 * count(*) >= 80 * ((SELECT n FROM size WHERE doc_id = a.doc_id) + (SELECT n FROM size WHERE doc_id = b.doc_id) - count(*))),
+        both AS (SELECT a, b FROM link UNION ALL SELECT b, a FROM link),
+        reach(doc_id, other) AS (SELECT doc_id, doc_id FROM documents UNION SELECT r.doc_id, both.b FROM reach r JOIN both ON both.a = r.other)
+        SELECT r.doc_id, coalesce(any_value(n), 0) AS n_shingles, min(other) AS component_id, r.doc_id = min(other) AS kept FROM reach r LEFT JOIN size ON size.doc_id = r.doc_id GROUP BY r.doc_id""",
+}
