@@ -15,17 +15,15 @@ def register(spark: SparkSession) -> None:
     hav = "12742000.0D * asin(sqrt(least(1.0D, pow(sin((radians(lat2) - radians(lat1)) / 2), 2) + cos(radians(lat1)) * cos(radians(lat2)) * pow(sin((radians(lon2) - radians(lon1)) / 2), 2))))"
     spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION pg_haversine(lat1 DOUBLE, lon1 DOUBLE, lat2 DOUBLE, lon2 DOUBLE) RETURNS DOUBLE RETURN {hav}")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION pg_edit_sim(a STRING, b STRING) RETURNS DOUBLE RETURN CASE WHEN greatest(length(a), length(b)) = 0 THEN 1.0D ELSE 1.0D - levenshtein(a, b) / greatest(length(a), length(b)) END")
-    spark.udtf.register("pg_cells_of_circle", cells)
-    spark.udf.register("pg_mean_vector", mean_vector)
+    spark.udtf.register("pg_cells_of_circle", F.udtf(_Cells, returnType="cell: bigint"))
+    spark.udf.register("pg_mean_vector", F.pandas_udf(_mean_vector, "array<double>"))
 
 
-@F.udtf(returnType="cell: bigint")
-class cells:  # noqa: N801
+class _Cells:
     def eval(self, lat: float, lon: float, radius_m: float):
         for c in cells_of_circle(lat, lon, radius_m):
             yield (c,)
 
 
-@F.pandas_udf("array<double>")
-def mean_vector(v: pd.Series) -> list:
+def _mean_vector(v: pd.Series) -> list:
     return np.mean(np.stack(v.to_numpy()), 0).tolist()
