@@ -201,17 +201,18 @@ def spans(rows: DataFrame, base: DataFrame, length: int = LENGTH, gram: int = GR
     """
     seen = materialize(occurrences(rows, length, gram), "repeats-anchors")
     shared = materialize(seen.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("anchor"), "repeats-shared")
-    held = materialize(seen.join(shared, "anchor", "left_semi"), "repeats-held")
+    # merge joins are asked for throughout: none of these sides is small at any real size
+    held = materialize(seen.join(shared.hint("merge"), "anchor", "left_semi"), "repeats-held")
     discard(seen)
     discard(shared)
     alike = held.groupBy("anchor", "s").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("id", "mark", "place")).alias("one"))
     alike = materialize(alike, "repeats-alike")
     first, size = F.shiftright("place", 10).cast("int"), F.col("place").bitwiseAND(F.lit(1023)).cast("int")
-    known = held.join(alike.where("n > 1").select("anchor", "s"), ["anchor", "s"], "left_semi").select("id", "mark", first.alias("start"), (first + size).alias("end"))
+    known = held.join(alike.where("n > 1").select("anchor", "s").hint("merge"), ["anchor", "s"], "left_semi").select("id", "mark", first.alias("start"), (first + size).alias("end"))
     kinds = alike.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds")).where("kinds > 1")
     kinds = materialize(kinds, "repeats-kinds")  # written first, so that Spark can split a hot anchor in the join
     most = kinds.agg(F.max("kinds")).first()[0] or 0
-    open_ = materialize(alike.join(kinds, "anchor").select("anchor", "kinds", "one.id", "one.mark", "one.place"), "repeats-open")
+    open_ = materialize(alike.join(kinds.hint("merge"), "anchor").select("anchor", "kinds", "one.id", "one.mark", "one.place"), "repeats-open")
     found = _slices(base, open_.where(F.col("kinds") <= SHARED)).repartition("anchor").sortWithinPartitions("anchor").mapInArrow(_arrays(length), "id bigint, mark bigint, start int, end int")
     out = known.unionByName(found)
     if most <= SHARED:
@@ -256,7 +257,7 @@ def _counted(slices: DataFrame, length: int) -> DataFrame:
 
     strung = materialize(slices.select("id", "mark", "low", "bytes").mapInArrow(strings, "d1 bigint, d2 bigint, id bigint, mark bigint, at int"), "repeats-strings")
     twice = materialize(strung.groupBy("d1", "d2").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("d1", "d2"), "repeats-twice")
-    return strung.join(twice, ["d1", "d2"], "left_semi").select("id", "mark", F.col("at").alias("start"), (F.col("at") + length).alias("end"))
+    return strung.join(twice.hint("merge"), ["d1", "d2"], "left_semi").select("id", "mark", F.col("at").alias("start"), (F.col("at") + length).alias("end"))
 
 
 def _slices(base: DataFrame, wanted: DataFrame) -> DataFrame:
@@ -278,7 +279,7 @@ def _slices(base: DataFrame, wanted: DataFrame) -> DataFrame:
                 types = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], ["anchor", "id", "mark", "low", "bytes"])
 
-    return base.join(lists, ["_id", "_mark"]).mapInArrow(run, "anchor bigint, id bigint, mark bigint, low int, bytes binary")
+    return base.join(lists.hint("merge"), ["_id", "_mark"]).mapInArrow(run, "anchor bigint, id bigint, mark bigint, low int, bytes binary")
 
 
 def _merged(found: list) -> list[tuple[int, int]]:
@@ -304,7 +305,7 @@ def remove(df: DataFrame, keep: list[str], make, schema: str, id_col: str = "doc
     plain = rows.select(F.col("_id").alias("id"), F.col("_mark").alias("mark"), F.col(text_col).alias("text"))
     base = rows.select(*keep, "_id", "_mark", F.col(text_col).alias("_text"))
     found = spans(plain, base, length, gram).groupBy("id", "mark").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
-    joined = base.join(found.toDF("_id", "_mark", "_spans"), ["_id", "_mark"], "left")
+    joined = base.join(found.toDF("_id", "_mark", "_spans").hint("merge"), ["_id", "_mark"], "left")
     names = [*keep, *(c.split()[0] for c in schema.split(", "))]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
