@@ -15,6 +15,7 @@ import time
 import numpy as np
 from pyspark.sql import functions as F
 
+from placegraph.functions import text
 from placegraph.models import nets, tokens, train
 from placegraph.operators import candidates, experiments, metrics, refine
 from placegraph.session import local_session
@@ -29,10 +30,16 @@ def main() -> None:
     args.add_argument("--epochs", type=int, default=6)
     args.add_argument("--steps", type=int, default=8)
     args.add_argument("--metric", default="haversine")
+    args.add_argument("--preset", default="base", choices=list(nets.PRESETS))
+    args.add_argument("--mask-address", type=int, default=0, help="percent of addresses left out")
     a = args.parse_args()
     spark = local_session("experiments", partitions=8, memory="8g")
     spark.sparkContext.setLogLevel("ERROR")
-    places = layer.places(spark, a.sf).cache()
+    places = layer.places(spark, a.sf)
+    if a.mask_address:
+        hidden = text.md5_bucket(F.concat(F.lit("mask/"), F.col("place_id").cast("string")), 100) < a.mask_address
+        places = places.withColumn("address", F.when(~hidden, F.col("address")))
+    places = places.cache()
     truth = layer.truth(spark, a.sf).cache()
     labelled = experiments.labelled(candidates.spatial_filter(places), truth)
     vectors = np.stack([np.array(r["vector"]) for r in layer.word_vectors(spark, a.sf).orderBy("bucket").collect()]) * 3  # the bounded vocabulary
@@ -42,7 +49,7 @@ def main() -> None:
         part = {s: split.where(F.col("split") == s) for s in ("train", "valid", "test")}
         test_truth = part["test"].select("head", "relation", "tail").where("relation <> 'unknown'")
         for name in a.models:
-            net = nets.make(name, vectors, seed=seed)
+            net = nets.make(name, vectors, **{"seed": seed, **nets.PRESETS[a.preset]})
             net, log = train.fit(part["train"], part["valid"], net, train.TrainConfig(epochs=a.epochs, steps=a.steps))
             began = time.time()
             said = train.predict(part["test"], net, net.index, ("head", "tail", "relation")).cache()
