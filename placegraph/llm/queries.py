@@ -104,7 +104,7 @@ ORACLES = {
         shingle AS (SELECT DISTINCT doc_id, unnest(CASE WHEN len(w) = 0 THEN [] WHEN len(w) = 1 THEN [w[1]] ELSE list_transform(range(1, len(w)), lambda i: w[i::INT] || ' ' || w[i::INT + 1]) END) AS s FROM word),
         size AS (SELECT doc_id, count(*) AS n FROM shingle GROUP BY 1),
         link AS (SELECT a.doc_id AS a, b.doc_id AS b FROM shingle a JOIN shingle b ON a.s = b.s AND a.doc_id < b.doc_id GROUP BY 1, 2 HAVING 100 * count(*) >= 80 * ((SELECT n FROM size WHERE doc_id = a.doc_id) + (SELECT n FROM size WHERE doc_id = b.doc_id) - count(*))),
-        both AS (SELECT a, b FROM link UNION ALL SELECT b, a FROM link),
-        reach(doc_id, other) AS (SELECT doc_id, doc_id FROM documents UNION SELECT r.doc_id, both.b FROM reach r JOIN both ON both.a = r.other)
+        sides AS (SELECT a, b FROM link UNION ALL SELECT b, a FROM link),
+        reach(doc_id, other) AS (SELECT doc_id, doc_id FROM documents UNION SELECT r.doc_id, sides.b FROM reach r JOIN sides ON sides.a = r.other)
         SELECT r.doc_id, coalesce(any_value(n), 0) AS n_shingles, min(other) AS component_id, r.doc_id = min(other) AS kept FROM reach r LEFT JOIN size ON size.doc_id = r.doc_id GROUP BY r.doc_id""",
 }
