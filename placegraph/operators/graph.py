@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 
-def _cut(df: DataFrame) -> DataFrame:
+def cut(df: DataFrame) -> DataFrame:
     """Cut lineage in the cluster's shared checkpoint folder; set one only if there is none."""
     sc = df.sparkSession.sparkContext
     if not sc.getConf().get("spark.checkpoint.dir") and sc._jsc.sc().getCheckpointDir().isEmpty():
@@ -22,14 +22,14 @@ def components(edges: DataFrame) -> DataFrame:
     Each round renames every node to the least of its neighbourhood and keeps the edges
     between different names; composing the rounds gives the component.
     """
-    edges = _cut(edges.where("a <> b").select("a", "b").distinct())
+    edges = cut(edges.where("a <> b").select("a", "b").distinct())
     levels = []
     while True:
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        names = _cut(both.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("low")).select("node", F.least("node", "low").alias("name")))
+        names = cut(both.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("low")).select("node", F.least("node", "low").alias("name")))
         levels.append(names)
         renamed = edges.join(names.toDF("a", "na"), "a").join(names.toDF("b", "nb"), "b").where("na <> nb")
-        edges = _cut(renamed.select(F.least("na", "nb").alias("a"), F.greatest("na", "nb").alias("b")).distinct())
+        edges = cut(renamed.select(F.least("na", "nb").alias("a"), F.greatest("na", "nb").alias("b")).distinct())
         if edges.isEmpty():
             break
     out = levels.pop().withColumnRenamed("name", "component")

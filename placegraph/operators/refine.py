@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from placegraph.operators.graph import components
+from placegraph.operators.graph import components, cut
 
 EDGE = ["head", "relation", "tail", "prob", "origin"]
 
@@ -93,14 +93,12 @@ def repair(edges: DataFrame, anchors: DataFrame, rules: tuple[str, ...] = ("two_
         beaten = pairs.select(*(F.col(f"l_{c}").alias(c) for c in key)).distinct()
         safe = open_.join(beaten, key, "left_anti")
         gone = pairs.join(safe.toDF(*(f"w_{c}" for c in EDGE)), [f"w_{c}" for c in key], "left_semi").select(*(F.col(f"l_{c}").alias(c) for c in key)).distinct()
-        from placegraph.operators.graph import _cut
-
-        kept = _cut(kept.unionByName(safe))
-        open_ = _cut(open_.join(safe.select(key), key, "left_anti").join(gone, key, "left_anti"))
+        kept = cut(kept.unionByName(safe))
+        open_ = cut(open_.join(safe.select(key), key, "left_anti").join(gone, key, "left_anti"))
         if open_.isEmpty():
             return kept
         left = open_.select(key)
-        pairs = _cut(pairs.join(left.toDF(*(f"l_{c}" for c in key)), [f"l_{c}" for c in key], "left_semi").join(left.toDF(*(f"w_{c}" for c in key)), [f"w_{c}" for c in key], "left_semi"))
+        pairs = cut(pairs.join(left.toDF(*(f"l_{c}" for c in key)), [f"l_{c}" for c in key], "left_semi").join(left.toDF(*(f"w_{c}" for c in key)), [f"w_{c}" for c in key], "left_semi"))
 
 
 def _anchor_equalities(edges: DataFrame, anchors: DataFrame) -> DataFrame:

@@ -17,6 +17,7 @@ from placegraph.models import fixed
 from placegraph.models.nets import RELATIONS
 from placegraph.operators import candidates as cands
 from placegraph.operators import experiments, metrics, refine, search
+from placegraph.operators.graph import cut
 from placegraph.sources import placelayer as layer
 
 CITIES = (0, 1, 2, 3)
@@ -277,7 +278,8 @@ def w11_delta(spark, d):
 def stored_edges(spark, d, model="full") -> DataFrame:
     one = stored_predictions(spark, d, (model,), 1)
     prob = ((_draw("p", "model", "head", "tail") % 500 + 500) / 1000.0).alias("prob")
-    return one.where("predicted <> 'unknown'").select("head", F.col("predicted").alias("relation"), "tail", prob)
+    # read several times by what follows: written once to the shared checkpoint folder
+    return cut(one.where("predicted <> 'unknown'").select("head", F.col("predicted").alias("relation"), "tail", prob))
 
 
 def _anchor_ids(spark, d):
@@ -288,10 +290,10 @@ def w13_per_relation(spark, d):
     """F1 by relation of two models, as predicted, extended, and extended and repaired."""
     region = layer.places(spark, d).select(F.col("place_id").alias("head"), "region")
     truth = layer.truth(spark, d).join(region.where(F.col("region").isin(*CITIES)), "head", "left_semi")
-    out = None
+    truth, out = cut(truth), None
     for model in ("concat_geo", "full"):
         edges = stored_edges(spark, d, model)
-        more = refine.extend(edges)
+        more = cut(refine.extend(edges))
         for step, e in (("base", edges), ("extended", more), ("repaired", refine.repair(more, _anchor_ids(spark, d)))):
             one = metrics.per_relation_prf(e, truth).select(F.lit(model).alias("model"), F.lit(step).alias("step"), "relation", "f1")
             out = one if out is None else out.unionByName(one)
@@ -355,7 +357,7 @@ def w15_greedy(spark, d):
 def flagship(spark, d) -> DataFrame:
     """Candidates, fixed-weight full model, extension and repair, in one plan."""
     said = fixed_scores(spark, d)
-    edges = said.where("predicted <> 'unknown'").select("head", F.col("predicted").alias("relation"), "tail", "prob")
+    edges = cut(said.where("predicted <> 'unknown'").select("head", F.col("predicted").alias("relation"), "tail", "prob"))
     return _edge_rows(refine.refine(edges, _anchor_ids(spark, d)))
 
 
