@@ -357,7 +357,8 @@ def w15_greedy(spark, d):
 def flagship(spark, d) -> DataFrame:
     """Candidates, fixed-weight full model, extension and repair, in one plan."""
     said = fixed_scores(spark, d)
-    edges = cut(said.where("predicted <> 'unknown'").select("head", F.col("predicted").alias("relation"), "tail", "prob"))
+    # written before the filter, which would otherwise move the whole forward pass below the scores
+    edges = cut(said).where("predicted <> 'unknown'").select("head", F.col("predicted").alias("relation"), "tail", "prob")
     return _edge_rows(refine.refine(edges, _anchor_ids(spark, d)))
 
 
