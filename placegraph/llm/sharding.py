@@ -1,23 +1,26 @@
 """Balanced label propagation: copies of a text move to one shard under quotas.
 
-Rows start on shards of equal count. In each round every group of equal texts bids for
-the shard that holds most of its rows among those with room; rows move only into free
-room, which is shared out by a distributed rank. Rows without a copy are the filler:
-they are dealt last, so that shard counts differ by at most one (law ``rows``).
-
-Only DataFrame operations are used. Null texts count as empty. Rows of one group that
-find no room stay where they are, so a group larger than a shard is cut as little as
-its size demands. Repeated rows are separate rows.
+Equal texts are linked to each other, so propagation comes to rest only where every group
+carries one label. Groups therefore start whole: the largest first, each size dealt evenly
+over the shards that still have room for a whole group. A group is cut only if no shard can
+hold it, and then into as few pieces as the room allows; room only shrinks from there, so no
+later round could join it again. Rows without a copy are the filler: they are dealt last, so
+that shard counts differ by at most one (law ``rows``).
+
+Only DataFrame operations are used; the driver sees the number of groups of each size, at
+most the square root of twice the rows. Null texts count as empty. Repeated rows are
+separate rows.
 """
 
 from __future__ import annotations
 
+from itertools import accumulate
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from placegraph.llm.common import materialize, text_key
 
-ROUNDS = 3
 #: Rows of one rank bucket, and the most buckets.
 BUCKET_ROWS, MOST_BUCKETS = 500, 4096
 
@@ -40,7 +43,39 @@ def ranked(df: DataFrame, by: list[str], order: list[Column], spread: Column, n:
     return joined.withColumn(out, (F.col("_before") + F.col("_local") - 1).cast("bigint")).drop("_bucket", "_local", "_before")
 
 
-def shard_rows(df: DataFrame, shards: int = 16, rounds: int = ROUNDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def plan(groups: dict[int, int], quota: list[int]) -> tuple[dict[int, list[int]], list[tuple[int, int, list[int]]], list[int]]:
+    """Where groups go, by size: ``{members: whole groups by shard}``, the groups that no shard
+    can hold as ``(members, rank, rows by shard)``, and the room left by shard."""
+    room, whole, pieces = list(quota), {}, []
+    for size in sorted(groups, reverse=True):
+        n = groups[size]
+        # the highest water level above which the shards have room for n groups
+        low, high = 0, max(room)
+        while low < high:
+            level = (low + high + 1) // 2
+            low, high = (level, high) if sum(max(0, r - level) // size for r in room) >= n else (low, level - 1)
+        take = [max(0, r - low) // size for r in room]
+        for s in sorted(range(len(room)), key=lambda s: room[s] - take[s] * size)[: max(0, sum(take) - n)]:
+            take[s] -= take[s] > 0
+        for s in sorted(range(len(room)), key=lambda s: room[s]):  # shards of which none was taken above
+            take[s] -= min(take[s], max(0, sum(take) - n))
+        room, whole[size] = [r - t * size for r, t in zip(room, take, strict=True)], take
+        for rank in range(sum(take), n):
+            rows, left = [0] * len(room), size
+            while left:
+                s = max(range(len(room)), key=room.__getitem__)
+                rows[s] += min(left, room[s])
+                left, room[s] = left - min(left, room[s]), room[s] - min(left, room[s])
+            pieces.append((size, rank, rows))
+    return whole, pieces, room
+
+
+def dealt(counts: Column, rank: Column) -> Column:
+    """Shard of a rank where ``counts`` holds the running totals by shard."""
+    return F.size(F.filter(counts, lambda u: u <= rank)).cast("int")
+
+
+def shard_rows(df: DataFrame, shards: int = 16, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``id, size, text_crc32, shard, slot`` with counts at most one apart."""
     text = F.coalesce(F.col(text_col), F.lit(""))
     g1, g2 = text_key(text)
@@ -49,64 +84,31 @@ def shard_rows(df: DataFrame, shards: int = 16, rounds: int = ROUNDS, id_col: st
     n = rows.count()
     if n == 0:
         return rows.select(id_col, "size", "text_crc32", F.lit(0).alias("shard"), F.lit(0).cast("bigint").alias("slot"))
-    spread = F.xxhash64(id_col, "g2")
     groups = rows.groupBy("g1", "g2").agg(F.count(F.lit(1)).alias("members")).where("members > 1")
-    groups = materialize(groups, "shard-groups")  # Spark can then split a hot group in the join
-    linked = rows.join(groups, ["g1", "g2"])
-    linked = ranked(linked.withColumn("_all", F.lit(0)), ["_all"], [F.col(id_col), F.col("g1"), F.col("g2")], spread, n, "_rank").drop("_all")
-    linked = materialize(linked.withColumn("shard", (F.col("_rank") % shards).cast("int")).drop("_rank", "members"), "shard-start")
-    quota = [n // shards + (s < n % shards) for s in range(shards)]
-    for _ in range(rounds):
-        held = {r["shard"]: r["count"] for r in linked.groupBy("shard").count().collect()}  # one row a shard
-        room = [q - held.get(s, 0) for s, q in enumerate(quota)]
-        open_ = [s for s in range(shards) if room[s] > 0]
-        if not open_ or not held:
-            break
-        moved = propagate(linked, room, open_, id_col, n)
-        linked = materialize(moved, "shard-round")
-    held = {r["shard"]: r["count"] for r in linked.groupBy("shard").count().collect()}
-    free, upto = [q - held.get(s, 0) for s, q in enumerate(quota)], []
-    for f in free:
-        upto.append((upto[-1] if upto else 0) + f)
-    filler = rows.join(groups, ["g1", "g2"], "left_anti").withColumn("_all", F.lit(0))
-    filler = ranked(filler, ["_all"], [F.col(id_col), F.col("g1"), F.col("g2")], spread, n, "_rank")
-    place = F.size(F.filter(F.array(*(F.lit(u) for u in upto)), lambda u: u <= F.col("_rank")))
+    groups = materialize(groups, "shard-groups")
+    found = {r["members"]: r["count"] for r in groups.groupBy("members").count().collect()}
+    whole, pieces, room = plan(found, [n // shards + (s < n % shards) for s in range(shards)])
+    spark, order = df.sparkSession, [F.col(id_col), F.col("g1"), F.col("g2")]
+    spread = F.xxhash64(id_col, "g2")
+    by_size = spark.createDataFrame([(m, list(accumulate(t))) for m, t in whole.items()], "members bigint, _upto array<bigint>")
+    by_group = spark.createDataFrame([(m, r, list(accumulate(k))) for m, r, k in pieces], "members bigint, _rank bigint, _pieces array<bigint>")
+    sent = ranked(groups, ["members"], [F.col("g1"), F.col("g2")], F.xxhash64("g1", "g2"), n, "_rank")
+    sent = sent.join(F.broadcast(by_size), "members").join(F.broadcast(by_group), ["members", "_rank"], "left")
+    sent = sent.select("g1", "g2", dealt(F.col("_upto"), F.col("_rank")).alias("shard"), "_pieces")
+    sent = materialize(sent, "shard-start")  # Spark can then split a hot group in the join
     columns = [id_col, "size", "text_crc32", "g1", "g2", "shard"]
-    placed = materialize(linked.select(columns).unionByName(filler.withColumn("shard", place.cast("int")).select(columns)), "shard-placed")
-    out = ranked(placed, ["shard"], [F.col(id_col), F.col("g1"), F.col("g2")], spread, max(1, n // shards), "slot")
+    joined = materialize(rows.join(sent, ["g1", "g2"], "left").select(*columns, "_pieces"), "shard-linked")
+    filler = ranked(joined.where("shard IS NULL").withColumn("_all", F.lit(0)), ["_all"], order, spread, n, "_rank")
+    filler = filler.withColumn("shard", dealt(F.array(*(F.lit(u).cast("bigint") for u in accumulate(room))), F.col("_rank")))
+    placed = joined.where("shard IS NOT NULL AND _pieces IS NULL").select(columns).unionByName(filler.select(columns))
+    if pieces:
+        parted = ranked(joined.where("_pieces IS NOT NULL"), ["g1", "g2"], order, spread, n, "_rank")
+        placed = placed.unionByName(parted.withColumn("shard", dealt(F.col("_pieces"), F.col("_rank"))).select(columns))
+    placed = materialize(placed, "shard-placed")
+    out = ranked(placed, ["shard"], order, spread, max(1, n // shards), "slot")
     return out.select(id_col, "size", "text_crc32", "shard", "slot")
 
 
-def propagate(linked: DataFrame, room: list[int], open_: list[int], id_col: str, n: int) -> DataFrame:
-    """One round: every group bids for its fullest shard among those with room.
-
-    The bids on a shard queue up by a running sum of the rows they would move. Those that
-    fit move whole; the one that straddles the end of the room (one a shard at most) moves
-    as many rows as fit.
-    """
-    per = linked.groupBy("g1", "g2", "shard").agg(F.count(F.lit(1)).alias("k"))
-    fit = F.when(F.col("shard").isin(open_), F.struct("k", F.pmod(F.xxhash64("g1", "shard"), F.lit(1009))))
-    bids = per.groupBy("g1", "g2").agg(F.sum("k").alias("members"), F.max_by(F.struct("shard", "k"), fit).alias("most"))
-    some = F.element_at(F.array(*(F.lit(s) for s in open_)), (F.pmod(F.col("g1"), F.lit(len(open_))) + 1).cast("int"))
-    bids = bids.select("g1", "g2", F.coalesce("most.shard", some).alias("target"), (F.col("members") - F.coalesce("most.k", F.lit(0))).alias("m")).where("m > 0")
-    bids = bids.withColumn("_bucket", F.pmod(F.xxhash64("g1", "g2"), F.lit(buckets(n))).cast("int"))
-    sums = bids.groupBy("target", "_bucket").agg(F.sum("m").alias("_n"))
-    before = Window.partitionBy("target").orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)
-    sums = sums.select("target", "_bucket", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
-    within = Window.partitionBy("target", "_bucket").orderBy("g1", "g2").rowsBetween(Window.unboundedPreceding, 0)
-    queued = bids.withColumn("_run", F.sum("m").over(within)).join(F.broadcast(sums), ["target", "_bucket"])
-    limit = F.element_at(F.array(*(F.lit(r) for r in room)), F.col("target") + 1)
-    fits = (limit - (F.col("_before") + F.col("_run") - F.col("m"))).alias("fits")
-    queued = queued.select("g1", "g2", "target", "m", fits).where("fits > 0")
-    names = [id_col, "size", "text_crc32", "g1", "g2"]
-    bidding = linked.join(queued, ["g1", "g2"], "left")
-    part = (F.col("target") != F.col("shard")) & (F.col("fits") < F.col("m"))
-    whole = F.when(F.col("fits") >= F.col("m"), F.col("target")).otherwise(F.col("shard"))
-    straddling = ranked(bidding.where(part), ["target"], [F.col(id_col), F.col("g1"), F.col("g2")], F.xxhash64(id_col, "g2"), n, "_rank")
-    straddling = straddling.select(*names, F.when(F.col("_rank") < F.col("fits"), F.col("target")).otherwise(F.col("shard")).alias("shard"))
-    return bidding.where(~F.coalesce(part, F.lit(False))).select(*names, whole.alias("shard")).unionByName(straddling)
-
-
 def cut(placed: DataFrame, text_key_cols: list[str]) -> DataFrame:
     """Rows of each group that lie outside the shard which holds most of it."""
     per = placed.groupBy(*text_key_cols, "shard").agg(F.count(F.lit(1)).alias("k"))

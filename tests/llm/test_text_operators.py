@@ -129,6 +129,33 @@ def test_sharding(spark, docs):
     assert sharding.shard_rows(docs.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("linked, size", [(1600, 2), (1600, 10), (1500, 5)])
+def test_sharding_keeps_tables_of_copies_together(spark, linked, size):
+    rows = [(i, f"copy {i // size}" if i < linked else f"single {i}") for i in range(1600)]
+    placed = sharding.shard_rows(spark.createDataFrame(rows, "doc_id bigint, text string"), shards=16).collect()
+    counts, where = [0] * 16, {}
+    for r in placed:
+        counts[r["shard"]] += 1
+        where.setdefault(rows[r["doc_id"]][1], set()).add(r["shard"])
+    assert len(placed) == 1600 and counts == [100] * 16 and all(len(s) == 1 for s in where.values())
+
+
+def test_sharding_plan_fills_quotas_and_cuts_only_what_fits_nowhere():
+    rng = random.Random(7)
+    for _ in range(300):
+        groups = {rng.randint(2, 40): rng.randint(1, 30) for _ in range(rng.randint(0, 6))}
+        n = sum(m * k for m, k in groups.items()) + rng.choice([0, rng.randint(0, 200)])
+        shards = rng.randint(1, 7)
+        quota = [n // shards + (s < n % shards) for s in range(shards)]
+        whole, pieces, room = sharding.plan(groups, quota)
+        used = [sum(t[s] * m for m, t in whole.items()) + sum(k[s] for _, _, k in pieces) for s in range(shards)]
+        assert [u + r for u, r in zip(used, room, strict=True)] == quota and min(room) >= 0
+        assert all(min(t) >= 0 and sum(t) + sum(m == p[0] for p in pieces) == groups[m] for m, t in whole.items())
+        assert all(sum(k) == m and max(k) < m for m, _, k in pieces)
+        if n >= 2 * sum(m * k for m, k in groups.items()) and max(groups, default=0) <= n // (2 * shards):
+            assert not pieces  # room enough everywhere
+
+
 def test_licenses(spark, docs):
     rows = [(1, "Copyright (c) 2020 Someone\nRELEASED under the MIT Licence!"), (2, "intro\nLicensed under CC BY-NC 4.0.\nend"), (3, "under no licence"), (4, None), (5, "")]
     got = licenses.scan(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
