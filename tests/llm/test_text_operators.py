@@ -1,5 +1,7 @@
 import hashlib
 import random
+import textwrap
+from pathlib import Path
 
 import numpy as np
 from placegraph import _tokenizer_assets as P
@@ -163,6 +165,44 @@ def test_licenses(spark, docs):
     assert licenses.scan(docs).count() == 0 and licenses.scan(docs.limit(0)).count() == 0
 
 
+MIT = """Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions:
+
+The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software.
+
+THE SOFTWARE IS PROVIDED "AS IS", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE."""
+
+
+def test_licenses_over_several_lines(spark):
+    isc, fsfap = (dict(licenses.CATALOGUE)[k] for k in ("ISC", "FSFAP"))
+    rows = [
+        (1, "intro\nLicensed under the Apache License,\nVersion 2.0.\nend"),
+        (2, "/*\n" + "\n".join(" * " + x for x in textwrap.wrap(isc, 40)) + "\n */\nint main;"),
+        (3, "Copyright (c) 2001 A\n\n" + textwrap.fill(fsfap, 60)),
+        (4, "MIT License\n\nCopyright 2020 Some One\n\n" + textwrap.fill(MIT, 72)),
+        (5, "// the code below\n" + "\n".join("// " + x for x in textwrap.wrap(MIT, 19)) + "\nrest"),
+        (6, "say Licensed under the Apache License,\nVersion 2.0."),  # begins within a line
+        (7, "Licensed under the Apache License,\nVersion 2.0. Or not"),  # ends within a line
+        (8, "Released under the MIT License.\nReleased under the\nMIT License.\nLicensed under CC BY-NC 4.0."),
+        (9, "Released under the MIT License.\r\nCopyright Some One\r\n"),
+    ]
+    got = {(r["doc_id"], r["license"]): (r["whole"], r["n_lines"]) for r in licenses.scan(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert got == {
+        (1, "Apache-2.0"): (False, 2), (2, "ISC"): (False, len(textwrap.wrap(isc, 40))), (3, "FSFAP"): (True, len(textwrap.wrap(fsfap, 60))),
+        (4, "MIT"): (True, 1 + len(textwrap.wrap(MIT, 72))), (5, "MIT"): (False, len(textwrap.wrap(MIT, 19))),
+        (8, "MIT"): (False, 3), (8, "CC-BY-NC-4.0"): (False, 1), (9, "MIT"): (True, 1),
+    }
+
+
+def test_licenses_of_verbatim_files(spark):
+    folder = Path("/usr/share/common-licenses")
+    names = {"Apache-2.0": "Apache-2.0", "GPL-2": "GPL-2.0-only", "GPL-3": "GPL-3.0-only", "LGPL-2.1": "LGPL-2.1-only", "MPL-2.0": "MPL-2.0", "BSD": "BSD-3-Clause"}
+    found = [(i, name, (folder / f).read_text()) for i, (f, name) in enumerate(names.items()) if (folder / f).exists()]
+    if not found:
+        pytest.skip("no licence files here")
+    got = licenses.scan(spark.createDataFrame([(i, t) for i, _, t in found], "doc_id bigint, text string")).collect()
+    assert {(r["doc_id"], r["license"]) for r in got if r["whole"]} == {(i, name) for i, name, _ in found}
+
+
 def test_packing_equals_a_plain_search():
     rng = random.Random(2)
     sizes = [rng.randint(1, 140) for _ in range(300)]
