@@ -58,6 +58,15 @@ def serialize_place(columns: dict[str, Column]) -> Column:
     return F.concat_ws(" ", *parts)
 
 
+def shared_room(head: Column, tail: Column, room: int) -> tuple[Column, Column]:
+    """Both sides cut to ``room`` together: a short side keeps all its tokens and the long
+    one takes what is left."""
+    half = room // 2
+    h = F.least(F.size(head), F.greatest(F.lit(half), room - F.size(tail)))
+    t = F.least(F.size(tail), F.greatest(F.lit(room - half), room - F.size(head)))
+    return F.slice(head, F.lit(1), h), F.slice(tail, F.lit(1), t)
+
+
 def pair_tokens(head: Column, tail: Column, max_len: int = 128, longest_first: bool = False) -> Column:
     """Marker, head, separator, tail, separator; cut to ``max_len`` tokens.
 
@@ -65,11 +74,7 @@ def pair_tokens(head: Column, tail: Column, max_len: int = 128, longest_first: b
     short side keeps all its tokens and the long one takes what is left.
     """
     if longest_first:
-        room = max_len - 3
-        half = room // 2
-        h = F.least(F.size(head), F.greatest(F.lit(half), room - F.size(tail)))
-        t = F.least(F.size(tail), F.greatest(F.lit(room - half), room - F.size(head)))
-        head, tail = F.slice(head, F.lit(1), h), F.slice(tail, F.lit(1), t)
+        head, tail = shared_room(head, tail, max_len - 3)
     whole = F.concat(F.array(F.lit(CLASS)), head, F.array(F.lit(SEPARATOR)), tail, F.array(F.lit(SEPARATOR)))
     return F.slice(whole, 1, max_len)
 

@@ -30,7 +30,7 @@ class NetConfig:
     activation: str = "tanh"
     pool: str = "sequence"
     seed: int = 1
-    max_len: int = 40
+    max_len: int = 144  # a side of a pair, with its separator and geohash letters
     n_places: int = 0
     n_soft: int = 3
     relations: list[str] = field(default_factory=lambda: list(RELATIONS))
@@ -53,7 +53,7 @@ class Net:
         d, n = cfg.width, len(cfg.relations)
         self.mat("project", vectors.shape[1], d)
         self.p["mark"] = self.random.normal(0, 0.3, (6, d))
-        self.p["place"] = self.random.normal(0, 0.05, (cfg.max_len * 2 + 8, d))
+        self.p["place"] = self.random.normal(0, 0.05, (cfg.max_len * 3 + 2, d))
         for k in range(cfg.layers):
             for w in ("q", "k", "v"):
                 self.mat(f"{w}{k}", d, d)
@@ -79,17 +79,19 @@ class Net:
         return t["mark"][np.full((rows, 1), k)]
 
     def sequence(self, t, parts: list[tuple[int, np.ndarray]]) -> tuple[Tensor, np.ndarray]:
-        """Class marker, then each part's tokens (plus the side's vector) and a separator."""
-        rows = len(parts[0][1])
+        """Class marker, then each part's tokens (plus the side's vector) and a separator.
+
+        A part's positions, its separator's first, start at a fixed place, however wide the
+        batch is padded."""
+        rows, at = len(parts[0][1]), [np.zeros(1, int)]
         out, masks = [self.mark(t, 0, rows)], [np.ones((rows, 1), bool)]
-        for side, ids in parts:
+        for k, (side, ids) in enumerate(parts):
+            at += [2 + k * self.cfg.max_len + np.arange(ids.shape[1]), np.full(1, 1 + k * self.cfg.max_len)]
             w, mask = self.words(t, ids)
             out += [w + t["mark"][np.full((1, 1), side)], self.mark(t, 1, rows)]
             masks += [mask, np.ones((rows, 1), bool)]
         whole, mask = concat(out, 1), np.concatenate(masks, 1)
-        length = min(whole.shape[1], len(self.p["place"]))
-        whole, mask = whole[:, :length], mask[:, :length]
-        return whole + t["place"][np.arange(length)], mask
+        return whole + t["place"][np.concatenate(at)], mask
 
     def attend(self, t, x: Tensor, mask: np.ndarray) -> Tensor:
         hide = np.where(mask, 0.0, -1e9)[:, None, :]

@@ -19,18 +19,19 @@ def bucket_ids(words: Column, n: int) -> Column:
     return F.transform(words, lambda w: text.md5_bucket(w, n).cast("int"))
 
 
-def pair_features(pairs: DataFrame, places: DataFrame, n_buckets: int, d_th: float = 1500.0, max_len: int = 14, geohash: int = 8, neighbours: int = 4, radius: float = 150.0, metric: str = "haversine", clip: bool = True) -> DataFrame:
+def pair_features(pairs: DataFrame, places: DataFrame, n_buckets: int, d_th: float = 1500.0, max_len: int = 128, geohash: int = 8, neighbours: int = 4, radius: float = 150.0, metric: str = "haversine", clip: bool = True) -> DataFrame:
     """``pairs`` (head, tail, and whatever else) with the columns that the nets read.
 
     Tokens are attached by two joins on the place id, after the candidates are known, so
-    the distance join itself moves only narrow rows.
+    the distance join itself moves only narrow rows. A pair and its three markers take at
+    most ``max_len`` tokens; a short side leaves its room to the other.
     """
     said = F.concat(*(F.concat(F.array(F.lit(n)), text.words(F.col(n))) for n in ("name", "category", "address")))
     letters = F.filter(F.split(geo.geohash(F.col("lat"), F.col("lon"), geohash), ""), lambda c: c != "")
     around = neighbour_words(places, radius, neighbours)
     rows = places.join(around, "place_id", "left").select(
         "place_id", "lat", "lon",
-        F.slice(bucket_ids(said, n_buckets), 1, max_len).alias("ids"),
+        F.slice(bucket_ids(said, n_buckets), 1, max_len - 3).alias("ids"),
         bucket_ids(F.transform(letters, lambda c: F.concat(F.lit("geohash "), c)), n_buckets).alias("geo"),
         F.coalesce(bucket_ids(F.col("around"), n_buckets), F.array().cast("array<int>")).alias("near"),
     )
@@ -40,6 +41,8 @@ def pair_features(pairs: DataFrame, places: DataFrame, n_buckets: int, d_th: flo
     scale = d_th / geo.DEGREE_M if metric == "euclidean_degrees" else d_th
     delta = dist / scale
     joined = pairs.join(h, "head").join(t, "tail")
+    head_ids, tail_ids = text.shared_room(F.col("head_ids"), F.col("tail_ids"), max_len - 3)
+    joined = joined.withColumns({"head_ids": head_ids, "tail_ids": tail_ids})
     return joined.withColumn("delta", F.least(delta, F.lit(1.0)) if clip else delta).withColumn("near", F.concat("near_h", "near_t")).drop("h_lat", "h_lon", "t_lat", "t_lon", "near_h", "near_t")
 
 
@@ -65,8 +68,8 @@ def padded(lists, width: int | None = None) -> np.ndarray:
 def batch_of(pdf, index: dict[int, int] | None = None) -> dict:
     index = index or {}
     return {
-        "head": padded(pdf["head_ids"], 14),
-        "tail": padded(pdf["tail_ids"], 14),
+        "head": padded(pdf["head_ids"]),
+        "tail": padded(pdf["tail_ids"]),
         "geo_h": padded(pdf["geo_h"]),
         "geo_t": padded(pdf["geo_t"]),
         "near": padded(pdf["near"], 8),

@@ -21,6 +21,8 @@ from placegraph.operators.graph import cut
 from placegraph.sources import placelayer as layer
 
 CITIES = (0, 1, 2, 3)
+#: Tokens of a serialised pair, markers included.
+PAIR = 128
 #: Share of right answers, in thousandths, of the stored predictions by model.
 STORED = {"translation": 300, "dual_role": 340, "complex_text": 620, "content_masking": 660, "triple_binary": 800, "pair_multiclass": 820, "prompted": 790, "siamese": 780, "pair_geohash": 840, "concat_geo": 870, "full": 900}
 RUNS = 10
@@ -147,13 +149,15 @@ def w08_corrupted(spark, d, n=3):
 # -- fixed-weight scoring -------------------------------------------------------
 
 
-def place_vectors(spark, d, side=fixed.SIDE) -> DataFrame:
-    """``place_id, toks, mean, letters`` with the frozen vectors of a place's words."""
+def place_vectors(spark, d, whole=False) -> DataFrame:
+    """``place_id, toks, mean, letters`` with the frozen vectors of a place's words: of name,
+    category and address if ``whole``, else the first few of name and category."""
     p = layer.places(spark, d)
     vectors = layer.word_vectors(spark, d, fixed.WIDTH)
     n = F.broadcast(vectors.agg(F.count(F.lit(1)).alias("n_buckets")))
     v = F.broadcast(vectors)  # a bounded vocabulary
-    said = F.slice(F.concat(text.words(F.col("name")), text.words(F.col("category"))), 1, side)
+    fields, side = (("name", "category", "address"), PAIR - 3) if whole else (("name", "category"), fixed.SIDE)
+    said = F.slice(F.concat(*(text.words(F.col(c)) for c in fields)), 1, side)
 
     def looked_up(words: Column, name: str) -> DataFrame:
         each = p.select("place_id", F.posexplode(words).alias("pos", "word")).crossJoin(n)
@@ -173,11 +177,14 @@ def around(spark, d, radius=300.0, k=3) -> DataFrame:
     return pairs.withColumn("r", F.row_number().over(order)).where(F.col("r") <= k).select("head", "tail", "r")
 
 
-def pair_inputs(spark, d, pairs: DataFrame, neighbours: bool = False) -> DataFrame:
-    vectors = place_vectors(spark, d)
+def pair_inputs(spark, d, pairs: DataFrame, neighbours: bool = False, whole: bool = False) -> DataFrame:
+    vectors = place_vectors(spark, d, whole)
     h = vectors.select(F.col("place_id").alias("head"), F.col("toks").alias("H"), F.col("mean").alias("MH"), F.col("letters").alias("GH"))
     t = vectors.select(F.col("place_id").alias("tail"), F.col("toks").alias("T"), F.col("mean").alias("MT"), F.col("letters").alias("GT"))
     rows = pairs.join(h, "head").join(t, "tail").withColumn("delta", F.least(F.col("dist_m") / 1500.0, F.lit(1.0)))
+    if whole:
+        head, tail = text.shared_room(F.col("H"), F.col("T"), PAIR - 3)
+        rows = rows.withColumns({"H": head, "T": tail})
     s = SparkSql()
     marks = [s.array([s.vector(fixed.bias(k, fixed.WIDTH))]) for k in (1, 2)]
     rows = rows.withColumn("P", F.expr(f"concat({marks[0]}, H, {marks[1]}, T)"))
@@ -203,10 +210,10 @@ def word_table(spark, d) -> dict[str, list[list[float]]]:
     return {r: [rows[b] for b in bs] for r, bs in wanted.items()}
 
 
-def fixed_scores(spark, d, model="full", metric="haversine", pairs=None) -> DataFrame:
+def fixed_scores(spark, d, model="full", metric="haversine", pairs=None, whole=False) -> DataFrame:
     """``head, tail, predicted, prob`` of a model with formula-given weights."""
     pairs = _candidates(spark, d, metric=metric) if pairs is None else pairs
-    rows = pair_inputs(spark, d, pairs.select("head", "tail", "dist_m"), neighbours=model == "concat_geo")
+    rows = pair_inputs(spark, d, pairs.select("head", "tail", "dist_m"), neighbours=model == "concat_geo", whole=whole)
     s = SparkSql()
     needs_words = model in ("content_masking", "triple_binary", "prompted", "siamese")
     scores = fixed.Scores(s, COLUMNS, word_table(spark, d) if needs_words else None)
@@ -356,7 +363,7 @@ def w15_greedy(spark, d):
 
 def flagship(spark, d) -> DataFrame:
     """Candidates, fixed-weight full model, extension and repair, in one plan."""
-    said = fixed_scores(spark, d)
+    said = fixed_scores(spark, d, whole=True)
     # written before the filter, which would otherwise move the whole forward pass below the scores
     edges = cut(said).where("predicted <> 'unknown'").select("head", F.col("predicted").alias("relation"), "tail", "prob")
     return _edge_rows(refine.refine(edges, _anchor_ids(spark, d)))
@@ -436,10 +443,10 @@ def w26_serialize(spark, d):
     return p.unionByName(c)
 
 
-def w26_pair_tokens(spark, d):
+def w26_pair_tokens(spark, d, max_len=24):
     p = layer.places(spark, d).select("place_id", text.words(F.concat_ws(" ", "name", "category", "address")).alias("w"))
     pairs = _candidates(spark, d).select("head", "tail").join(p.toDF("head", "hw"), "head").join(p.toDF("tail", "tw"), "tail")
-    return pairs.select("head", "tail", F.array_join(text.pair_tokens(F.col("hw"), F.col("tw"), 24), " ").alias("tokens"))
+    return pairs.select("head", "tail", F.array_join(text.pair_tokens(F.col("hw"), F.col("tw"), max_len), " ").alias("tokens"))
 
 
 def w26_turn_pairs(spark, d):
@@ -501,6 +508,7 @@ QUERIES = {
     "w08_split_ratio": w08_split_ratio,
     "w08_corrupted": w08_corrupted,
     **{f"w09_{m}_scores": partial(fixed_scores, model=m) for m in fixed.MODELS if m not in ("dot", "no_interaction")},
+    **{f"w09_{m}_scores_whole": partial(fixed_scores, model=m, whole=True) for m in fixed.MODELS if m not in ("dot", "no_interaction")},
     "w09_runs": w09_runs,
     "w09_summary": w09_summary,
     "w09_gain": w09_gain,
@@ -530,6 +538,7 @@ QUERIES = {
     "w25_passage_part_of": w25_passage_part_of,
     "w26_serialize": w26_serialize,
     "w26_pair_tokens": w26_pair_tokens,
+    "w26_pair_tokens_whole": partial(w26_pair_tokens, max_len=PAIR),
     "w26_turn_pairs": w26_turn_pairs,
     "w27_geohash8": w27_geohash,
     "w27_geohash_groups": w27_geohash_groups,

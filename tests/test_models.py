@@ -1,8 +1,13 @@
 import numpy as np
 import pytest
 
+from pyspark.sql import functions as F
+
+from placegraph import workloads
+from placegraph.functions import text
 from placegraph.models import autodiff, nets, tokens, train
 from placegraph.operators import anchors, explain
+from placegraph.sources import placelayer as layer
 
 RNG = np.random.default_rng(3)
 VECTORS = RNG.normal(0, 1, (50, 16))
@@ -70,3 +75,24 @@ def test_anchor_nets_learn(extractor):
 def test_weighted_loss():
     logits = autodiff.Tensor(np.array([[0.0, 0.0], [0.0, 0.0]]))
     assert autodiff.cross_entropy(logits, np.array([0, 1]), np.array([1.0, 3.0])).value == pytest.approx(4 * np.log(2))
+
+
+def test_pairs_are_read_whole(spark, sf):
+    places, pairs = layer.places(spark, sf), workloads._candidates(spark, sf).select("head", "tail")
+    rows = tokens.pair_features(pairs, places, 64)
+    n = places.select("place_id", (F.size(text.words(F.concat_ws(" ", "name", "category", "address"))) + 3).alias("n"))
+    got = rows.join(n.toDF("head", "nh"), "head").join(n.toDF("tail", "nt"), "tail")
+    assert got.where("size(head_ids) <> nh OR size(tail_ids) <> nt").count() == 0 and got.where("nh > 14").count() > 0
+    read = workloads.pair_inputs(spark, sf, workloads._candidates(spark, sf).select("head", "tail", "dist_m"), whole=True)
+    got = read.join(n.toDF("head", "nh"), "head").join(n.toDF("tail", "nt"), "tail")
+    assert got.count() == pairs.count() and got.where("size(H) <> nh - 3 OR size(T) <> nt - 3 OR size(P) <> nh + nt - 4").count() == 0
+    said = workloads.w26_pair_tokens(spark, sf, workloads.PAIR)
+    assert said.where("NOT endswith(tokens, '[SEP]')").count() == 0
+
+
+def test_padding_does_not_move_a_pair(spark):
+    vectors = np.random.default_rng(1).normal(0, 1, (30, 6))
+    net = nets.make("full", vectors, seed=1)
+    batch = {"head": np.array([[1, 2, 3]]), "tail": np.array([[4, 5]]), "geo_h": np.array([[1]]), "geo_t": np.array([[2]]), "near": np.full((1, 8), -1), "delta": np.array([0.5]), "head_at": np.array([-1]), "tail_at": np.array([-1])}
+    wide = batch | {"head": np.array([[1, 2, 3, *[-1] * 60]]), "tail": np.array([[4, 5, *[-1] * 50]])}
+    assert np.allclose(net.predict(batch), net.predict(wide))
