@@ -250,10 +250,12 @@ def _draw(label: str, *columns: str) -> Column:
     return text.md5_bucket(F.concat_ws("/", F.lit(label), *(F.col(c).cast("string") for c in columns)), 1000)
 
 
-def stored_predictions(spark, d, models=tuple(STORED), runs=RUNS) -> DataFrame:
-    """Predictions of each model and run that are right at a known rate, by digest."""
+def stored_predictions(spark, d, models=tuple(STORED), runs=RUNS, regions=CITIES) -> DataFrame:
+    """Synthetic predictions of each model and run that are right at a known rate, by digest;
+    of every region if ``regions`` is null."""
     region = layer.places(spark, d).select(F.col("place_id").alias("head"), "region")
-    rows = _labelled(spark, d).select("head", "tail", "relation").join(region, "head").where(F.col("region").isin(*CITIES))
+    rows = _labelled(spark, d).select("head", "tail", "relation").join(region, "head")
+    rows = rows if regions is None else rows.where(F.col("region").isin(*regions))
     grid = spark.createDataFrame([(m, r, STORED[m]) for m in models for r in range(runs)], "model string, run int, right int")
     rows = rows.crossJoin(F.broadcast(grid))  # a literal grid of models and runs
     other = F.element_at(F.array(*(F.lit(r) for r in RELATIONS)), (_draw("o", "model", "run", "head", "tail") % 4 + 1).cast("int"))
@@ -282,8 +284,8 @@ def w11_delta(spark, d):
     return s.join(base, "region").select("model", "region", F.round(100 * (F.col("mean") - F.col("base")), 6).alias("delta"))
 
 
-def stored_edges(spark, d, model="full") -> DataFrame:
-    one = stored_predictions(spark, d, (model,), 1)
+def stored_edges(spark, d, model="full", regions=CITIES) -> DataFrame:
+    one = stored_predictions(spark, d, (model,), 1, regions)
     prob = ((_draw("p", "model", "head", "tail") % 500 + 500) / 1000.0).alias("prob")
     # read several times by what follows: written once to the shared checkpoint folder
     return cut(one.where("predicted <> 'unknown'").select("head", F.col("predicted").alias("relation"), "tail", prob))
@@ -333,32 +335,32 @@ def _edge_rows(e: DataFrame) -> DataFrame:
     return e.select("head", "relation", "tail", F.round("prob", 6).alias("prob"), "origin")
 
 
-def w14_extend(spark, d):
-    return _edge_rows(refine.extend(stored_edges(spark, d)))
+def w14_extend(spark, d, regions=CITIES):
+    return _edge_rows(refine.extend(stored_edges(spark, d, regions=regions)))
 
 
 def w14_extend_closure(spark, d):
-    return refine.extend(stored_edges(spark, d), closure=True).select("head", "relation", "tail", "origin")
+    return refine.extend(stored_edges(spark, d, regions=None), closure=True).select("head", "relation", "tail", "origin")
 
 
-def w15_repair_containers(spark, d):
-    return _edge_rows(refine.repair(stored_edges(spark, d), _anchor_ids(spark, d), rules=("two_containers",)))
+def w15_repair_containers(spark, d, regions=CITIES):
+    return _edge_rows(refine.repair(stored_edges(spark, d, regions=regions), _anchor_ids(spark, d), rules=("two_containers",)))
 
 
-def w15_repair_anchor(spark, d):
-    return _edge_rows(refine.repair(_with_anchor_equalities(spark, d), _anchor_ids(spark, d), rules=("anchor_equality",)))
+def w15_repair_anchor(spark, d, regions=CITIES):
+    return _edge_rows(refine.repair(_with_anchor_equalities(spark, d, regions), _anchor_ids(spark, d), rules=("anchor_equality",)))
 
 
-def _with_anchor_equalities(spark, d):
-    return stored_edges(spark, d)
+def _with_anchor_equalities(spark, d, regions=CITIES):
+    return stored_edges(spark, d, regions=regions)
 
 
-def w15_refine(spark, d):
-    return _edge_rows(refine.refine(stored_edges(spark, d), _anchor_ids(spark, d)))
+def w15_refine(spark, d, regions=CITIES):
+    return _edge_rows(refine.refine(stored_edges(spark, d, regions=regions), _anchor_ids(spark, d)))
 
 
 def w15_greedy(spark, d):
-    return _edge_rows(refine.repair(stored_edges(spark, d), _anchor_ids(spark, d), resolution="greedy"))
+    return _edge_rows(refine.repair(stored_edges(spark, d, regions=None), _anchor_ids(spark, d), resolution="greedy"))
 
 
 def flagship(spark, d) -> DataFrame:
@@ -382,12 +384,12 @@ def w18_encoder_work(spark, d):
     return sums.crossJoin(tails).selectExpr("stack(3, 'pair', pairs, sq, 'per_relation', 4 * pairs, 4 * sq_relation, 'siamese', 4 * pairs + tails, 4 * sq_head + sq_tail) as (kind, calls, squared_tokens)")
 
 
-def w19_inside(spark, d):
-    return search.anchors_with(stored_edges(spark, d), layer.places(spark, d), "museum", "restaurant", "part_of")
+def w19_inside(spark, d, regions=CITIES):
+    return search.anchors_with(stored_edges(spark, d, regions=regions), layer.places(spark, d), "museum", "restaurant", "part_of")
 
 
-def w19_attached(spark, d):
-    return search.anchors_with(stored_edges(spark, d), layer.places(spark, d), "mall", "parking", "serves")
+def w19_attached(spark, d, regions=CITIES):
+    return search.anchors_with(stored_edges(spark, d, regions=regions), layer.places(spark, d), "mall", "parking", "serves")
 
 
 def w19_nearby(spark, d):
@@ -527,6 +529,8 @@ QUERIES = {
     "w15_repair_anchor": w15_repair_anchor,
     "w15_refine": w15_refine,
     "w15_greedy": w15_greedy,
+    # the queries above and below with a SQL twin hold the four cities; these hold every region
+    **{f"{q.__name__}_all": partial(q, regions=None) for q in (w14_extend, w15_repair_containers, w15_repair_anchor, w15_refine, w19_inside, w19_attached)},
     "w16_attention_weights": w16_attention_weights,
     "w18_encoder_work": w18_encoder_work,
     "w19_inside": w19_inside,

@@ -1,6 +1,7 @@
 import pytest
 from pyspark.sql import functions as F
 
+from placegraph import workloads
 from placegraph.operators import candidates as cands
 from placegraph.operators import experiments, metrics, refine
 from placegraph.plans import checks
@@ -124,3 +125,11 @@ def test_pushdown(spark, sf):
 
 def test_empty_edges(spark, anchors):
     assert refine.refine(edges(spark, []), anchors).count() == 0
+
+
+@pytest.mark.parametrize("name", ["w14_extend_all", "w14_extend_closure", "w15_refine_all", "w15_greedy"])
+def test_refined_graph_holds_every_region(spark, name):
+    d = "/root/testdata/sf0.01"
+    region = layer.places(spark, d).select(F.col("place_id").alias("head"), "region")
+    got = workloads.QUERIES[name](spark, d).join(region, "head")
+    assert {r["region"] for r in got.select("region").distinct().collect()} == {0, 1, 2, 3, 4}
