@@ -7,7 +7,8 @@ estimated without bias. A document too short to own ``FLOOR`` such hashes keeps
 thresholds. Only DataFrame functions are used.
 
 Null and empty texts have the empty sketch; two empty sketches are alike (1.0), an empty
-and a non-empty one are not (0.0). Fewer words than a shingle holds form one shingle.
+and a non-empty one are not (0.0). A short text may own no hash below the threshold of a
+long one: its containment is then unknown (null), not 0. Fewer words than a shingle holds form one shingle.
 """
 
 from __future__ import annotations
@@ -78,8 +79,15 @@ def _compared(a: Column, b: Column, measure) -> Column:
 
 
 def containment(a: Column, b: Column) -> Column:
-    """Estimated share of the smaller document's shingles that the other holds."""
-    return _compared(a, b, lambda na, nb, both: F.when((na == 0) & (nb == 0), F.lit(1.0)).when((na == 0) | (nb == 0), F.lit(0.0)).otherwise(both.cast("double") / F.least(na, nb)))
+    """Estimated share of the smaller document's shingles that the other holds; null if a
+    document has shingles and none of them lies in the common range (see ``compared``)."""
+    empty = (F.size(a) == 0) | (F.size(b) == 0)
+    return _compared(a, b, lambda na, nb, both: F.when((na == 0) & (nb == 0), F.lit(1.0)).when(empty, F.lit(0.0)).when((na > 0) & (nb > 0), both.cast("double") / F.least(na, nb)))
+
+
+def compared(a: Column, b: Column) -> Column:
+    """Hashes of the smaller sketch on which ``containment`` rests."""
+    return _compared(a, b, lambda na, nb, both: F.least(na, nb))
 
 
 def jaccard(a: Column, b: Column) -> Column:

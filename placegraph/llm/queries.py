@@ -32,6 +32,8 @@ def op3_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
         fingerprint.containment(own, after).alias("near_next"),
         fingerprint.jaccard(own, edited).alias("jaccard_edited"),
         fingerprint.jaccard(own, after).alias("jaccard_next"),
+        fingerprint.compared(own, edited).alias("compared_edited"),
+        fingerprint.compared(own, after).alias("compared_next"),
     )
 
 

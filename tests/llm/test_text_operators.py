@@ -78,6 +78,14 @@ def test_sketch_estimates(spark):
     assert got[1]["c"] == got[1]["j"] == got[2]["c"] == 1.0 and got[3]["c"] == 0.0
 
 
+def test_containment_of_a_short_text_is_never_a_false_zero(spark):
+    words = [f"w{i}" for i in range(6000)]
+    df = spark.createDataFrame([(" ".join(words[i : i + 14]), " ".join(words)) for i in range(0, 800, 20)], "a string, b string")
+    s = df.select(*(fingerprint.sketch(fingerprint.shingle_hashes(F.col(c))).alias(c) for c in "ab"))
+    got = s.select(fingerprint.containment(F.col("a"), F.col("b")).alias("c"), fingerprint.compared(F.col("a"), F.col("b")).alias("n")).collect()
+    assert {(r["c"], r["n"] > 0) for r in got} == {(1.0, True), (None, False)}
+
+
 def test_language(spark, docs):
     rows = [(i, ("der und die ist " if i % 2 else "the and of is ") * 5 + str(i), "de" if i % 2 else "en") for i in range(60)]
     train = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
