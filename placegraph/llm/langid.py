@@ -69,18 +69,19 @@ def document_frequencies(df: DataFrame, text_col: str = "text") -> tuple[int, np
     return int(out[-1]), out[:-1]
 
 
-def sampled(df: DataFrame, label: str, text_col: str, per_label: int) -> DataFrame:
-    """About ``per_label`` rows of each label, by a hash of the text."""
+def sampled(df: DataFrame, label: str, text_col: str, per_label: int, id_col: str = "doc_id") -> DataFrame:
+    """About ``per_label`` rows of each label, by a hash of id and text: copies of a text are
+    drawn one by one, so no label hangs on a few texts and no hot text comes in whole."""
     sizes = {r[0]: r[1] for r in df.groupBy(label).count().collect()}  # a row a label
-    draw = F.pmod(F.xxhash64(F.lit("sample"), text_col), F.lit(1 << 30))
+    draw = F.pmod(F.xxhash64(F.lit("sample"), id_col, text_col), F.lit(1 << 30))
     keep = F.lit(False)
     for value, n in sizes.items():
         keep = keep | ((F.col(label) == F.lit(value)) & (draw < int(min(1, per_label / n) * (1 << 30))))
     return df.where(keep)
 
 
-def train(df: DataFrame, label: str = "lang", text_col: str = "text", per_label: int = SAMPLE) -> Model:
-    known = df.where(F.col(label).isNotNull() & F.col(text_col).isNotNull()).select(F.col(label).cast("string").alias("label"), F.col(text_col).alias("text"))
+def train(df: DataFrame, label: str = "lang", text_col: str = "text", per_label: int = SAMPLE, id_col: str = "doc_id") -> Model:
+    known = df.where(F.col(label).isNotNull() & F.col(text_col).isNotNull()).select(F.col(label).cast("string").alias("label"), F.col(text_col).alias("text"), F.col(id_col).alias("doc_id"))
     n, held = document_frequencies(known)
     if not n:
         return Model([], np.zeros(0), np.zeros((0, 0)), 1.0)

@@ -86,6 +86,13 @@ def test_containment_of_a_short_text_is_never_a_false_zero(spark):
     assert {(r["c"], r["n"] > 0) for r in got} == {(1.0, True), (None, False)}
 
 
+def test_language_of_few_texts_is_sampled_by_row(spark):
+    rows = [(i, f"text {i % 2} of {lang}", lang) for lang in ("aa", "bb", "cc", "dd") for i in range(3600)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
+    drawn = {r["lang"]: r["count"] for r in langid.sampled(df, "lang", "text", 1200).groupBy("lang").count().collect()}
+    assert set(drawn) == {"aa", "bb", "cc", "dd"} and all(1000 < n < 1400 for n in drawn.values())
+
+
 def test_language(spark, docs):
     rows = [(i, ("der und die ist " if i % 2 else "the and of is ") * 5 + str(i), "de" if i % 2 else "en") for i in range(60)]
     train = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
