@@ -14,9 +14,9 @@ itself, so that equal strings hold equal anchors.
   Its adjacent common prefixes of ``LENGTH`` or more form intervals; a stack scan yields
   the interval tree, and the intervals whose occurrences differ in the byte to their left
   are the maximal repeats, reported with all their occurrences.
-* An anchor with very many different surroundings (a passage that very many documents
+* An anchor with over ``SHARED`` different surroundings (a passage that very many documents
   share) is not put in one task: the strings over it are counted by digest instead, dealt
-  by that digest.
+  by that digest. Both ways are exact. Hot keys of joins are looked up where the rows are.
 
 Null and empty texts have no bytes. Texts shorter than ``LENGTH`` are left alone. Repeated
 rows repeat each other. Matches do not cross documents.
@@ -33,26 +33,25 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from placegraph.llm.common import discard, materialize
-from placegraph.llm.shingles import mix, powers, prefix_hashes
+from placegraph.llm.common import by_bytes, discard, materialize, semi_join_salted
+from placegraph.llm.shingles import BLOCK, mix, powers, prefix_hashes, window_hashes
 
 LENGTH, GRAM = 200, 40
 #: Different surroundings of one anchor that still go to one suffix array.
 SHARED = 2000
 #: Surroundings of one suffix array.
 BATCH = 400
+#: Slices of one part and strings of one bucket where strings are counted by digest.
+PART_SLICES, BUCKET_STRINGS = 500, 50_000
 
 
 def anchors(raw: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Of each winnowed gram: its hash, its place, and the first and last start of the
-    strings of ``length`` bytes whose least gram it is (the last of equal ones)."""
-    n = len(raw) - gram + 1
+    """Of each winnowed gram of ``raw``: its hash, its place, and the first and last start of
+    the strings of ``length`` bytes whose least gram it is (the last of equal ones)."""
     if len(raw) < length:
         none = np.zeros(0, np.int64)
         return np.zeros(0, np.uint64), none, none, none
-    c = prefix_hashes(raw)
-    _, down = powers(len(raw) + 1)
-    h = mix((c[gram:] - c[:-gram]) * down[:n])
+    h = window_hashes(raw, gram)
     least = _window_minima(h, length - gram + 1)
     edges = np.flatnonzero(np.diff(least)) + 1
     first, last = np.concatenate([[0], edges]), np.concatenate([edges, [len(least)]]) - 1
@@ -60,6 +59,19 @@ def anchors(raw: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[np
     return h[at], at, first, last
 
 
+def surroundings(raw: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """``(anchor, digest of its surroundings, place)`` by blocks of ``BLOCK`` starts of strings,
+    so that memory does not follow the text; a run cut by a block is two."""
+    for low in range(0, len(raw) - length + 1, BLOCK):
+        part = raw[low : low + BLOCK + length - 1]
+        h, at, first, last = anchors(part, length, gram)
+        high = last + length
+        c = prefix_hashes(part)
+        _, down = powers(len(part) + 1)
+        s = mix((c[high] - c[first]) * down[first] ^ mix(((at - first) * 1024 + (high - first)).astype(np.uint64)))
+        yield h, s, (first + low) * 1024 + (high - first)
+
+
 def _window_minima(h: np.ndarray, width: int) -> np.ndarray:
     """Place of the rightmost least value of each window, by blocks of the window size: a
     window is the end of one block and the start of the next."""
@@ -96,25 +108,16 @@ def occurrences(rows: DataFrame, length: int = LENGTH, gram: int = GRAM) -> Data
     times 1024 plus their size."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            for first_row in range(0, whole.num_rows, 1000):
-                batch = whole.slice(first_row, 1000)
-                out, which = [], []
-                for i, t in enumerate(batch.column(2)):
-                    raw = _bytes(t.as_py())
-                    h, at, first, last = anchors(raw, length, gram)
-                    if not len(at):
-                        continue
-                    high = last + length
-                    c = prefix_hashes(raw)
-                    _, down = powers(len(raw) + 1)
-                    s = mix((c[high] - c[first]) * down[first] ^ mix(((at - first) * 1024 + (high - first)).astype(np.uint64)))
-                    out.append((h, s, first * 1024 + (high - first)))
-                    which.append(np.full(len(at), i))
-                if out:
-                    take = pa.array(np.concatenate(which))
-                    a, s, place = (np.concatenate(x) for x in zip(*out, strict=True))
-                    yield pa.RecordBatch.from_arrays([pa.array(a.view(np.int64)), pa.array(s.view(np.int64)), pa.array(place), batch.column(0).take(take), batch.column(1).take(take)], ["anchor", "s", "place", "id", "mark"])
+        for batch in (part for whole in batches for part in by_bytes(whole, 2)):
+            out, which = [], []
+            for i, t in enumerate(batch.column(2)):
+                for found in surroundings(_bytes(t.as_py()), length, gram):
+                    out.append(found)
+                    which.append(np.full(len(found[0]), i))
+            if out:
+                take = pa.array(np.concatenate(which))
+                a, s, place = (np.concatenate(x) for x in zip(*out, strict=True))
+                yield pa.RecordBatch.from_arrays([pa.array(a.view(np.int64)), pa.array(s.view(np.int64)), pa.array(place), batch.column(0).take(take), batch.column(1).take(take)], ["anchor", "s", "place", "id", "mark"])
 
     return rows.mapInArrow(run, "anchor bigint, s bigint, place bigint, id bigint, mark bigint")
 
@@ -195,29 +198,29 @@ def _resolve(rows: list[tuple], length: int) -> list[tuple[int, int, int, int]]:
 
 def spans(rows: DataFrame, base: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
     """``id, mark, start, end`` of repeated bytes of rows ``(id, mark, text)``; spans overlap.
-
-    ``base`` has all columns that the caller joins the spans with: the one shuffle of the
-    texts serves both joins.
-    """
+    ``base`` has the same texts under ``_id, _mark, _text``."""
     seen = materialize(occurrences(rows, length, gram), "repeats-anchors")
-    shared = materialize(seen.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("anchor"), "repeats-shared")
+    shared = materialize(seen.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).where("n > 1"), "repeats-shared")
     # merge joins are asked for throughout: none of these sides is small at any real size
-    held = materialize(seen.join(shared.hint("merge"), "anchor", "left_semi"), "repeats-held")
+    held = materialize(semi_join_salted(seen, shared, ["anchor"], seen.count()), "repeats-held")
     discard(seen)
     discard(shared)
     alike = held.groupBy("anchor", "s").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("id", "mark", "place")).alias("one"))
     alike = materialize(alike, "repeats-alike")
     first, size = F.shiftright("place", 10).cast("int"), F.col("place").bitwiseAND(F.lit(1023)).cast("int")
-    known = held.join(alike.where("n > 1").select("anchor", "s").hint("merge"), ["anchor", "s"], "left_semi").select("id", "mark", first.alias("start"), (first + size).alias("end"))
+    known = semi_join_salted(held, alike.where("n > 1").select("anchor", "s", "n"), ["anchor", "s"], held.count())
+    known = materialize(known.select("id", "mark", first.alias("start"), (first + size).alias("end")), "repeats-known")
+    discard(held)
     kinds = alike.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds")).where("kinds > 1")
-    kinds = materialize(kinds, "repeats-kinds")  # written first, so that Spark can split a hot anchor in the join
-    most = kinds.agg(F.max("kinds")).first()[0] or 0
-    open_ = materialize(alike.join(kinds.hint("merge"), "anchor").select("anchor", "kinds", "one.id", "one.mark", "one.place"), "repeats-open")
-    found = _slices(base, open_.where(F.col("kinds") <= SHARED)).repartition("anchor").sortWithinPartitions("anchor").mapInArrow(_arrays(length), "id bigint, mark bigint, start int, end int")
-    out = known.unionByName(found)
-    if most <= SHARED:
-        return out
-    return out.unionByName(_counted(_slices(base, open_.where(F.col("kinds") > SHARED)), length))
+    kinds = materialize(kinds, "repeats-kinds")
+    few = alike.join(kinds.where(F.col("kinds") <= SHARED).select("anchor").hint("merge"), "anchor", "left_semi")
+    many = semi_join_salted(alike, kinds.where(F.col("kinds") > SHARED), ["anchor"], alike.count(), "kinds")
+    wanted = few.withColumn("many", F.lit(False)).unionByName(many.withColumn("many", F.lit(True)))
+    slices = materialize(_slices(base, wanted.select("anchor", "many", "one.id", "one.mark", "one.place")), "repeats-slices")
+    discard(alike)
+    discard(kinds)
+    found = slices.where("not many").repartition("anchor").sortWithinPartitions("anchor").mapInArrow(_arrays(length), "id bigint, mark bigint, start int, end int")
+    return known.unionByName(found).unionByName(_counted(slices.where("many"), length))
 
 
 def _arrays(length: int):
@@ -244,42 +247,77 @@ def _arrays(length: int):
     return run
 
 
-def _counted(slices: DataFrame, length: int) -> DataFrame:
-    """Spans of the strings of surroundings that occur twice, counted by digest."""
+_PAIR = np.dtype([("a", "<u8"), ("b", "<u8")])
 
-    def strings(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for i, m, low, raw in zip(*(batch.column(c).to_pylist() for c in ("id", "mark", "low", "bytes")), strict=True):
-                n = len(raw) - length + 1
-                digests = [xxhash.xxh3_128_intdigest(raw[k : k + length]) for k in range(n)]
-                both = [pa.array([(d >> 64 * side & 0xFFFFFFFFFFFFFFFF) - (1 << 63) for d in digests], pa.int64()) for side in (1, 0)]
-                yield pa.RecordBatch.from_arrays([*both, pa.array([i] * n, pa.int64()), pa.array([m] * n, pa.int64()), pa.array(range(low, low + n), pa.int32())], ["d1", "d2", "id", "mark", "at"])
 
-    strung = materialize(slices.select("id", "mark", "low", "bytes").mapInArrow(strings, "d1 bigint, d2 bigint, id bigint, mark bigint, at int"), "repeats-strings")
-    twice = materialize(strung.groupBy("d1", "d2").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("d1", "d2"), "repeats-twice")
-    return strung.join(twice.hint("merge"), ["d1", "d2"], "left_semi").select("id", "mark", F.col("at").alias("start"), (F.col("at") + length).alias("end"))
+def _digests(raw: bytes, length: int) -> np.ndarray:
+    return np.frombuffer(b"".join(xxhash.xxh3_128_digest(raw[k : k + length]) for k in range(len(raw) - length + 1)), _PAIR)
+
+
+def _counted(slices: DataFrame, length: int) -> DataFrame:
+    """Spans of the strings of surroundings that occur twice, counted by digest.
+
+    Slices are dealt to parts. A part says which digests it holds, each once, packed by
+    buckets; a bucket tells every part which of them are repeated there or elsewhere; the part
+    then marks its slices. Digests travel, not strings, and no part or bucket is large.
+    """
+    n, strings = slices.agg(F.count(F.lit(1)), F.sum(F.octet_length("bytes") - (length - 1))).first()
+    parts, buckets = -(-n // PART_SLICES) or 1, -(-(strings or 0) // BUCKET_STRINGS) or 1
+    dealt = slices.select(F.pmod(F.xxhash64("anchor", "id", "mark", "low"), F.lit(parts)).cast("int").alias("part"), "id", "mark", "low", "bytes")
+
+    def pack(table: pa.Table) -> pa.Table:
+        held, count = np.unique(np.concatenate([_digests(raw, length) for raw in table["bytes"].to_pylist()]), return_counts=True)
+        at = (held["a"] % np.uint64(buckets)).astype(np.int64)
+        order = np.argsort(at, kind="stable")
+        edges = np.flatnonzero(np.diff(at[order])) + 1
+        groups = np.split(order, edges)
+        columns = [[table["part"][0].as_py()] * len(groups), [int(at[g[0]]) for g in groups], [held[g].tobytes() for g in groups], [np.packbits(count[g] > 1).tobytes() for g in groups]]
+        return pa.table([pa.array(c, t) for c, t in zip(columns, [pa.int32(), pa.int64(), pa.binary(), pa.binary()], strict=True)], ["part", "bucket", "held", "twice"])
+
+    def meet(table: pa.Table) -> pa.Table:
+        held = [np.frombuffer(x, _PAIR) for x in table["held"].to_pylist()]
+        twice = [np.unpackbits(np.frombuffer(x, np.uint8), count=len(h)) for x, h in zip(table["twice"].to_pylist(), held, strict=True)]
+        names, at = np.unique(np.concatenate(held), return_inverse=True)
+        repeated = np.bincount(at, 1 + np.concatenate(twice), len(names)) > 1
+        edges = np.cumsum([len(h) for h in held])[:-1]
+        hits = [h[repeated[i]].tobytes() for h, i in zip(held, np.split(at, edges), strict=True)]
+        return pa.table([table["part"], pa.array(hits, pa.binary())], ["part", "hits"])
+
+    def mark(mine: pa.Table, told: pa.Table) -> pa.Table:
+        hits = {x[k : k + 16] for x in told["hits"].to_pylist() for k in range(0, len(x), 16)}
+        out = []
+        for i, m, low, raw in zip(*(mine[c].to_pylist() for c in ("id", "mark", "low", "bytes")), strict=True):
+            found = [k for k in range(len(raw) - length + 1) if xxhash.xxh3_128_digest(raw[k : k + length]) in hits]
+            out += [(i, m, a, b) for a, b in _merged([(low + k, low + k + length) for k in found])]
+        columns = list(zip(*out, strict=True)) if out else [[]] * 4
+        types = [pa.int64(), pa.int64(), pa.int32(), pa.int32()]
+        return pa.table([pa.array(c, t) for c, t in zip(columns, types, strict=True)], ["id", "mark", "start", "end"])
+
+    packed = dealt.groupBy("part").applyInArrow(pack, "part int, bucket bigint, held binary, twice binary")
+    hits = packed.groupBy("bucket").applyInArrow(meet, "part int, hits binary")
+    return dealt.groupBy("part").cogroup(hits.groupBy("part")).applyInArrow(mark, "id bigint, mark bigint, start int, end int")
 
 
 def _slices(base: DataFrame, wanted: DataFrame) -> DataFrame:
     """The surroundings, as bytes, that documents are asked for. ``base`` has ``_id``,
-    ``_mark``, ``_text`` and more; all of it is read, so that its shuffle can be used again."""
-    lists = wanted.groupBy(F.col("id").alias("_id"), F.col("mark").alias("_mark")).agg(F.collect_list(F.struct("anchor", "place")).alias("_wanted"))
+    ``_mark`` and ``_text``."""
+    lists = wanted.groupBy(F.col("id").alias("_id"), F.col("mark").alias("_mark")).agg(F.collect_list(F.struct("anchor", "many", "place")).alias("_wanted"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (part for whole in batches for part in by_bytes(whole, 2)):
             out = []
             for i, m, t, asked in zip(*(batch.column(c) for c in ("_id", "_mark", "_text", "_wanted")), strict=True):
                 raw = (t.as_py() or "").encode("utf-8", "surrogatepass")
                 i, m = i.as_py(), m.as_py()
                 for w in asked.as_py():
                     low, n = divmod(w["place"], 1024)
-                    out.append((w["anchor"], i, m, low, raw[low : low + n]))
+                    out.append((w["anchor"], w["many"], i, m, low, raw[low : low + n]))
             for at in range(0, len(out), 20_000):
                 columns = zip(*out[at : at + 20_000], strict=True)
-                types = [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], ["anchor", "id", "mark", "low", "bytes"])
+                types = [pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], ["anchor", "many", "id", "mark", "low", "bytes"])
 
-    return base.join(lists.hint("merge"), ["_id", "_mark"]).mapInArrow(run, "anchor bigint, id bigint, mark bigint, low int, bytes binary")
+    return base.select("_id", "_mark", "_text").join(lists.hint("merge"), ["_id", "_mark"]).mapInArrow(run, "anchor bigint, many boolean, id bigint, mark bigint, low int, bytes binary")
 
 
 def _merged(found: list) -> list[tuple[int, int]]:
@@ -293,23 +331,19 @@ def _merged(found: list) -> list[tuple[int, int]]:
     return [(a, b) for a, b in out]
 
 
-def identified(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Rows with an id and a mark that tells texts of one id (or of none) apart."""
-    text = F.coalesce(F.col(text_col), F.lit(""))
-    return df.withColumn("_id", F.coalesce(F.col(id_col).cast("bigint"), F.lit(0))).withColumn("_mark", F.xxhash64(F.col(id_col), text))
-
-
 def remove(df: DataFrame, keep: list[str], make, schema: str, id_col: str = "doc_id", text_col: str = "text", length: int = LENGTH, gram: int = GRAM) -> DataFrame:
-    """``keep`` columns with what ``make(raw, spans)`` tells of each text, by ``schema``."""
-    rows = identified(df, id_col, text_col)
-    plain = rows.select(F.col("_id").alias("id"), F.col("_mark").alias("mark"), F.col(text_col).alias("text"))
-    base = rows.select(*keep, "_id", "_mark", F.col(text_col).alias("_text"))
-    found = spans(plain, base, length, gram).groupBy("id", "mark").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
+    """``keep`` columns, of any names, with what ``make(raw, spans)`` tells of each text, by
+    ``schema``. A mark tells texts of one id (or of none) apart; equal rows share it."""
+    text = F.coalesce(F.col(text_col), F.lit(""))
+    identity = [F.coalesce(F.col(id_col).cast("bigint"), F.lit(0)).alias("_id"), F.xxhash64(F.col(id_col), text).alias("_mark"), F.col(text_col).alias("_text")]
+    base = df.select(*(F.col(f"`{c}`").alias(f"_kept{i}") for i, c in enumerate(keep)), *identity)
+    plain = base.select(F.col("_id").alias("id"), F.col("_mark").alias("mark"), F.col("_text").alias("text"))
+    found = spans(plain, base, length, gram).groupBy("id", "mark").agg(F.collect_set(F.struct("start", "end")).alias("spans"))
     joined = base.join(found.toDF("_id", "_mark", "_spans").hint("merge"), ["_id", "_mark"], "left")
     names = [*keep, *(c.split()[0] for c in schema.split(", "))]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (part for whole in batches for part in by_bytes(whole, len(keep))):
             told = []
             for t, s in zip(batch.column("_text"), batch.column("_spans"), strict=True):
                 raw = (t.as_py() or "").encode("utf-8", "surrogatepass")
@@ -317,7 +351,7 @@ def remove(df: DataFrame, keep: list[str], make, schema: str, id_col: str = "doc
             yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], *(pa.array(c) for c in zip(*told, strict=True))], names)
 
     before = ", ".join(f"`{c}` {df.schema[c].dataType.simpleString()}" for c in keep)
-    return joined.select(*keep, "_text", "_spans").mapInArrow(run, f"{before}, {schema}")
+    return joined.select(*(f"_kept{i}" for i in range(len(keep))), "_text", "_spans").mapInArrow(run, f"{before}, {schema}" if keep else schema)
 
 
 def kept_bytes(raw: bytes, removed: list[tuple[int, int]]) -> bytes:

@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 import numpy as np
+import xxhash
 
-_BASE = np.uint64(0x9E3779B97F4A7C15 | 1)
-_INVERSE = np.uint64(pow(0x9E3779B97F4A7C15 | 1, -1, 1 << 64))
+_BASE_INT = 0x9E3779B97F4A7C15
+_BASE = np.uint64(_BASE_INT)
+_INVERSE = np.uint64(pow(_BASE_INT, -1, 1 << 64))
 _POWERS: dict[str, np.ndarray] = {"up": np.ones(1, np.uint64), "down": np.ones(1, np.uint64)}
 
 _LOWER = np.arange(256, dtype=np.uint8)
@@ -39,17 +41,51 @@ def mix(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(31))
 
 
+def window_hashes(raw: np.ndarray, width: int) -> np.ndarray:
+    """Hash of every run of ``width`` bytes, from those of its halves: no table is needed."""
+    h, size = raw.astype(np.uint64) + np.uint64(1), 1
+    out, done, bit = None, 0, 1
+    while bit <= width:
+        if width & bit:
+            # what is hashed so far is put behind the run of ``bit`` bytes
+            if out is None:
+                out = h
+            else:
+                n = len(h) - done
+                out = h[:n] * np.uint64(pow(_BASE_INT, done, 1 << 64)) + out[bit : bit + n]
+            done += bit
+        bit *= 2
+        if bit <= width:
+            n = len(h) - size
+            h = h[:n] * np.uint64(pow(_BASE_INT, size, 1 << 64)) + h[size:]
+            size *= 2
+    return mix(out[: len(raw) - width + 1])
+
+
+#: Bytes hashed at once, and the longest word that is hashed beside others.
+BLOCK, LONG = 1 << 16, 1 << 12
+
+
 def word_hashes(text: str) -> np.ndarray:
     """64-bit hashes of the words (runs of other than blank and U+0009 to U+000D), with
-    A-Z in lower case."""
+    A-Z in lower case. Words are taken by blocks, so tables stay small for any text."""
     raw = _LOWER[np.frombuffer(text.encode("utf-8", "surrogatepass"), np.uint8)]
     inside = np.zeros(len(raw) + 2, np.int8)
     inside[1:-1] = ~_BLANK[raw]
     edges = np.flatnonzero(np.diff(inside))
     starts, ends = edges[::2], edges[1::2]
-    c = prefix_hashes(raw)
-    _, down = powers(len(raw) + 1)
-    return mix((c[ends] - c[starts]) * down[starts] + (ends - starts).astype(np.uint64))
+    out = np.zeros(len(starts), np.uint64)
+    _, down = powers(BLOCK + LONG + 1)
+    for low in range(0, len(raw), BLOCK):
+        a, b = np.searchsorted(starts, [low, low + BLOCK])
+        if a == b:
+            continue
+        c = prefix_hashes(raw[low : low + BLOCK + LONG])
+        first, last = starts[a:b] - low, np.minimum(ends[a:b] - low, len(c) - 1)
+        out[a:b] = mix((c[last] - c[first]) * down[first] + (last - first).astype(np.uint64))
+    for i in np.flatnonzero(ends - starts > LONG):
+        out[i] = xxhash.xxh3_64_intdigest(raw[starts[i] : ends[i]].tobytes())
+    return out
 
 
 def shingle_set(text: str | None, words: int) -> np.ndarray:

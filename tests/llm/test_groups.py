@@ -100,6 +100,8 @@ def brute_repeats(raws, length):
 @pytest.mark.parametrize("shared", [2000, 1])
 def test_repeats_equal_brute_force(spark, monkeypatch, shared):
     monkeypatch.setattr(repeats, "SHARED", shared)
+    monkeypatch.setattr(repeats, "PART_SLICES", 7)
+    monkeypatch.setattr(repeats, "BUCKET_STRINGS", 50)
     rng = random.Random(4)
     passages = ["".join(rng.choice("abcdé ") for _ in range(n)) for n in (25, 60, 140)]
     texts = []
@@ -148,3 +150,39 @@ def test_top_k(spark):
     assert {r["query_id"] for r in got} == set(range(0, 190, 10))
     assert topk.top_k(topk.quantized(df.limit(0)), F.col("id") % 10 == 0).count() == 0
     assert topk.top_k(topk.quantized(df.where("vec_id < 3")), F.col("id") % 10 == 0).count() == 2
+
+
+def brute_top_k(rows, k):
+    """``rows``: distinct (id, integer vector); {(query id, vector): [(id, score)]}."""
+    m = np.array([v for _, v in rows], np.int64)
+    ids = np.array([i for i, _ in rows])
+    out = {}
+    for q, (i, v) in enumerate(rows):
+        if i % 20 == 0:
+            s = m @ m[q]
+            best = [j for j in np.lexsort((ids, -s)) if j != q][:k]
+            out.setdefault(i, []).append([(int(ids[j]), int(s[j])) for j in best])
+    return {i: sorted(x) for i, x in out.items()}
+
+
+@pytest.mark.parametrize("spread", [1.0, 0.05])
+def test_top_k_over_many_cells(spark, monkeypatch, spread):
+    """Clustered vectors, so that bounds leave cells out; blocks of a few rows; ids that stand
+    with two vectors; ties."""
+    monkeypatch.setattr(topk, "pivots_of", lambda n: 40)
+    monkeypatch.setattr(topk, "BLOCK_ROWS", 8)
+    monkeypatch.setattr(topk, "QUERY_ROWS", 3)
+    rng = np.random.default_rng(5)
+    centres = rng.normal(0, 1, (12, 6))
+    vectors = [(centres[i % 12] + spread * rng.normal(0, 1, 6)).round(2) for i in range(600)]
+    rows = [(i % 590, v.tolist()) for i, v in enumerate(vectors)]
+    df = spark.createDataFrame(rows + rows[:30], "vec_id bigint, embedding array<double>")
+    got = {}
+    for r in topk.top_k(topk.quantized(df), F.col("id") % 20 == 0, k=5).collect():
+        got.setdefault(r["query_id"], []).append((r["rank"], r["id"], r["score"]))
+    whole = [(i, np.floor(256 * np.array(v)).astype(np.int64)) for i, v in rows]
+    want = brute_top_k(whole, 5)
+    assert set(got) == set(want)
+    for i, lists in want.items():
+        flat = sorted((rank + 1, j, s) for one in lists for rank, (j, s) in enumerate(one))
+        assert sorted(got[i]) == flat
