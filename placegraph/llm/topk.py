@@ -2,20 +2,23 @@
 
 Equal vectors are first merged: of a vector only its ``k + 1`` smallest ids can ever be
 reported. The distinct vectors are dealt to the cells of pivots, a bounded sample of
-vectors. Each cell is summed up by its radius r around its pivot p, which bounds every
-score of a query q in it: q.x <= q.p + |q| r. Every query is first solved in its own
-cell; its k-th score there is the bar, and the query is then sent only to cells whose
-bound reaches the bar, where it is solved exactly. Cells are cut into blocks, so no task
-holds more than a block of data and a batch of queries.
+vectors that grows with the root of their number. Each cell is summed up by its radius r
+around its pivot p, which bounds every score of a query q in it: q.x <= q.p + |q| r. Every
+query is first solved in its own cell; its k-th score there is the bar, and the query is
+then sent only to cells whose bound reaches the bar, where it is solved exactly. Data and
+queries of a cell are each cut into blocks by their counted numbers and every block of data
+meets every block of queries, so no task holds more than one block of either.
 
 Null vectors and vectors with null or non-finite components take no part. Vectors of
 differing lengths are compared as if padded with zeros. A table without queries or
-candidates gives no rows. Repeated rows (same id, same vector) count once each.
+candidates gives no rows. A row is known by id and vector: rows with the same two count
+once, and an id with several vectors is a query and a candidate once for each.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from math import isqrt
 
 import numpy as np
 import pandas as pd
@@ -24,8 +27,13 @@ from pyspark.sql import functions as F
 
 from placegraph.llm.common import materialize
 
-#: Pivots come from a sample of at most so many vectors; rows aimed at in a cell, a block.
-MOST_PIVOTS, CELL_ROWS, BLOCK_ROWS = 256, 1024, 4096
+#: Vectors of a block of data, queries of a block of queries.
+BLOCK_ROWS, QUERY_ROWS = 4096, 4096
+
+
+def pivots_of(n: int) -> int:
+    """Pivots for n vectors: they and their summaries are all that the driver sees."""
+    return max(1, isqrt(n) // 4)
 
 
 def quantized(df: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding", levels: int = 256) -> DataFrame:
@@ -65,12 +73,12 @@ def top_k(rows: DataFrame, is_query: Column, k: int = 5) -> DataFrame:
     least = F.dense_rank().over(Window.partitionBy("v", "q").orderBy("id"))
     few = marked.withColumn("r", least).where(F.col("r") <= k + 1)
     distinct = few.groupBy("v").agg(F.slice(F.array_sort(F.collect_set("id")), 1, k + 1).alias("ids"), F.max("q").alias("q"))
-    distinct = materialize(distinct.withColumn("key", F.element_at("ids", 1)), "knn-distinct")
+    # a number of its own for each vector, fixed by the write; an id may stand with several
+    distinct = materialize(distinct.withColumn("key", F.monotonically_increasing_id()), "knn-distinct")
     n, width = distinct.agg(F.count(F.lit(1)), F.max(F.size("v"))).first()
     if not n:
         return rows.select(F.col("id").alias("query_id"), F.lit(1).alias("rank"), "id", F.lit(0).cast("bigint").alias("score")).limit(0)
-    n_pivots = int(min(MOST_PIVOTS, max(1, n // CELL_ROWS)))
-    sample = distinct.orderBy(F.xxhash64("key")).select("v").limit(n_pivots).collect()  # bounded by MOST_PIVOTS
+    sample = distinct.orderBy(F.xxhash64("v"), "v").select("v").limit(pivots_of(n)).collect()  # as many as the root of n
     pivots = np.zeros((len(sample), width))
     for i, r in enumerate(sample):
         pivots[i, : len(r[0])] = r[0]
@@ -87,13 +95,13 @@ def top_k(rows: DataFrame, is_query: Column, k: int = 5) -> DataFrame:
     dealt = materialize(distinct.mapInPandas(assign, "v array<bigint>, ids array<bigint>, q boolean, key bigint, cell int, gap double"), "knn-cells")
     summary = {r["cell"]: (r["radius"], r["n"]) for r in dealt.groupBy("cell").agg(F.max("gap").alias("radius"), F.count(F.lit(1)).alias("n")).collect()}  # a row a cell
     radius = np.full(len(pivots), -np.inf)
-    parts = [1] * len(pivots)
-    for c, (r, m) in summary.items():
-        radius[c], parts[c] = r, max(1, -(-m // BLOCK_ROWS))
-    n_blocks = F.element_at(F.array(*(F.lit(p) for p in parts)), F.col("cell") + 1)
-    data = dealt.withColumn("block", F.pmod(F.xxhash64("key"), n_blocks).cast("int")).select("cell", "block", "v", "ids")
+    for c, (r, _) in summary.items():
+        radius[c] = r
+    cells = spark.createDataFrame([(c, max(1, -(-m // BLOCK_ROWS))) for c, (_, m) in sorted(summary.items())], "cell int, parts int")
+    cells = F.broadcast(cells)  # a row a cell
+    data = dealt.join(cells, "cell").withColumn("block", F.pmod(F.xxhash64("key"), "parts").cast("int")).select("cell", "block", "v", "ids")
     # all rows of a queried vector get its answers, so a vector is asked once
-    asked = dealt.where("q").select(F.col("key").alias("query"), "v", "cell")
+    asked = materialize(dealt.where("q").select(F.col("key").alias("query"), "v", "cell"), "knn-asked")
 
     def solve(key, mine: pd.DataFrame, theirs: pd.DataFrame) -> pd.DataFrame:
         if mine.empty or theirs.empty:
@@ -111,8 +119,15 @@ def top_k(rows: DataFrame, is_query: Column, k: int = 5) -> DataFrame:
         return pd.concat(parts)
 
     def solved(wanted: DataFrame) -> DataFrame:
-        spread = wanted.withColumn("block", F.explode(F.sequence(F.lit(0), n_blocks - 1))).select("cell", "block", "query", "v")
-        return spread.groupBy("cell", "block").cogroup(data.groupBy("cell", "block")).applyInPandas(solve, "query bigint, scores array<bigint>, found array<bigint>")
+        """``wanted`` is a written table of queries by cell."""
+        # a row a cell: blocks of queries; data goes to each of its cell's
+        batches = wanted.groupBy("cell").agg(F.ceil(F.count(F.lit(1)) / QUERY_ROWS).cast("int").alias("batches"))
+        batches = F.broadcast(batches)
+        spread = wanted.join(cells, "cell").join(batches, "cell").withColumn("batch", F.pmod(F.xxhash64("query"), "batches").cast("int"))
+        spread = spread.withColumn("block", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).select("cell", "block", "batch", "query", "v")
+        copied = data.join(batches, "cell").withColumn("batch", F.explode(F.sequence(F.lit(0), F.col("batches") - 1))).select("cell", "block", "batch", "v", "ids")
+        on = ["cell", "block", "batch"]
+        return spread.groupBy(*on).cogroup(copied.groupBy(*on)).applyInPandas(solve, "query bigint, scores array<bigint>, found array<bigint>")
 
     def flat(found: DataFrame) -> DataFrame:
         each = found.select("query", F.explode(F.arrays_zip("scores", "found")).alias("x"))
@@ -137,10 +152,14 @@ def top_k(rows: DataFrame, is_query: Column, k: int = 5) -> DataFrame:
             yield pd.DataFrame({"query": b["query"].to_numpy()[q], "v": b.v.to_numpy()[q], "cell": c.astype(np.int32)})
 
     others = asked.join(bar, "query", "left").mapInPandas(reach, "query bigint, v array<bigint>, cell int")
+    others = materialize(others, "knn-others")
     answers = best(own.unionByName(flat(solved(others))))
     answers = answers.groupBy("query").agg(F.array_sort(F.collect_list(F.struct((-F.col("score")).alias("less"), "id"))).alias("best"))
     # back to every query row of the vector, less the row itself
     rows_of = marked.where("q").select(F.col("id").alias("query_id"), "v").distinct().join(asked.select("query", "v"), "v").join(answers, "query")
-    kept = F.slice(F.filter("best", lambda x: x["id"] != F.col("query_id")), 1, k)
+    own_score = F.aggregate("v", F.lit(0).cast("bigint"), lambda a, x: a + x * x)
+    own_place = F.array_position("best", F.struct((-own_score).alias("less"), F.col("query_id").alias("id")))
+    rows_of = rows_of.withColumn("_own", own_place)
+    kept = F.slice(F.filter("best", lambda _, i: i + 1 != F.col("_own")), 1, k)
     out = rows_of.select("query_id", F.posexplode(kept).alias("pos", "x"))
     return out.select("query_id", (F.col("pos") + 1).cast("int").alias("rank"), F.col("x.id").alias("id"), (-F.col("x.less")).cast("bigint").alias("score"))
