@@ -5,6 +5,7 @@ from __future__ import annotations
 import sys
 
 import numpy as np
+import xxhash
 
 _MIX = np.uint32(0x9E3779B1)
 _TABLES: dict[str, np.ndarray] = {}
@@ -14,7 +15,7 @@ def _fold() -> np.ndarray:
     """Code point to lower-case code point for letters, blank for all else."""
     if "fold" not in _TABLES:
         fold = np.full(sys.maxunicode + 1, 32, np.uint32)
-        for c in (*range(0xD800), *range(0xE000, 0x30000)):
+        for c in (*range(0xD800), *range(0xE000, sys.maxunicode + 1)):
             s = chr(c)
             if s.isalpha():
                 low = s.lower()
@@ -59,8 +60,12 @@ def gram_counts(points: np.ndarray, bits: int, sizes=(1, 2, 3)) -> np.ndarray:
     return total
 
 
+#: Letters of a word that are hashed side by side with those of all other words.
+STRIDE = 48
+
+
 def word_features(points: np.ndarray, bits: int, stems=(4, 6)) -> np.ndarray:
-    """Distinct hashed words of folded text, and their beginnings of given lengths."""
+    """Distinct hashed words of folded text, whole, and their beginnings of given lengths."""
     letter = points != 32
     starts = np.flatnonzero(letter[1:] & ~letter[:-1]) + 1
     if not len(starts):
@@ -69,10 +74,13 @@ def word_features(points: np.ndarray, bits: int, stems=(4, 6)) -> np.ndarray:
     # hashes of all words at once: letter by letter over those long enough
     length, h = ends - starts, np.zeros(len(starts), np.uint32)
     found, live = [], np.arange(len(starts))
-    for k in range(int(min(length.max(), 48))):
+    for k in range(int(min(length.max(), STRIDE))):
         live = live[length[live] > k]
         h[live] = h[live] * np.uint32(1000003) + points[starts[live] + k]
         if k + 1 in stems:
             found.append(_scatter(h[live] + np.uint32(k + 1), bits))
+    # the rare longer words: all further letters at once, word by word
+    for i in np.flatnonzero(length > STRIDE):
+        h[i] ^= np.uint32(xxhash.xxh32_intdigest(points[starts[i] + STRIDE : ends[i]].tobytes()))
     found.append(_scatter(h ^ np.uint32(0x5BD1E995), bits))
     return np.unique(np.concatenate(found)).astype(np.int64)

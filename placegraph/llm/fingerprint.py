@@ -2,9 +2,10 @@
 
 Every shingle hash below a fixed fraction of the hash range is retained, so sketches of
 parts merge by union and the containment of one document in a far longer one is
-estimated without bias. A document too short to own ``FLOOR`` such hashes keeps its
-``FLOOR`` smallest instead; two sketches are then compared below the smaller of their
-thresholds. Only DataFrame functions are used.
+estimated without bias. The ``FLOOR`` smallest hashes are retained of every document as
+well: in a long one they lie below the fraction anyway, a short one would have no hash at
+all without them. Two sketches are compared in the range in which both are complete. Only
+DataFrame functions are used.
 
 Null and empty texts have the empty sketch; two empty sketches are alike (1.0), an empty
 and a non-empty one are not (0.0). A short text may own no hash below the threshold of a
@@ -15,16 +16,17 @@ from __future__ import annotations
 
 from math import isqrt
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 WORDS = 5
 #: One hash in so many is retained.
-SCALE = 16
-#: Hashes that even a short document keeps.
+SCALE = 8
+#: Smallest hashes that every document keeps.
 FLOOR = 24
-#: Documents of one bucket of the successor search, and the most buckets.
-BUCKET_ROWS, MOST_BUCKETS = 1000, 4096
+#: Documents aimed at in one bucket of the successor search, and the most quantiles by which
+#: buckets are cut: the driver holds them, and beyond them buckets grow and are sorted on disk.
+BUCKET_ROWS, MOST_BUCKETS = 1000, 1 << 16
 
 _LOWEST = -(1 << 63)
 THRESHOLD = _LOWEST + (1 << 64) // SCALE
@@ -85,6 +87,11 @@ def containment(a: Column, b: Column) -> Column:
     return _compared(a, b, lambda na, nb, both: F.when((na == 0) & (nb == 0), F.lit(1.0)).when(empty, F.lit(0.0)).when((na > 0) & (nb > 0), both.cast("double") / F.least(na, nb)))
 
 
+def likeness(a: Column, b: Column) -> Column:
+    """Containment; where it is unknown, the share of common hashes in all hashes (0)."""
+    return F.coalesce(containment(a, b), jaccard(a, b))
+
+
 def compared(a: Column, b: Column) -> Column:
     """Hashes of the smaller sketch on which ``containment`` rests."""
     return _compared(a, b, lambda na, nb, both: F.least(na, nb))
@@ -102,36 +109,40 @@ def fingerprints(df: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     return df.select(F.col(id_col), sketch(shingle_hashes(F.coalesce(F.col(text_col), F.lit("")))).alias("sketch"))
 
 
-def with_successor(df: DataFrame, id_col: str, carried: list[str]) -> DataFrame:
+def _longs(values: list[int]) -> Column:
+    """An array constant that is one literal in the plan, however long."""
+    return F.split(F.lit(",".join(map(str, values))), ",").cast("array<bigint>") if values else F.array().cast("array<bigint>")
+
+
+def with_successor(df: DataFrame, id_col: str, carried: list[str], derived: dict[str, Column] | None = None) -> DataFrame:
     """Add ``next_<c>`` for each carried column: that column of the row that follows by
     ``id_col`` (rows of one id by their other columns), the first row's for the last.
+    ``derived`` columns are computed after the shuffle and carried as well.
 
     Rows are dealt by id quantiles, a bounded list of ids that occur in the data; the row
     that opens a bucket is also sent to the bucket before, so one shuffle suffices.
     """
-    shares = [i / MOST_BUCKETS for i in range(1, MOST_BUCKETS)]
-    n, least, cuts = df.agg(F.count(F.lit(1)), F.min(id_col), F.percentile_approx(id_col, shares, 20_000)).first()
-    wanted = min(MOST_BUCKETS, -(-n // BUCKET_ROWS))
-    bounds = sorted({cuts[i * MOST_BUCKETS // wanted - 1] for i in range(1, wanted)} - {least}) if cuts else []
+    n = df.count()
+    wanted = max(1, min(MOST_BUCKETS, -(-n // BUCKET_ROWS)))
+    shares = [i / wanted for i in range(1, wanted)]
+    least, cuts = df.agg(F.min(id_col), F.percentile_approx(id_col, shares or [0.5], max(20_000, 4 * wanted))).first()
+    bounds = sorted(set(cuts) - {least}) if cuts and shares else []
     step = max(1, isqrt(len(bounds)))
-    coarse, fine = bounds[step - 1 :: step], [bounds[i : i + step] for i in range(0, len(bounds), step)]
     key = F.coalesce(F.col(id_col), F.lit(_LOWEST))
     if bounds:
-        longs = lambda xs: F.array(*(F.lit(x) for x in xs)).cast("array<bigint>")
-        jump = F.size(F.filter(longs(coarse), lambda b: b <= key))
-        within = F.get(F.array(*(longs(x) for x in [*fine, []])), jump)
+        coarse = _longs(bounds[step - 1 :: step])
+        jump = F.size(F.filter(coarse, lambda b: b <= key))
+        within = F.slice(_longs(bounds), jump * step + 1, step)
         bucket = jump * step + F.size(F.filter(within, lambda b: b <= key))
-        opens = F.array_contains(within, key) | F.array_contains(longs(coarse), key)
+        opens = F.array_contains(within, key) | F.array_contains(coarse, key)
     else:
         bucket, opens = F.lit(0), F.lit(False)
     first = F.col(id_col).isNull() | (key == F.lit(_LOWEST if least is None else least))
     dealt = df.withColumn("_bucket", bucket).withColumn("_to", F.when(first, F.array(F.lit(-1), F.lit(len(bounds)))).when(opens, F.array(F.lit(-1), F.col("_bucket") - 1)).otherwise(F.array(F.lit(-1))))
     dealt = dealt.withColumn("_to", F.explode("_to")).withColumn("_guest", F.col("_to") >= 0).withColumn("_bucket", F.when(F.col("_guest"), F.col("_to")).otherwise(F.col("_bucket"))).drop("_to")
-    from pyspark.sql import Window
-
+    out = dealt.repartition("_bucket").withColumns(derived or {})
     order = Window.partitionBy("_bucket").orderBy("_guest", F.col(id_col).asc_nulls_first(), *carried)
-    out = dealt
-    for c in carried:
+    for c in [*carried, *(derived or {})]:
         out = out.withColumn(f"next_{c}", F.lead(c).over(order))
     return out.where(~F.col("_guest")).drop("_guest", "_bucket")
 
@@ -140,8 +151,7 @@ def edited_pairs(df: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     """Each document's sketch beside that of its edited text (its last half replaced by as
     much of the next document's beginning) and of the next document."""
     base = df.select(F.col(id_col).cast("bigint").alias(id_col), F.coalesce(F.col(text_col), F.lit("")).alias("_text"))
-    base = base.withColumn("_sketch", sketch(shingle_hashes(F.col("_text"))))
-    rows = with_successor(base, id_col, ["_text", "_sketch"])
+    rows = with_successor(base, id_col, ["_text"], {"_sketch": sketch(shingle_hashes(F.col("_text")))})
     n, half = F.length("_text"), F.floor(F.length("_text") / 2).cast("int")
     edited = F.concat(F.substring(F.col("_text"), F.lit(1), n - half), F.substring(F.col("next__text"), F.lit(1), half))
     rows = rows.select(id_col, n.cast("bigint").alias("n_chars"), edited.alias("_edited"), "_sketch", "next__sketch")

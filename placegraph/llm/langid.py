@@ -16,15 +16,15 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from placegraph.llm import features
-from placegraph.llm.common import schema_of, with_text
+from placegraph.llm.common import by_bytes, schema_of, with_text
 from placegraph.llm.ftrl import Ftrl, activate, temperature
 
 BITS = 13
-#: Labelled documents of each language that the regression is fitted on (about, at most).
+#: Labelled documents of each language that the regression is fitted on, at most.
 SAMPLE = 1200
 EPOCHS = 3
 
@@ -70,14 +70,19 @@ def document_frequencies(df: DataFrame, text_col: str = "text") -> tuple[int, np
 
 
 def sampled(df: DataFrame, label: str, text_col: str, per_label: int, id_col: str = "doc_id") -> DataFrame:
-    """About ``per_label`` rows of each label, by a hash of id and text: copies of a text are
-    drawn one by one, so no label hangs on a few texts and no hot text comes in whole."""
+    """At most ``per_label`` rows of each label, by a hash of id and text: copies of a text are
+    drawn one by one, so no label hangs on a few texts, and the bound holds exactly even if one
+    row is repeated without end. Rows are thinned out before they are ranked."""
     sizes = {r[0]: r[1] for r in df.groupBy(label).count().collect()}  # a row a label
     draw = F.pmod(F.xxhash64(F.lit("sample"), id_col, text_col), F.lit(1 << 30))
     keep = F.lit(False)
     for value, n in sizes.items():
-        keep = keep | ((F.col(label) == F.lit(value)) & (draw < int(min(1, per_label / n) * (1 << 30))))
-    return df.where(keep)
+        # a fifth more than wanted, so that chance leaves few labels short
+        keep = keep | ((F.col(label) == F.lit(value)) & (draw < int(min(1, 1.2 * per_label / n) * (1 << 30))))
+    ranked = df.where(keep).withColumn("_draw", draw)
+    # the limit by rank is applied in each task before the shuffle
+    order = Window.partitionBy(label).orderBy("_draw", id_col)
+    return ranked.withColumn("_rank", F.row_number().over(order)).where(F.col("_rank") <= per_label).drop("_draw", "_rank")
 
 
 def train(df: DataFrame, label: str = "lang", text_col: str = "text", per_label: int = SAMPLE, id_col: str = "doc_id") -> Model:
@@ -115,7 +120,7 @@ def identify(df: DataFrame, model: Model, keep: list[str], text_col: str = "text
     shared = df.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (part for whole in batches for part in by_bytes(whole, at)):
             said = [shared.value.predict(t.as_py()) for t in batch.column(at)]
             yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], pa.array([s[0] for s in said], pa.string()), pa.array([s[1] for s in said], pa.float64())], names)
 

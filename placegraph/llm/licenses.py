@@ -118,9 +118,9 @@ def scan(df: DataFrame, catalogue=CATALOGUE, full=FULL, id_col: str = "doc_id",
         return F.struct(name.alias("license"), F.exists(own, lambda m: m["whole"]).alias("whole"), F.size(F.array_distinct(lines)).cast("bigint").alias("n_lines"))
 
     rows = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).where(F.col("_text").isNotNull() & possible)
-    rows = rows.select("_id", F.xxhash64("_id", "_text").alias("_row"), F.split(canonical_lines(F.col("_text")), "\n").alias("_lines"), as_whole.alias("_as_whole"))
-    rows = rows.select("_id", "_row", "_as_whole", at_starts.alias("_runs")).select("_id", "_row", matches.alias("_matches")).where(F.size("_matches") > 0)
+    rows = rows.select("_id", F.split(canonical_lines(F.col("_text")), "\n").alias("_lines"), as_whole.alias("_as_whole"))
+    rows = rows.select("_id", "_as_whole", at_starts.alias("_runs")).select("_id", matches.alias("_matches")).where(F.size("_matches") > 0)
     names = F.array_distinct(F.transform("_matches", lambda m: m["license"]))
-    found = rows.select("_id", "_row", F.explode(F.transform(names, summed)).alias("found")).select("_id", "_row", "found.*")
-    found = found.groupBy("_id", "_row", "license").agg(F.max("whole").alias("whole"), F.sum("n_lines").alias("n_lines"))
+    # all that is said of a row comes from that row alone: nothing is shuffled
+    found = rows.select("_id", F.explode(F.transform(names, summed)).alias("found")).select("_id", "found.*")
     return found.select(F.col("_id").alias(id_col), "license", "whole", "n_lines")

@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from placegraph.llm.common import materialize
+from placegraph.llm.common import by_bytes, materialize
 from placegraph.llm.components import connected_components
 from placegraph.llm.shingles import shingle_set
 
@@ -62,8 +62,7 @@ def signatures(df: DataFrame, words: int, id_col: str = "doc_id", text_col: str
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for at in range(0, whole.num_rows, 2000):
-                batch = whole.slice(at, 2000)
+            for batch in by_bytes(whole, 1):
                 n, s1, s2, bands, brief = [], [], [], [], []
                 for t in batch.column(1):
                     s = shingle_set(t.as_py(), words)
@@ -82,8 +81,7 @@ def signatures(df: DataFrame, words: int, id_col: str = "doc_id", text_col: str
 def shingle_sets(df: DataFrame, words: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for at in range(0, whole.num_rows, 1000):
-                batch = whole.slice(at, 1000)
+            for batch in by_bytes(whole, 1):
                 sets = [shingle_set(t.as_py(), words).view(np.int64) for t in batch.column(1)]
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sets, pa.list_(pa.int64()))], ["id", "shingles"])
 

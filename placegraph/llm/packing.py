@@ -7,8 +7,8 @@ duplicate cluster, and no more than ``per_source`` of one source. Open bins are
 order of residual; when the tightest is in conflict the search goes on to its successor
 until a compatible bin is found, and only then is a new bin opened.
 
-Work is dealt by a hash of row identity, so hot sources and clusters spread evenly, and
-each task packs one group of bounded size. Null and empty texts take no room and get no
+Work is dealt by a hash of row and place, so hot sources, clusters and repeated rows spread
+evenly, and each task packs one group of bounded size. Null and empty texts take no room and get no
 bin. Repeated rows are packed once each (apart, as they form one cluster).
 """
 
@@ -121,7 +121,9 @@ def pack(df: DataFrame, capacity: int = CAPACITY, per_source: int = PER_SOURCE,
     text = F.coalesce(F.col(text_col), F.lit(""))
     alike = F.regexp_replace(F.lower(text), r"\s+", " ")
     items = df.select(F.col(id_col).alias("id"), F.col(source_col).cast("string").alias("source"), F.coalesce(size if size is not None else F.octet_length(text), F.lit(0)).cast("bigint").alias("size"), text_key(alike)[0].alias("cluster"))
-    items = items.where("size > 0").withColumn("deal", F.xxhash64("id", "cluster"))
+    # the place in the input (the same whenever a task of a file scan is run again) deals equal
+    # rows apart, else a row repeated without end would fill one group
+    items = items.where("size > 0").withColumn("deal", F.xxhash64("id", "cluster", F.monotonically_increasing_id()))
     # the number of groups follows the rows: a count over one narrow column
     groups = max(1, -(-df.select(id_col).count() // GROUP_ROWS))
     dealt = items.withColumn("group", F.pmod("deal", F.lit(groups)).cast("int")).repartition(min(groups, 100_000), "group")

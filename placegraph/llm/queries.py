@@ -28,8 +28,8 @@ def op3_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
         "edited_sha256",
         fingerprint.as_string(own).alias("fingerprint"),
         fingerprint.as_string(edited).alias("edited_fingerprint"),
-        fingerprint.containment(own, edited).alias("near_edited"),
-        fingerprint.containment(own, after).alias("near_next"),
+        fingerprint.likeness(own, edited).alias("near_edited"),
+        fingerprint.likeness(own, after).alias("near_next"),
         fingerprint.jaccard(own, edited).alias("jaccard_edited"),
         fingerprint.jaccard(own, after).alias("jaccard_next"),
         fingerprint.compared(own, edited).alias("compared_edited"),
@@ -97,8 +97,9 @@ _KNOWN = ", ".join(f"('{name}', '{notice}')" for name, notice in licenses.CATALO
 
 ORACLES = {
     "op8_license_scan": f"""WITH known AS (SELECT license, {_form("notice")} AS form FROM (VALUES {_KNOWN}) k(license, notice)),
-        unit AS (SELECT doc_id, true AS whole, text AS unit FROM documents UNION ALL SELECT doc_id, false, unnest(string_split(text, chr(10))) FROM documents)
-        SELECT doc_id, license, bool_or(whole) AS whole, count(*) FILTER (WHERE NOT whole) AS n_lines FROM unit JOIN known ON form = {_form("unit")} GROUP BY ALL""",
+        doc AS (SELECT row_number() OVER () AS r, doc_id, text FROM documents),
+        unit AS (SELECT r, doc_id, true AS whole, text AS unit FROM doc UNION ALL SELECT r, doc_id, false, unnest(string_split(text, chr(10))) FROM doc)
+        SELECT doc_id, license, bool_or(whole) AS whole, count(*) FILTER (WHERE NOT whole) AS n_lines FROM unit JOIN known ON form = {_form("unit")} GROUP BY r, doc_id, license""",
     "op9_exact_top_k": """WITH v AS (SELECT vec_id, list_transform(embedding, lambda x: floor(256 * x::DOUBLE)) AS w FROM embeddings WHERE embedding IS NOT NULL),
         pair AS (SELECT q.vec_id AS query_id, c.vec_id, list_dot_product(q.w, c.w)::BIGINT AS score FROM v q JOIN v c ON q.vec_id <> c.vec_id WHERE q.vec_id % 50 = 0)
         SELECT query_id, rank::INT AS rank, vec_id, score FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM pair) WHERE rank <= 5""",

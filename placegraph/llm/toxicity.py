@@ -20,7 +20,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from placegraph.llm import features
-from placegraph.llm.common import schema_of, with_text
+from placegraph.llm.common import by_bytes, schema_of, with_text
 from placegraph.llm.ftrl import Ftrl, activate
 from placegraph.llm.langid import sampled
 
@@ -85,7 +85,7 @@ def train(df: DataFrame, labels: DataFrame, categories: dict[str, Column], id_co
     chain = Chain(list(categories))
     outcome = labels.where(F.col(id_col).isNotNull()).groupBy(F.col(id_col).alias("_id")).agg(*(F.max(c.cast("int")).alias(n) for n, c in categories.items()))
     outcome = outcome.dropna().withColumn("outcome", F.concat_ws("/", *chain.names)).withColumn("_key", F.col("_id").cast("string"))
-    some = sampled(outcome, "outcome", "_key", per_outcome).drop("_key", "outcome")
+    some = sampled(outcome, "outcome", "_key", per_outcome, "_id").drop("_key", "outcome")
     # a bounded sample: per_outcome rows for each of the 2^categories outcomes at most
     joined = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).join(F.broadcast(some), "_id")
 
@@ -111,7 +111,7 @@ def score(df: DataFrame, chain: Chain, keep: list[str], text_col: str = "text")
     names = [*keep, *chain.names]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (part for whole in batches for part in by_bytes(whole, at)):
             said = [shared.value.predict(features.word_features(features.folded(t.as_py() or ""), BITS)) for t in batch.column(at)]
             yield pa.RecordBatch.from_arrays([*batch.columns[: len(keep)], *(pa.array([s[k] for s in said], pa.float64()) for k in range(len(chain.names)))], names)
 

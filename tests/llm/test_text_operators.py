@@ -1,5 +1,7 @@
 import hashlib
+import math
 import random
+import re
 import textwrap
 from pathlib import Path
 
@@ -7,9 +9,10 @@ import numpy as np
 from placegraph import _tokenizer_assets as P
 import pytest
 import tiktoken
+import xxhash
 from pyspark.sql import functions as F
 
-from placegraph.llm import bpe, fingerprint, langid, licenses, packing, sharding, toxicity
+from placegraph.llm import bpe, features, fingerprint, langid, licenses, packing, queries, sharding, toxicity
 from placegraph.llm.ftrl import Ftrl, temperature
 
 PATH = P.path("byte_bpe_multi_50k.tiktoken")
@@ -90,7 +93,7 @@ def test_language_of_few_texts_is_sampled_by_row(spark):
     rows = [(i, f"text {i % 2} of {lang}", lang) for lang in ("aa", "bb", "cc", "dd") for i in range(3600)]
     df = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
     drawn = {r["lang"]: r["count"] for r in langid.sampled(df, "lang", "text", 1200).groupBy("lang").count().collect()}
-    assert set(drawn) == {"aa", "bb", "cc", "dd"} and all(1000 < n < 1400 for n in drawn.values())
+    assert set(drawn) == {"aa", "bb", "cc", "dd"} and all(1000 < n <= 1200 for n in drawn.values())
 
 
 def test_language(spark, docs):
@@ -160,19 +163,156 @@ def test_sharding_keeps_tables_of_copies_together(spark, linked, size):
 def test_sharding_plan_fills_quotas_and_cuts_only_what_fits_nowhere():
     rng = random.Random(7)
     for _ in range(300):
-        groups = {rng.randint(2, 40): rng.randint(1, 30) for _ in range(rng.randint(0, 6))}
-        n = sum(m * k for m, k in groups.items()) + rng.choice([0, rng.randint(0, 200)])
         shards = rng.randint(1, 7)
+        groups = {rng.randint(2, 40): [rng.randint(0, 9) for _ in range(shards)] for _ in range(rng.randint(0, 6))}
+        linked = sum(m * sum(k) for m, k in groups.items())
+        n = linked + rng.choice([0, rng.randint(0, 200)])
         quota = [n // shards + (s < n % shards) for s in range(shards)]
         whole, pieces, room = sharding.plan(groups, quota)
         used = [sum(t[s] * m for m, t in whole.items()) + sum(k[s] for _, _, k in pieces) for s in range(shards)]
         assert [u + r for u, r in zip(used, room, strict=True)] == quota and min(room) >= 0
-        assert all(min(t) >= 0 and sum(t) + sum(m == p[0] for p in pieces) == groups[m] for m, t in whole.items())
+        assert all(min(t) >= 0 and sum(t) + sum(m == p[0] for p in pieces) == sum(groups[m]) for m, t in whole.items())
         assert all(sum(k) == m and max(k) < m for m, _, k in pieces)
-        if n >= 2 * sum(m * k for m, k in groups.items()) and max(groups, default=0) <= n // (2 * shards):
+        if n >= 2 * linked and max(groups, default=0) <= n // (2 * shards):
             assert not pieces  # room enough everywhere
 
 
+@pytest.mark.parametrize("linked, size", [(1600, 2), (1600, 4), (900, 3)])
+def test_propagation_takes_rounds_and_follows_votes(spark, linked, size):
+    """Equal to a plain propagation: groups in rank order, each to its best free shard."""
+    rows = [(i, f"copy {i // size}" if i < linked else f"single {i}") for i in range(1600)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    placed = {r["doc_id"]: r["shard"] for r in sharding.shard_rows(df, shards=4).collect()}
+    start = {r["doc_id"]: r["s"] for r in df.select("doc_id", F.pmod(F.xxhash64(F.lit("start"), "doc_id", F.xxhash64(F.lit("second"), "text", F.length("text"))), F.lit(4)).alias("s")).collect()}
+    groups = {}
+    for i, t in rows[:linked]:
+        groups.setdefault(t, []).append(i)
+    stayed = kept = 0
+    for members in groups.values():
+        votes = [sum(start[i] == s for i in members) for s in range(4)]
+        (shard,) = {placed[i] for i in members}  # no group is cut
+        stayed += votes[shard]
+        kept += max(votes)
+    # quotas keep some groups from their best shard, most get it
+    assert stayed >= 0.85 * kept
+
+
+def test_sharding_cuts_a_group_that_no_shard_holds(spark):
+    rows = [(i, "hot" if i < 700 else f"t{i // 2}" if i < 1000 else f"s{i}") for i in range(1600)]
+    placed = sharding.shard_rows(spark.createDataFrame(rows, "doc_id bigint, text string"), shards=16).collect()
+    counts, where = [0] * 16, {}
+    for r in placed:
+        counts[r["shard"]] += 1
+        where.setdefault(rows[r["doc_id"]][1], set()).add(r["shard"])
+    assert counts == [100] * 16 and len(where["hot"]) == 7 and all(len(s) == 1 for t, s in where.items() if t != "hot")
+
+
+def spark_xxhash(parts):
+    h = 42
+    for x in parts:
+        h = xxhash.xxh64_intdigest(x.encode(), h)
+    return h - (1 << 64) if h >= 1 << 63 else h
+
+
+def plain_sketch(text):
+    words = [w for w in re.split(r"[\x20\x09-\x0D]+", text.lower()) if w]
+    k = fingerprint.WORDS
+    hashes = sorted({spark_xxhash(words[i : i + k]) for i in range(max(1, len(words) - k + 1))} if words else set())
+    low = [h for h in hashes if h < fingerprint.THRESHOLD]
+    return low if len(low) >= fingerprint.FLOOR else hashes[: fingerprint.FLOOR]
+
+
+def plain_likeness(a, b):
+    def top(s):
+        if len(s) < fingerprint.FLOOR:
+            return 1 << 63  # all hashes of the document
+        return s[-1] if s[-1] >= fingerprint.THRESHOLD else fingerprint.THRESHOLD
+
+    limit = min(top(a), top(b))
+    x, y = {h for h in a if h <= limit}, {h for h in b if h <= limit}
+    if not x and not y and not (a or b):
+        return 1.0
+    return len(x & y) / min(len(x), len(y)) if x and y else 0.0
+
+
+def test_fingerprint_query_equals_a_plain_sketch(spark, monkeypatch, tmp_path):
+    """Whole query against Python, over several buckets of the successor search."""
+    monkeypatch.setattr(fingerprint, "BUCKET_ROWS", 7)
+    rng = random.Random(11)
+    texts = [" ".join(rng.choice(["Alpha", "beta", "gamma", "delta\t", "é\n"]) + str(rng.randint(0, 60)) for _ in range(rng.choice([0, 1, 3, 12, 40, 400, 3000]))) for _ in range(90)]
+    rows = [(i * 3 - 40, t) for i, t in enumerate(texts)] + [(1000, texts[8] + " and more"), (1001, texts[8]), (1002, None)]
+    spark.createDataFrame(rows, "doc_id bigint, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    got = {r["doc_id"]: r for r in queries.op3_fingerprints(spark, str(tmp_path)).collect()}
+    assert len(got) == len(rows)
+    for at, (i, t) in enumerate(rows):
+        text, after = t or "", rows[(at + 1) % len(rows)][1] or ""
+        half = len(text) // 2
+        edited = text[: len(text) - half] + after[:half]
+        own, changed, following = plain_sketch(text), plain_sketch(edited), plain_sketch(after)
+        r = got[i]
+        assert r["n_chars"] == len(text) and r["edited_sha256"] == hashlib.sha256(edited.encode()).hexdigest()
+        assert r["fingerprint"] == ",".join(f"{h & (1 << 64) - 1:x}" for h in own)
+        assert r["edited_fingerprint"] == ",".join(f"{h & (1 << 64) - 1:x}" for h in changed)
+        assert r["near_edited"] == pytest.approx(plain_likeness(own, changed)) and r["near_next"] == pytest.approx(plain_likeness(own, following))
+
+
+def test_letters_of_every_plane_and_whole_words_count():
+    assert features.has_letter(features.folded("\U00030000")) and not features.has_letter(features.folded("12 \u2028 !"))
+    assert all(features.has_letter(features.folded(chr(c))) == chr(c).isalpha() for c in (*range(0x3000), *range(0x2FA00, 0x32000)))
+    a, b = ("x" * 60 + "a", "x" * 60 + "b")
+    assert features.word_features(features.folded(a), 17).tolist() != features.word_features(features.folded(b), 17).tolist()
+    for text in ("one two Three", "é日本 x" * 9, "q" * 100 + " w"):
+        f = features.word_features(features.folded(text), 17)
+        assert len(f) and f.tolist() == features.word_features(features.folded(text + " " + text), 17).tolist()
+
+
+def test_a_sample_is_bounded_exactly(spark):
+    rows = [(1, "the same row", "aa")] * 5000 + [(i, f"text {i}", "aa") for i in range(2, 3000)] + [(9, "only", "bb")]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, lang string")
+    drawn = {r["lang"]: r["count"] for r in langid.sampled(df, "lang", "text", 500).groupBy("lang").count().collect()}
+    assert drawn["aa"] <= 500 and drawn["bb"] == 1
+
+
+def test_language_equals_a_plain_prediction(spark, docs):
+    """Features, weights and temperature put together by loops over characters."""
+    rows = [(i, ("der und die ist " if i % 2 else "the and of is ") * 3 + str(i), "de" if i % 2 else "en") for i in range(80)]
+    model = langid.train(spark.createDataFrame(rows, "doc_id bigint, text string, lang string"))
+    for text in ("Der Hund und the cat", "of, and; IS!", "zzz", "é日本"):
+        kept = "".join(c.lower() if c.isalpha() else " " for c in text)
+        points = [ord(c) for c in " " + re.sub(" +", " ", kept.strip()) + " "]
+        counts = {}
+        for size in (1, 2, 3):
+            for at in range(len(points) - size + 1):
+                h = 0
+                for c in points[at : at + size]:
+                    h = (h * 1000003 + c) & 0xFFFFFFFF
+                h = (h + size) * 0x9E3779B1 & 0xFFFFFFFF
+                h ^= h >> 15
+                h = (h * 0x85EBCA6B & 0xFFFFFFFF) >> (32 - langid.BITS)
+                counts[h] = counts.get(h, 0) + 1
+        x = {h: (1 + math.log(k)) * model.idf[h] for h, k in counts.items()}
+        norm = math.sqrt(sum(v * v for v in x.values()))
+        z = [sum(v / norm * model.weights[h, c] for h, v in x.items()) / model.heat for c in range(len(model.languages))]
+        p = [math.exp(a) / sum(map(math.exp, z)) for a in z]
+        assert model.predict(text) == (model.languages[int(np.argmax(p))], pytest.approx(max(p)))
+    assert (model.weights == 0).mean() > 0.5  # sparse
+
+
+def test_toxicity_chain_equals_plain_loops():
+    rng = random.Random(2)
+    words = [np.unique(np.array(sorted(rng.sample(range(300), 6)))) for _ in range(120)]
+    labels = np.array([[int(w.min() < 30), int(w.max() > 280), int(w.min() < 30 or rng.random() < 0.1)] for w in words])
+    chain = toxicity.Chain(["one", "two", "three"]).fit(words, labels)
+    base = 1 << toxicity.BITS
+    for w in [*words[:10], np.zeros(0, np.int64)]:
+        said = []
+        for k, weights in enumerate(chain.weights):
+            z = weights[base] + sum(weights[i] for i in w) + sum(weights[base + 1 + j] * said[j] for j in range(k))
+            said.append(1 / (1 + math.exp(-z)))
+        assert chain.predict(w) == pytest.approx(said)
+    assert np.mean([(chain.predict(w)[2] >= 0.5) == y[2] for w, y in zip(words, labels, strict=True)]) > 0.8
+
+
 def test_licenses(spark, docs):
     rows = [(1, "Copyright (c) 2020 Someone\nRELEASED under the MIT Licence!"), (2, "intro\nLicensed under CC BY-NC 4.0.\nend"), (3, "under no licence"), (4, None), (5, "")]
     got = licenses.scan(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
