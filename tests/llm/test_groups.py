@@ -6,7 +6,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from placegraph.llm import minhash, repeats, topk
+from placegraph.llm import components, minhash, repeats, topk
 from placegraph.llm.components import connected_components
 from placegraph.llm.shingles import shingle_set
 
@@ -76,9 +76,11 @@ def test_near_duplicates_on_edge_cases(docs):
     assert minhash.groups(docs.limit(0)).count() == 0
 
 
-def test_components(spark):
-    e = spark.createDataFrame([(1, 2), (2, 3), (7, 9), (9, 8), (4, 4)], "a bigint, b bigint")
-    assert dict(map(tuple, connected_components(e).collect())) == {1: 1, 2: 1, 3: 1, 7: 7, 8: 7, 9: 7}
+@pytest.mark.parametrize("finished", [100_000, 3])
+def test_components(spark, monkeypatch, finished):
+    monkeypatch.setattr(components, "FINISHED", finished)
+    e = spark.createDataFrame([(1, 2), (2, 3), (7, 9), (9, 8), (4, 4), (20, 21), (21, 22), (22, 23), (23, 24)], "a bigint, b bigint")
+    assert dict(map(tuple, connected_components(e).collect())) == {1: 1, 2: 1, 3: 1, 7: 7, 8: 7, 9: 7, 20: 20, 21: 20, 22: 20, 23: 20, 24: 20}
     assert connected_components(e.limit(0)).count() == 0
 
 
