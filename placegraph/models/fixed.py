@@ -14,6 +14,25 @@ from placegraph.models.nets import RELATION_WORDS, RELATIONS
 
 WIDTH, D_GEO, HIDDEN, SIDE = 8, 4, 6, 7
 
+# Mean and spread of the logit of each relation over the candidate pairs at scale
+# 0.01 under the weights below. Logits are read on that scale, as weights by rule favour one class.
+CENTRES = {
+    "translation": ([-0.8197, -0.824, -0.9997, -0.8799], [0.07029, 0.0761, 0.07568, 0.05734]),
+    "dual_role": ([0.0004784, 7.983e-05, -0.0006703, 0.0009745], [0.0009759, 0.001026, 0.00159, 0.001781]),
+    "complex_text": ([0.001069, -0.001132, -0.001447, 0.001892], [0.00426, 0.005238, 0.004494, 0.005055]),
+    "content_masking": ([0.2872, 0.2843, 0.2899, 0.2976], [0.3939, 0.3974, 0.3977, 0.3973]),
+    "triple_binary": ([-0.5069, -0.5002, -0.5149, -0.5033], [0.02313, 0.02327, 0.02326, 0.02317]),
+    "pair_multiclass": ([0.3038, 0.2595, -1.385, 0.6397], [0.0156, 0.0216, 0.01067, 0.01553]),
+    "prompted": ([1.022, 1.005, 1.018, 1.015], [0.006544, 0.006684, 0.006576, 0.006612]),
+    "siamese": ([1.494, 1.472, 1.487, 1.494], [0.04908, 0.05191, 0.05874, 0.05381]),
+    "pair_geohash": ([0.0757, -0.6033, 0.01364, 0.9002], [0.01395, 0.01561, 0.01225, 0.01359]),
+    "concat_geo": ([0.6269, 0.13, 0.293, -0.09222], [0.01432, 0.044, 0.03604, 0.01359]),
+    "full": ([0.5149, -0.2796, 0.0787, 1.298], [0.03557, 0.05083, 0.07482, 0.02595]),
+    "dot": ([0.5083, -0.2462, 0.05324, 1.295], [0.03428, 0.05946, 0.08104, 0.02606]),
+    "no_interaction": ([-0.2085, -0.6733, -0.09072, 0.5024], [0.05377, 0.07659, 0.1383, 0.07066]),
+    "distance_only": ([0.4364, 0.7884, -0.3745, -0.5991], [0.0809, 0.1669, 0.2528, 0.1719]),
+}
+
 
 def weight(seed: int, rows: int, columns: int) -> list[list[float]]:
     """Entry (i, j) from a fixed rule, scaled by the width of the input."""
@@ -33,6 +52,11 @@ class Scores:
         self.d, self.c = d, columns
         self.rel = words or {}
 
+    def logits(self, model: str) -> str:
+        """Logits of ``model`` on the scale of ``CENTRES``."""
+        d, (mean, spread) = self.d, CENTRES[model]
+        return d.mul(d.sub(getattr(self, model)(), d.vector(mean)), d.vector([1 / x for x in spread]))
+
     # -- pieces -------------------------------------------------------------
     def attended(self, sequence: str, i: int | None = None) -> str:
         """One self-attention layer with residual: all tokens, or token ``i``."""

@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from placegraph.functions import geo, text
+from placegraph.operators.graph import cut
 
 
 @dataclass(frozen=True)
@@ -67,19 +68,21 @@ def similar_name_pairs(near: DataFrame, places: DataFrame, sim: str = "edit", si
 
     Members of an anchor are dealt to tiles of at most ``tile`` and compared tile by tile,
     so a very large anchor is spread over tasks. A pair that shares several anchors is
-    reported under the least.
+    compared and reported under the least of them only, so each pair arises once.
     """
     names = places.select(F.col("place_id").alias("head"), "name")
+    names = names.join(near.groupBy("head").agg(F.collect_set("tail").alias("around")), "head")
     sized = near.groupBy("tail").agg(F.ceil(F.count(F.lit(1)) / tile).cast("int").alias("tiles"))
     rows = near.select("head", "tail").join(names, "head").join(sized, "tail").withColumn("mine", F.pmod(F.col("head"), F.col("tiles")).cast("int"))
-    keep = [F.col("tail").alias("anchor"), "head", "name"]
+    keep = [F.col("tail").alias("anchor"), "head", "name", "around"]
     left = rows.select(*keep, F.col("mine").alias("i"), F.explode(F.expr("sequence(mine, tiles - 1)")).alias("j"))
     right = rows.select(*keep, F.explode(F.expr("sequence(0, mine)")).alias("i"), F.col("mine").alias("j"))
-    a = left.withColumnsRenamed({"head": "id_a", "name": "name_a"})
-    b = right.withColumnsRenamed({"head": "id_b", "name": "name_b"})
+    a = left.withColumnsRenamed({"head": "id_a", "name": "name_a", "around": "around_a"})
+    b = right.withColumnsRenamed({"head": "id_b", "name": "name_b", "around": "around_b"})
     once = ((F.col("i") < F.col("j")) & (F.col("id_a") != F.col("id_b"))) | ((F.col("i") == F.col("j")) & (F.col("id_a") > F.col("id_b")))
-    joined = a.join(b, ["anchor", "i", "j"]).where(once & _similar(sim, sim_percent))
-    return joined.groupBy(F.greatest("id_a", "id_b").alias("head"), F.least("id_a", "id_b").alias("tail")).agg(F.min("anchor").alias("anchor"))
+    least = F.array_min(F.array_intersect("around_a", "around_b")) == F.col("anchor")
+    joined = a.join(b, ["anchor", "i", "j"]).where(once & least & _similar(sim, sim_percent))
+    return joined.select(F.greatest("id_a", "id_b").alias("head"), F.least("id_a", "id_b").alias("tail"), "anchor")
 
 
 def spatial_filter(places: DataFrame, cfg: CandidateConfig = CandidateConfig()) -> DataFrame:
@@ -87,9 +90,11 @@ def spatial_filter(places: DataFrame, cfg: CandidateConfig = CandidateConfig())
 
     ``places`` has ``is_anchor``. Anchors are no heads unless ``anchor_heads`` is set.
     """
+    # both are read several times below: written once
+    places = cut(places.select("place_id", "name", "lat", "lon", "is_anchor"))
     anchors = places.where("is_anchor = 1")
     members = places if cfg.anchor_heads else places.where("is_anchor = 0")
-    near = near_anchor_pairs(members, anchors, cfg.d_th, cfg.metric, cfg.factor)
+    near = cut(near_anchor_pairs(members, anchors, cfg.d_th, cfg.metric, cfg.factor))
     names = similar_name_pairs(near, places, cfg.sim, cfg.sim_percent, cfg.tile)
     spots = places.select("place_id", "lat", "lon")
     h, t = spots.toDF("head", "h_lat", "h_lon"), spots.toDF("tail", "t_lat", "t_lon")

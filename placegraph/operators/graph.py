@@ -2,18 +2,55 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import atexit
+import re
+import tempfile
+import uuid
+
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+_WRITTEN: list[tuple[SparkSession, str]] = []
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """The cluster's checkpoint folder; one of our own only where none is set and the session
+    runs in one process (elsewhere executors would not see it)."""
+    sc = spark.sparkContext
+    found = sc.getConf().get("spark.checkpoint.dir")
+    if not found:
+        current = sc._jsc.sc().getCheckpointDir()
+        if current.isEmpty():
+            if not re.fullmatch(r"local(\[.*\])?", sc.master):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+            sc.setCheckpointDir(tempfile.mkdtemp(prefix="placegraph-"))
+            current = sc._jsc.sc().getCheckpointDir()
+        found = current.get()
+    return found.rstrip("/")
+
 
 def cut(df: DataFrame) -> DataFrame:
-    """Cut lineage in the cluster's shared checkpoint folder; set one only if there is none."""
-    sc = df.sparkSession.sparkContext
-    if not sc.getConf().get("spark.checkpoint.dir") and sc._jsc.sc().getCheckpointDir().isEmpty():
-        import tempfile
+    """Write ``df`` to the shared folder and read it back: what is used several times is
+    computed once, and a lost executor costs a re-read."""
+    spark = df.sparkSession
+    path = f"{shared_folder(spark)}/table-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    _WRITTEN.append((spark, path))
+    return spark.read.schema(df.schema).parquet(path)
+
+
+def drop_written() -> None:
+    """Delete every table that ``cut`` wrote (call when results are stored)."""
+    while _WRITTEN:
+        spark, path = _WRITTEN.pop()
+        try:
+            p = spark._jvm.org.apache.hadoop.fs.Path(path)
+            p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+        except Exception:  # the session or its gateway may be gone already
+            return
+
 
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="placegraph-"))
-    return df.checkpoint(eager=True)
+atexit.register(drop_written)
 
 
 def components(edges: DataFrame) -> DataFrame:

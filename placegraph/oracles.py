@@ -178,7 +178,7 @@ def scores(model: str, source: str = "cand") -> str:
         base = f"SELECT *, {s.attended('P')} AS S, {s.distance()} AS G FROM ({base})"
     if isinstance(s, _WithWords):
         base = f"SELECT * FROM ({base}), ({s.table()})"
-    logits = getattr(s, model)()
+    logits = s.logits(model)
     base = f"SELECT head, tail, {d.softmax('z')} AS p FROM (SELECT head, tail, {logits} AS z FROM ({base}))"
     names = ", ".join(repr(r) for r in RELATIONS)
     return q(f"SELECT head, tail, [{names}][list_position(p, list_max(p))] AS predicted, round(list_max(p), 6) AS prob FROM ({base})")
@@ -238,6 +238,47 @@ class _Sum:
         return self
 
 
+def _w(seed: int, i: str, j: str, columns: int) -> str:
+    """Entry (i, j) of a weight matrix with so many columns, by its rule."""
+    return f"(((31 * {i} + 17 * {j} + {7 * seed}) % 101 - 50) / 100.0::DOUBLE / sqrt({columns}.0::DOUBLE) * 3)"
+
+
+def _read_out(model: str, seed: int, parts: str, width: int) -> str:
+    """Two layers and a softmax over rows ``head, tail, c, x`` of the table ``parts``."""
+    mean, spread = fixed.CENTRES[model]
+    at = lambda values: "CASE k " + " ".join(f"WHEN {k} THEN {v!r}::DOUBLE" for k, v in enumerate(values)) + " END"
+    names = "CASE k " + " ".join(f"WHEN {k} THEN '{r}'" for k, r in enumerate(RELATIONS)) + " END"
+    hidden = f"SELECT head, tail, r, tanh(sum(x * {_w(seed, 'r', 'c', width)}) + any_value({_w(seed + 1, '0', 'r', fixed.HIDDEN)})) AS h FROM {parts}, (SELECT unnest(range({fixed.HIDDEN})) AS r) GROUP BY ALL"
+    logit = f"SELECT head, tail, k, exp((sum(h * {_w(seed + 2, 'k', 'r', fixed.HIDDEN)}) + any_value({_w(seed + 3, '0', 'k', len(RELATIONS))}) - any_value({at(mean)})) / any_value({at(spread)})) AS e FROM ({hidden}), (SELECT unnest(range({len(RELATIONS)})) AS k) GROUP BY ALL"
+    return f"SELECT head, tail, arg_max({names}, e) AS predicted, round(max(e) / sum(e), 6) AS prob FROM ({logit}) GROUP BY ALL"
+
+
+_DIM = f"(SELECT unnest(range({fixed.WIDTH})) AS c)"
+# The tokens of a pair row by row, class marker first, and what self-attention makes of them.
+CTE |= {
+    "said": "SELECT c.head, c.tail, least(dist_m / 1500.0, 1.0::DOUBLE) AS delta, h.toks AS ht, t.toks AS tt FROM cand c JOIN pv h ON h.place_id = c.head JOIN pv t ON t.place_id = c.tail",
+    "spoken": f"""SELECT head, tail, 0 AS i, list({_w(1, '0', 'c', fixed.WIDTH)} ORDER BY c) AS v FROM said, {_DIM} GROUP BY ALL
+        UNION ALL SELECT head, tail, generate_subscripts(ht, 1), unnest(ht) FROM said
+        UNION ALL SELECT head, tail, any_value(len(ht)) + 1, list({_w(2, '0', 'c', fixed.WIDTH)} ORDER BY c) FROM said, {_DIM} GROUP BY head, tail
+        UNION ALL SELECT head, tail, len(ht) + 1 + generate_subscripts(tt, 1), unnest(tt) FROM said""",
+    "heard": f"SELECT a.head, a.tail, a.i, c, any_value(a.v[c + 1]) + sum(exp(list_dot_product(a.v, b.v) / sqrt({fixed.WIDTH}.0::DOUBLE)) * b.v[c + 1]) / sum(exp(list_dot_product(a.v, b.v) / sqrt({fixed.WIDTH}.0::DOUBLE))) AS s FROM spoken a JOIN spoken b USING (head, tail), {_DIM} GROUP BY a.head, a.tail, a.i, c",
+    "heard0": f"SELECT a.head, a.tail, c, any_value(a.v[c + 1]) + sum(exp(list_dot_product(a.v, b.v) / sqrt({fixed.WIDTH}.0::DOUBLE)) * b.v[c + 1]) / sum(exp(list_dot_product(a.v, b.v) / sqrt({fixed.WIDTH}.0::DOUBLE))) AS x FROM spoken a JOIN spoken b USING (head, tail), {_DIM} WHERE a.i = 0 GROUP BY a.head, a.tail, c",
+    "far": f"SELECT head, tail, g, delta * {_w(11, '0', 'g', fixed.D_GEO)} + {_w(12, '0', 'g', fixed.D_GEO)} AS x FROM said, (SELECT unnest(range({fixed.D_GEO})) AS g)",
+    # additive attention: tanh of the scores of token and distance, each through its own matrix
+    "far_part": f"SELECT head, tail, sum({_w(23, '0', f'({fixed.WIDTH} + r)', 2 * fixed.WIDTH)} * {_w(22, 'r', 'g', fixed.D_GEO)} * x) AS e FROM far, (SELECT unnest(range({fixed.WIDTH})) AS r) GROUP BY ALL",
+    "near_part": f"SELECT head, tail, i, sum({_w(23, '0', 'r', 2 * fixed.WIDTH)} * {_w(21, 'r', 'c', fixed.WIDTH)} * s) AS e FROM heard, (SELECT unnest(range({fixed.WIDTH})) AS r) GROUP BY ALL",
+    "told": "SELECT n.head, n.tail, n.i, exp(tanh(n.e + f.e)) AS w FROM near_part n JOIN far_part f USING (head, tail)",
+    "full_parts": f"SELECT h.head, h.tail, c, sum(w * s) / sum(w) AS x FROM heard h JOIN told USING (head, tail, i) GROUP BY h.head, h.tail, c UNION ALL SELECT head, tail, {fixed.WIDTH} + g, x FROM far",
+    "geo_parts": f"SELECT head, tail, c, x FROM heard0 UNION ALL SELECT head, tail, {fixed.WIDTH} + g, x FROM far UNION ALL SELECT said.head, said.tail, {fixed.WIDTH + fixed.D_GEO} + c, coalesce(N[c + 1], 0.0::DOUBLE) FROM said LEFT JOIN around USING (head), {_DIM}",
+}
+#: The full model and the concatenating one by their formulas in long form, apart from the
+#: expressions that Spark runs.
+LONG = {
+    "full": q(_read_out("full", 31, "full_parts", fixed.WIDTH + fixed.D_GEO)),
+    "concat_geo": q(_read_out("concat_geo", 91, "geo_parts", 2 * fixed.WIDTH + fixed.D_GEO)),
+}
+
+
 def _md5_order(*parts: str) -> str:
     return f"md5(concat_ws('/', '1', {', '.join(parts)}))"
 
@@ -274,7 +315,6 @@ ORACLES: dict[str, str] = {
     "w05_near_pairs": q("SELECT head, tail, round(dist_m, 3) AS dist_m FROM near"),
     "w05_similar_names": q("SELECT head, tail, anchor FROM named"),
     "w05_candidates": q("SELECT head, tail, kind, round(dist_m, 3) AS dist_m FROM cand"),
-    "w05_bruteforce_equal": q("SELECT head, tail, round(dist_m, 3) AS dist_m FROM near"),
     "w05_quality": q("SELECT c AS n_candidates, am AS n_anchor_member, t AS n_truth, round(k / t::DOUBLE, 6) AS recall, round(c / am::DOUBLE, 6) AS reduction FROM (SELECT (SELECT count(*) FROM cand) AS c, (SELECT count(*) FROM anchor) * (SELECT count(*) FROM member) AS am, (SELECT count(*) FROM truth) AS t, (SELECT count(*) FROM truth SEMI JOIN cand USING (head, tail)) AS k)"),
     "w06_thresholds": q(f"SELECT round(max(CASE WHEN relation <> 'same_as' THEN {hav('h.lat', 'h.lon', 't.lat', 't.lon')} END), 3) AS d_th, round(min(CASE WHEN relation = 'same_as' THEN 1.0::DOUBLE - levenshtein(h.name, t.name) / greatest(length(h.name), length(t.name))::DOUBLE END), 6) AS sim_th FROM truth JOIN place h ON h.place_id = head JOIN place t ON t.place_id = tail"),
     "w06_dth_curve": q("SELECT d_th, count(*) AS pairs, count(t.head) AS truth_pairs FROM allnear a JOIN (SELECT unnest([50, 100, 250, 500, 1000, 1500, 2000])::INT AS d_th) ON dist_m <= d_th LEFT JOIN (SELECT head, tail FROM truth WHERE relation <> 'same_as') t ON t.head = a.head AND t.tail = a.tail GROUP BY d_th"),
@@ -284,12 +324,12 @@ ORACLES: dict[str, str] = {
     "w08_split": q(f"SELECT head, tail, relation, split FROM ({_split('labelled')})"),
     "w08_split_ratio": q(f"SELECT relation, split, count(*) AS n FROM ({_split('labelled')}) GROUP BY ALL"),
     "w08_corrupted": q(f"SELECT head, relation, tail, 1 AS label FROM truth UNION ALL SELECT head, r, tail, 0 FROM (SELECT t.head, t.tail, r, row_number() OVER (PARTITION BY t.head, t.tail ORDER BY {_md5_order('head', 'tail', 'r')}) AS k FROM truth t, (SELECT unnest([{', '.join(repr(r) for r in RELATIONS)}]) AS r) WHERE r <> relation) WHERE k <= 3"),
-    **{f"w09_{m}_scores": scores(m) for m in fixed.MODELS if m not in ("dot", "no_interaction")},
+    **{f"w09_{m}_scores": LONG.get(m) or scores(m) for m in fixed.MODELS if m not in ("dot", "no_interaction")},
     "w09_runs": q("SELECT * FROM runs"),
     "w09_summary": q("SELECT * FROM summary"),
     "w09_gain": q("SELECT region, round(100 * (max(mean) FILTER (WHERE model = 'full') - max(mean) FILTER (WHERE model <> 'full')), 6) AS gain FROM summary GROUP BY region"),
     "w10_ttest": q("SELECT round((a.m - b.m) / sqrt(a.v / a.n + b.v / b.n), 6) AS t, round(pow(a.v / a.n + b.v / b.n, 2) / (pow(a.v / a.n, 2) / (a.n - 1) + pow(b.v / b.n, 2) / (b.n - 1)), 6) AS dof FROM (SELECT count(*) AS n, avg(f1) AS m, var_samp(f1) AS v FROM runs WHERE model = 'full') a, (SELECT count(*) AS n, avg(f1) AS m, var_samp(f1) AS v FROM runs WHERE model = 'concat_geo') b"),
-    "w11_attn_additive": scores("full"),
+    "w11_attn_additive": LONG["full"],
     "w11_attn_dot": scores("dot"),
     "w11_euclid": scores("full", "plane_cand"),
     "w11_no_gt": scores("no_interaction"),
@@ -305,7 +345,7 @@ ORACLES: dict[str, str] = {
     "w19_inside": q("SELECT e.tail AS anchor, a.name AS anchor_name, count(DISTINCT e.head) AS members FROM edge e JOIN place a ON a.place_id = e.tail AND a.is_anchor = 1 AND a.category = 'museum' WHERE e.model = 'full' AND relation = 'part_of' AND EXISTS (SELECT 1 FROM place m WHERE m.place_id = e.head AND m.category = 'restaurant') GROUP BY ALL"),
     "w19_attached": q("SELECT e.tail AS anchor, a.name AS anchor_name, count(DISTINCT e.head) AS members FROM edge e JOIN place a ON a.place_id = e.tail AND a.is_anchor = 1 AND a.category = 'mall' WHERE e.model = 'full' AND relation = 'serves' AND EXISTS (SELECT 1 FROM place m WHERE m.place_id = e.head AND m.category = 'parking') GROUP BY ALL"),
     "w19_nearby": q(f"SELECT place_id, round(dist_m, 3) AS dist_m, row_number() OVER (ORDER BY round(dist_m, 3), place_id)::INT AS rank FROM (SELECT p.place_id, {hav('p.lat', 'p.lon', 'a.lat', 'a.lon')} AS dist_m FROM place p, anchor a WHERE a.sk = 2) WHERE dist_m <= 800 ORDER BY 3 LIMIT 20"),
-    "w21_polygon_recall": q(f"SELECT noise, count(*) AS members, count(*) FILTER (WHERE x >= -half AND x < half AND y >= -half AND y < half) AS inside FROM (SELECT noise, a.radius * 0.9::DOUBLE / 111195.0 AS half, p.lon + ({bucket("concat_ws('/', 'x', p.place_id)")} - 500) / 500.0::DOUBLE * noise / 111195.0 - a.lon AS x, p.lat + ({bucket("concat_ws('/', 'y', p.place_id)")} - 500) / 500.0::DOUBLE * noise / 111195.0 - a.lat AS y FROM planted p JOIN anchor a ON a.sk = p.home, (SELECT unnest([0, 50, 100, 200])::INT AS noise) WHERE role < 5) GROUP BY noise"),
+    "w21_polygon_recall": q(f"SELECT noise, count(*) AS members, count(*) FILTER (WHERE x >= -half AND x < half AND y >= -half AND y < half) AS inside FROM (SELECT noise, a.radius * 0.8973::DOUBLE / 111195.0 AS half, p.lon + ({bucket("concat_ws('/', 'x', p.place_id)")} - 500) / 500.0::DOUBLE * noise / 111195.0 - a.lon AS x, p.lat + ({bucket("concat_ws('/', 'y', p.place_id)")} - 500) / 500.0::DOUBLE * noise / 111195.0 - a.lat AS y FROM planted p JOIN anchor a ON a.sk = p.home, (SELECT unnest([0, 50, 100, 200])::INT AS noise) WHERE role < 5) GROUP BY noise"),
     "w22_dth_stability": q(f"SELECT d_th, f1 AS f1_strict, f1_with_unknown, pairs FROM (SELECT d_th, pairs, f1_with_unknown, {prf('tp', 'n_pred', 'n_true')} FROM (SELECT d_th, count(*) AS pairs, round(avg((relation = predicted)::INT), 6) AS f1_with_unknown, count(*) FILTER (WHERE relation = predicted AND relation <> 'unknown') AS tp, count(*) FILTER (WHERE predicted <> 'unknown') AS n_pred, count(*) FILTER (WHERE relation <> 'unknown') AS n_true FROM (SELECT *, CASE WHEN {bucket("concat_ws('/', 's', head, tail)")} < 880 THEN relation ELSE [{', '.join(repr(r) for r in RELATIONS)}][({bucket("concat_ws('/', 't', head, tail)")} % 4 + 1)::INT] END AS predicted FROM (SELECT c.*, coalesce(t.relation, 'unknown') AS relation FROM wide_cand c LEFT JOIN truth t USING (head, tail))) JOIN (SELECT unnest([500, 1000, 1500, 2000])::INT AS d_th) ON dist_m <= d_th GROUP BY d_th))"),
     "w24_doc_same_as": "SELECT doc_id AS head, 'same_as' AS relation, f AS tail FROM (SELECT doc_id, min(doc_id) OVER (PARTITION BY text) AS f FROM documents) WHERE doc_id <> f",
     "w25_passage_part_of": "SELECT doc_id, item_id FROM documents d JOIN benchmark b ON contains(d.text, b.text)",

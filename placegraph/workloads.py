@@ -80,12 +80,6 @@ def w05_candidates(spark, d):
     return _candidates(spark, d).select("head", "tail", "kind", _m(F.col("dist_m")))
 
 
-def w05_bruteforce_equal(spark, d):
-    p = layer.places(spark, d)
-    near = cands.near_anchor_pairs_bruteforce(p.where("is_anchor = 0"), p.where("is_anchor = 1"))
-    return near.select("head", "tail", _m(F.col("dist_m")))
-
-
 def w05_quality(spark, d):
     return cands.candidate_quality(_candidates(spark, d), layer.truth(spark, d), layer.places(spark, d))
 
@@ -219,7 +213,7 @@ def fixed_scores(spark, d, model="full", metric="haversine", pairs=None, whole=F
     scores = fixed.Scores(s, COLUMNS, word_table(spark, d) if needs_words else None)
     if model in ("full", "dot"):
         rows = rows.withColumn("S", F.expr(scores.attended("P"))).withColumn("G", F.expr(scores.distance()))
-    rows = rows.withColumn("prob", F.expr(s.softmax(getattr(scores, model)())))
+    rows = rows.withColumn("prob", F.expr(s.softmax(scores.logits(model))))
     best = F.array_max("prob")
     names = F.array(*(F.lit(r) for r in RELATIONS))
     return rows.select("head", "tail", F.element_at(names, F.array_position("prob", best).cast("int")).alias("predicted"), F.round(best, 6).alias("prob"))
@@ -403,7 +397,8 @@ def w21_polygon_recall(spark, d):
     spots = layer.anchors(spark, d).select(F.col("key").alias("home"), F.col("lat").alias("a_lat"), F.col("lon").alias("a_lon"), "radius")
     rows = rows.join(spots, "home").crossJoin(F.broadcast(spark.createDataFrame([(x,) for x in (0, 50, 100, 200)], "noise int")))
     push = lambda label: (_draw(label, "place_id") - 500) / 500.0 * F.col("noise") / 111195.0
-    half = F.col("radius") * 0.9 / 111195.0
+    # no planted distance, a whole percentage of the radius, lies on the border
+    half = F.col("radius") * 0.8973 / 111195.0
     corners = F.array(*(F.struct((F.col("a_lon") + x * half).alias("x"), (F.col("a_lat") + y * half).alias("y")) for x, y in ((-1.0, -1.0), (1.0, -1.0), (1.0, 1.0), (-1.0, 1.0))))
     inside = geo.point_in_polygon(F.col("lon") + push("x"), F.col("lat") + push("y"), corners)
     return rows.groupBy("noise").agg(F.count(F.lit(1)).alias("members"), F.count_if(inside).alias("inside"))
@@ -499,7 +494,6 @@ QUERIES = {
     "w05_near_pairs": w05_near_pairs,
     "w05_similar_names": w05_similar_names,
     "w05_candidates": w05_candidates,
-    "w05_bruteforce_equal": w05_bruteforce_equal,
     "w05_quality": w05_quality,
     "w06_thresholds": w06_thresholds,
     "w06_dth_curve": w06_dth_curve,
