@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
@@ -110,3 +110,12 @@ def dataset_stats(places: DataFrame) -> DataFrame:
         share("address").alias("address_pct"),
     )
 
+
+
+def tail_ranking(scored: DataFrame, truth: DataFrame) -> DataFrame:
+    """Mean reciprocal rank and hits of the true tails among the tails scored for a head and
+    relation; rows ``head, tail, relation, prob``. Ties: the smaller tail comes first."""
+    order = Window.partitionBy("head", "relation").orderBy(F.col("prob").desc(), "tail")
+    ranked = scored.withColumn("r", F.row_number().over(order)).join(truth.select("head", "relation", "tail"), ["head", "relation", "tail"], "left_semi")
+    share = lambda c: F.round(F.avg(c), 6)
+    return ranked.groupBy("relation").agg(F.count(F.lit(1)).alias("n"), share(1.0 / F.col("r")).alias("mrr"), share((F.col("r") <= 1).cast("int")).alias("hits1"), share((F.col("r") <= 3).cast("int")).alias("hits3"))

@@ -32,7 +32,14 @@ def extend(edges: DataFrame, propagate: tuple[str, ...] = ("part_of",), closure:
         comp = components(same.select(F.col("head").alias("a"), F.col("tail").alias("b")))
         weakest = same.join(comp.toDF("head", "component"), "head").groupBy("component").agg(F.min("prob").alias("p_same"))
         comp = comp.join(weakest, "component")
-        twins = comp.select(F.col("node").alias("x"), "component", "p_same").join(comp.select(F.col("node").alias("y"), "component"), "component").where("x <> y").select("x", "y", "p_same")
+        # through the component, never pair by pair: a node that lacks an edge takes it with
+        # the best premise of its component, which cannot be its own
+        held = edges.where(F.col("relation").isin(*propagate)).select(F.col("head").alias("node"), "relation", "tail", "prob")
+        kept = held.join(comp, "node").groupBy("component", "relation", "tail").agg(F.max("prob").alias("best"))
+        prob = F.col("p_same") * F.col("best") if combine == "product" else F.least(F.col("p_same"), F.col("best"))
+        derived = comp.join(kept, "component").where("node <> tail").select(F.col("node").alias("head"), "relation", "tail", prob.alias("prob"))
+        new = derived.join(edges, ["head", "relation", "tail"], "left_anti").withColumn("origin", F.lit("extended"))
+        return edges.unionByName(new.select(EDGE))
     else:
         twins = same.select(F.col("head").alias("x"), F.col("tail").alias("y"), F.col("prob").alias("p_same")).unionByName(same.select(F.col("tail").alias("x"), F.col("head").alias("y"), F.col("prob").alias("p_same")))
     held = edges.where(F.col("relation").isin(*propagate)).select(F.col("head").alias("y"), "relation", "tail", "prob")

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 from placegraph.functions.dialect import DuckSql
 from placegraph.functions.geo import GEOHASH_ALPHABET
 from placegraph.models import fixed
@@ -117,6 +119,36 @@ CTE["edge0"] = "SELECT head, relation, tail, prob, model, 'model' AS origin FROM
 CTE |= _repair("edge0") | _repair("ext")
 
 
+# The same for the edges of every region, of the full model alone, and with planted equalities
+# of anchors and members.
+CTE["stored_any"] = f"""SELECT *, CASE WHEN {bucket("concat_ws('/', 'r', model, run, head, tail)")} < {STORED["full"]} THEN relation ELSE [{", ".join(repr(r) for r in RELATIONS)}][({bucket("concat_ws('/', 'o', model, run, head, tail)")} % 4 + 1)::INT] END AS predicted FROM (SELECT head, tail, relation, 'full' AS model, 0 AS run FROM labelled)"""
+CTE["edge_any"] = CTE["edge"].replace("FROM stored ", "FROM stored_any ")
+for _name in ("same2", "derived", "ext", "edge0"):
+    _sql = CTE[_name]
+    for _used in ("edge", "same2", "derived"):
+        _sql = re.sub(rf"\b(FROM|JOIN) {_used}\b", rf"\1 {_used}_any", _sql)
+    CTE[f"{_name}_any"] = _sql
+CTE["planted_equal"] = f"""SELECT tail AS head, 'same_as' AS relation, head AS tail, ({bucket("concat_ws('/', 'f', head, tail)")} % 500 + 500) / 1000.0::DOUBLE AS prob, model, origin FROM SOURCE WHERE relation = 'part_of' AND {bucket("concat_ws('/', 'e', head, tail)")} < 50"""
+for _name in ("edge0", "edge0_any"):
+    CTE[f"{_name}_eq"] = f"SELECT head, relation, tail, prob, model, origin FROM {_name} UNION ALL " + CTE["planted_equal"].replace("SOURCE", _name)
+del CTE["planted_equal"]
+CTE |= _repair("edge0_any") | _repair("ext_any") | _repair("edge0_eq") | _repair("edge0_any_eq")
+# Greedy repair, a few rounds of it: what no open edge beats stays, and what it beats goes.
+_SIDES = "w.head AS wh, w.relation AS wr, w.tail AS wt, l.head AS lh, l.relation AS lr, l.tail AS lt"
+CTE["fight"] = " UNION ".join(
+    re.sub(r"SELECT DISTINCT l\.head, l\.relation, l\.tail, l\.model", f"SELECT DISTINCT {_SIDES}", part) for part in (CTE["edge0_any_lost1"], CTE["edge0_any_lost2"])
+)
+CTE["open_0"] = "SELECT head, relation, tail FROM edge0_any"
+GREEDY_ROUNDS = 7
+for _k in range(GREEDY_ROUNDS):
+    _open = f"open_{_k}"
+    CTE[f"live_{_k}"] = f"SELECT f.* FROM fight f JOIN {_open} w ON (w.head, w.relation, w.tail) = (wh, wr, wt) JOIN {_open} l ON (l.head, l.relation, l.tail) = (lh, lr, lt)"
+    CTE[f"safe_{_k}"] = f"SELECT * FROM {_open} EXCEPT SELECT lh, lr, lt FROM live_{_k}"
+    CTE[f"open_{_k + 1}"] = f"SELECT * FROM {_open} EXCEPT SELECT * FROM safe_{_k} EXCEPT SELECT lh, lr, lt FROM live_{_k} JOIN safe_{_k} w ON (w.head, w.relation, w.tail) = (wh, wr, wt)"
+# equality through whole components, for the closure of the extension
+CTE["reach"] = "SELECT x AS node, x AS other FROM same2_any UNION SELECT r.node, s.y FROM reach r JOIN same2_any s ON s.x = r.other"
+
+
 def _geohash(precision: int, lat: str = "lat", lon: str = "lon") -> str:
     bits = 5 * precision
     nx, ny = (bits + 1) // 2, bits // 2
@@ -139,7 +171,6 @@ for _p in range(5, 10):
 
 def q(final: str) -> str:
     """``final`` with all tables it needs, in order."""
-    import re
 
     def needed(sql: str) -> list[str]:
         return [n for n in CTE if re.search(rf"\b{n}\b", sql)]
@@ -155,7 +186,7 @@ def q(final: str) -> str:
 
     for n in needed(final):
         visit(n)
-    return ("WITH " + ",\n".join(f"{n} AS ({CTE[n]})" for n in order) + "\n" if order else "") + final
+    return ("WITH RECURSIVE " + ",\n".join(f"{n} AS {'MATERIALIZED ' if n.startswith(('open_', 'live_', 'safe_', 'fight')) else ''}({CTE[n]})" for n in order) + "\n" if order else "") + final
 
 
 def _words_sql(r: str) -> list[str]:
@@ -243,14 +274,23 @@ def _w(seed: int, i: str, j: str, columns: int) -> str:
     return f"(((31 * {i} + 17 * {j} + {7 * seed}) % 101 - 50) / 100.0::DOUBLE / sqrt({columns}.0::DOUBLE) * 3)"
 
 
-def _read_out(model: str, seed: int, parts: str, width: int) -> str:
-    """Two layers and a softmax over rows ``head, tail, c, x`` of the table ``parts``."""
+def _logit(model: str, seed: int, parts: str, width: int) -> str:
+    """Two layers over rows ``head, tail, c, x`` of the table ``parts``: the power of each logit."""
     mean, spread = fixed.CENTRES[model]
     at = lambda values: "CASE k " + " ".join(f"WHEN {k} THEN {v!r}::DOUBLE" for k, v in enumerate(values)) + " END"
-    names = "CASE k " + " ".join(f"WHEN {k} THEN '{r}'" for k, r in enumerate(RELATIONS)) + " END"
     hidden = f"SELECT head, tail, r, tanh(sum(x * {_w(seed, 'r', 'c', width)}) + any_value({_w(seed + 1, '0', 'r', fixed.HIDDEN)})) AS h FROM {parts}, (SELECT unnest(range({fixed.HIDDEN})) AS r) GROUP BY ALL"
-    logit = f"SELECT head, tail, k, exp((sum(h * {_w(seed + 2, 'k', 'r', fixed.HIDDEN)}) + any_value({_w(seed + 3, '0', 'k', len(RELATIONS))}) - any_value({at(mean)})) / any_value({at(spread)})) AS e FROM ({hidden}), (SELECT unnest(range({len(RELATIONS)})) AS k) GROUP BY ALL"
-    return f"SELECT head, tail, arg_max({names}, e) AS predicted, round(max(e) / sum(e), 6) AS prob FROM ({logit}) GROUP BY ALL"
+    return f"SELECT head, tail, k, exp((sum(h * {_w(seed + 2, 'k', 'r', fixed.HIDDEN)}) + any_value({_w(seed + 3, '0', 'k', len(RELATIONS))}) - any_value({at(mean)})) / any_value({at(spread)})) AS e FROM ({hidden}), (SELECT unnest(range({len(RELATIONS)})) AS k) GROUP BY ALL"
+
+
+_NAMES = "CASE k " + " ".join(f"WHEN {k} THEN '{r}'" for k, r in enumerate(RELATIONS)) + " END"
+
+
+def _read_out(model: str, seed: int, parts: str, width: int) -> str:
+    return f"SELECT head, tail, arg_max({_NAMES}, e) AS predicted, round(max(e) / sum(e), 6) AS prob FROM ({_logit(model, seed, parts, width)}) GROUP BY ALL"
+
+
+def _per_relation_prob(model: str, seed: int, parts: str, width: int) -> str:
+    return f"SELECT head, tail, {_NAMES} AS relation, round(e / sum(e) OVER (PARTITION BY head, tail), 6) AS prob FROM ({_logit(model, seed, parts, width)})"
 
 
 _DIM = f"(SELECT unnest(range({fixed.WIDTH})) AS c)"
@@ -271,6 +311,8 @@ CTE |= {
     "full_parts": f"SELECT h.head, h.tail, c, sum(w * s) / sum(w) AS x FROM heard h JOIN told USING (head, tail, i) GROUP BY h.head, h.tail, c UNION ALL SELECT head, tail, {fixed.WIDTH} + g, x FROM far",
     "geo_parts": f"SELECT head, tail, c, x FROM heard0 UNION ALL SELECT head, tail, {fixed.WIDTH} + g, x FROM far UNION ALL SELECT said.head, said.tail, {fixed.WIDTH + fixed.D_GEO} + c, coalesce(N[c + 1], 0.0::DOUBLE) FROM said LEFT JOIN around USING (head), {_DIM}",
 }
+_RANKED = "SELECT p.*, row_number() OVER (PARTITION BY head, relation ORDER BY prob DESC, tail) AS r FROM relation_prob p"
+CTE["relation_prob"] = _per_relation_prob("full", 31, "full_parts", fixed.WIDTH + fixed.D_GEO)
 #: The full model and the concatenating one by their formulas in long form, apart from the
 #: expressions that Spark runs.
 LONG = {
@@ -339,11 +381,24 @@ ORACLES: dict[str, str] = {
     "w13_confusion": q(f"SELECT relation, {', '.join(f'''count(*) FILTER (WHERE predicted = '{r}') AS {r}''' for r in RELATIONS)} FROM stored WHERE model = 'full' AND run = 0 GROUP BY relation"),
     "w14_extend": q(f"SELECT {_EDGE} FROM ext WHERE model = 'full'"),
     "w15_repair_containers": q(f"SELECT {_EDGE} FROM ({_gone('edge0', 'edge0_lost1')}) WHERE model = 'full'"),
-    "w15_repair_anchor": q(f"SELECT {_EDGE} FROM ({_gone('edge0', 'edge0_lost2')}) WHERE model = 'full'"),
+    "w15_repair_anchor": q(f"SELECT {_EDGE} FROM ({_gone('edge0_eq', 'edge0_eq_lost2')}) WHERE model = 'full'"),
+    "w15_repair_anchor_all": q(f"SELECT {_EDGE} FROM ({_gone('edge0_any_eq', 'edge0_any_eq_lost2')})"),
+    "w14_extend_all": q(f"SELECT {_EDGE} FROM ext_any"),
+    "w14_extend_closure": q("SELECT DISTINCT head, relation, tail, 'model' AS origin FROM edge_any UNION ALL SELECT DISTINCT r.node, 'part_of', e.tail, 'extended' FROM reach r JOIN edge_any e ON e.head = r.other AND e.relation = 'part_of' WHERE r.node <> r.other AND r.node <> e.tail AND NOT EXISTS (SELECT 1 FROM edge_any x WHERE x.head = r.node AND x.relation = 'part_of' AND x.tail = e.tail)"),
+    "w15_repair_containers_all": q(f"SELECT {_EDGE} FROM ({_gone('edge0_any', 'edge0_any_lost1')})"),
+    "w15_refine_all": q(f"SELECT {_EDGE} FROM ({_gone('ext_any', 'ext_any_lost1', 'ext_any_lost2')})"),
+    "w15_greedy": q(f"SELECT {_EDGE} FROM edge0_any SEMI JOIN ({' UNION ALL '.join(f'SELECT * FROM safe_{k}' for k in range(GREEDY_ROUNDS))}) kept USING (head, relation, tail)"),
     "w15_refine": q(f"SELECT {_EDGE} FROM ({_gone('ext', 'ext_lost1', 'ext_lost2')}) WHERE model = 'full'"),
+    "m20a_tail_ranking": q(f"SELECT relation, count(*) AS n, round(avg(1.0::DOUBLE / r), 6) AS mrr, round(avg((r <= 1)::INT), 6) AS hits1, round(avg((r <= 3)::INT), 6) AS hits3 FROM ({_RANKED}) JOIN truth USING (head, relation, tail) GROUP BY relation"),
+    "o26_confusion": q(f"SELECT relation, {', '.join(f"count(*) FILTER (WHERE predicted = '{r}') AS {r}" for r in RELATIONS)} FROM (SELECT head, tail, relation FROM labelled) JOIN ({_read_out('full', 31, 'full_parts', fixed.WIDTH + fixed.D_GEO)}) USING (head, tail) GROUP BY relation"),
+    "o27_prf": q(f"SELECT relation, {prf('tp', 'n_pred', 'n_true')} FROM (SELECT k.relation, count(*) FILTER (WHERE l.relation = k.relation AND predicted = k.relation) AS tp, count(*) FILTER (WHERE predicted = k.relation) AS n_pred, count(*) FILTER (WHERE l.relation = k.relation) AS n_true FROM (SELECT head, tail, relation FROM labelled) l JOIN ({_read_out('full', 31, 'full_parts', fixed.WIDTH + fixed.D_GEO)}) USING (head, tail), (SELECT unnest(['part_of', 'same_as', 'serves']) AS relation) k GROUP BY k.relation)"),
+    "w12_presets": q(f"SELECT preset, count(*) AS pairs, sum(layers * (3 * n * width * width + 2 * n * n * width) + n * 64 * width)::BIGINT AS multiply_adds FROM (SELECT least(h.n + t.n + 3, 128) AS n FROM cand JOIN (SELECT place_id, len({words("concat_ws(' ', name, category, address)")}) AS n FROM place) h ON h.place_id = head JOIN (SELECT place_id, len({words("concat_ws(' ', name, category, address)")}) AS n FROM place) t ON t.place_id = tail), (VALUES ('base', 1, 24), ('small', 1, 12), ('alt', 1, 24), ('large', 2, 40)) p(preset, layers, width) GROUP BY preset"),
+    "w23_address_masking": q(f"SELECT relation, masked, count(*) AS pairs, count(*) FILTER (WHERE len(list_intersect(list_distinct(own), list_distinct(anchor_words))) = len(list_distinct(anchor_words))) AS named FROM (SELECT l.relation, masked, list_concat(list_concat({words('h.name')}, {words('h.category')}), CASE WHEN {bucket("concat('mask/', h.place_id)", '100')} < masked THEN [] ELSE {words('h.address')} END) AS own, {words('t.name')} AS anchor_words FROM labelled l JOIN place h ON h.place_id = l.head JOIN place t ON t.place_id = l.tail, (SELECT unnest([0, 20, 40, 60, 80, 100])::INT AS masked) WHERE l.kind = 'near') GROUP BY ALL"),
     "w18_encoder_work": q(f"SELECT unnest(['pair', 'per_relation', 'siamese']) AS kind, unnest([n, 4 * n, 4 * n + tails]) AS calls, unnest([sq, 4 * sqr, 4 * sqh + sqt])::BIGINT AS squared_tokens FROM (SELECT count(*) AS n, sum(pow(h.n + t.n + 3, 2))::BIGINT AS sq, sum(pow(h.n + t.n + 7, 2))::BIGINT AS sqr, sum(pow(h.n + 6, 2))::BIGINT AS sqh FROM cand JOIN (SELECT place_id, len({words("concat_ws(' ', name, category, address)")}) AS n FROM place) h ON h.place_id = head JOIN (SELECT place_id, len({words("concat_ws(' ', name, category, address)")}) AS n FROM place) t ON t.place_id = tail), (SELECT count(*) AS tails, sum(pow(len({words("concat_ws(' ', name, category, address)")}) + 2, 2))::BIGINT AS sqt FROM place SEMI JOIN (SELECT tail AS place_id FROM cand) USING (place_id))"),
     "w19_inside": q("SELECT e.tail AS anchor, a.name AS anchor_name, count(DISTINCT e.head) AS members FROM edge e JOIN place a ON a.place_id = e.tail AND a.is_anchor = 1 AND a.category = 'museum' WHERE e.model = 'full' AND relation = 'part_of' AND EXISTS (SELECT 1 FROM place m WHERE m.place_id = e.head AND m.category = 'restaurant') GROUP BY ALL"),
     "w19_attached": q("SELECT e.tail AS anchor, a.name AS anchor_name, count(DISTINCT e.head) AS members FROM edge e JOIN place a ON a.place_id = e.tail AND a.is_anchor = 1 AND a.category = 'mall' WHERE e.model = 'full' AND relation = 'serves' AND EXISTS (SELECT 1 FROM place m WHERE m.place_id = e.head AND m.category = 'parking') GROUP BY ALL"),
+    "w19_inside_all": q("SELECT e.tail AS anchor, a.name AS anchor_name, count(DISTINCT e.head) AS members FROM edge_any e JOIN place a ON a.place_id = e.tail AND a.is_anchor = 1 AND a.category = 'museum' WHERE e.model = 'full' AND relation = 'part_of' AND EXISTS (SELECT 1 FROM place m WHERE m.place_id = e.head AND m.category = 'restaurant') GROUP BY ALL"),
+    "w19_attached_all": q("SELECT e.tail AS anchor, a.name AS anchor_name, count(DISTINCT e.head) AS members FROM edge_any e JOIN place a ON a.place_id = e.tail AND a.is_anchor = 1 AND a.category = 'mall' WHERE e.model = 'full' AND relation = 'serves' AND EXISTS (SELECT 1 FROM place m WHERE m.place_id = e.head AND m.category = 'parking') GROUP BY ALL"),
     "w19_nearby": q(f"SELECT place_id, round(dist_m, 3) AS dist_m, row_number() OVER (ORDER BY round(dist_m, 3), place_id)::INT AS rank FROM (SELECT p.place_id, {hav('p.lat', 'p.lon', 'a.lat', 'a.lon')} AS dist_m FROM place p, anchor a WHERE a.sk = 2) WHERE dist_m <= 800 ORDER BY 3 LIMIT 20"),
     "w21_polygon_recall": q(f"SELECT noise, count(*) AS members, count(*) FILTER (WHERE x >= -half AND x < half AND y >= -half AND y < half) AS inside FROM (SELECT noise, a.radius * 0.8973::DOUBLE / 111195.0 AS half, p.lon + ({bucket("concat_ws('/', 'x', p.place_id)")} - 500) / 500.0::DOUBLE * noise / 111195.0 - a.lon AS x, p.lat + ({bucket("concat_ws('/', 'y', p.place_id)")} - 500) / 500.0::DOUBLE * noise / 111195.0 - a.lat AS y FROM planted p JOIN anchor a ON a.sk = p.home, (SELECT unnest([0, 50, 100, 200])::INT AS noise) WHERE role < 5) GROUP BY noise"),
     "w22_dth_stability": q(f"SELECT d_th, f1 AS f1_strict, f1_with_unknown, pairs FROM (SELECT d_th, pairs, f1_with_unknown, {prf('tp', 'n_pred', 'n_true')} FROM (SELECT d_th, count(*) AS pairs, round(avg((relation = predicted)::INT), 6) AS f1_with_unknown, count(*) FILTER (WHERE relation = predicted AND relation <> 'unknown') AS tp, count(*) FILTER (WHERE predicted <> 'unknown') AS n_pred, count(*) FILTER (WHERE relation <> 'unknown') AS n_true FROM (SELECT *, CASE WHEN {bucket("concat_ws('/', 's', head, tail)")} < 880 THEN relation ELSE [{', '.join(repr(r) for r in RELATIONS)}][({bucket("concat_ws('/', 't', head, tail)")} % 4 + 1)::INT] END AS predicted FROM (SELECT c.*, coalesce(t.relation, 'unknown') AS relation FROM wide_cand c LEFT JOIN truth t USING (head, tail))) JOIN (SELECT unnest([500, 1000, 1500, 2000])::INT AS d_th) ON dist_m <= d_th GROUP BY d_th))"),

@@ -99,7 +99,10 @@ def o22(spark, d):
 
 
 def o22_approx(spark, d):
-    return _near(spark, d).agg(F.approx_count_distinct("head", 0.02).alias("members"), F.expr("hll_sketch_estimate(hll_sketch_agg(head))").alias("hll"))
+    """Whether the sketches come within five percent of the exact count."""
+    one = _near(spark, d).agg(F.countDistinct("head").alias("n"), F.approx_count_distinct("head", 0.01).alias("a"), F.expr("hll_sketch_estimate(hll_sketch_agg(head))").alias("h"))
+    close = lambda c: F.abs(F.col(c) - F.col("n")) <= 0.05 * F.col("n")
+    return one.select(close("a").alias("approx_close"), close("h").alias("hll_close"))
 
 
 def _grouped(how):
@@ -122,7 +125,11 @@ def o28(spark, d):
 
 
 def o28_approx(spark, d):
-    return _near(spark, d).agg(F.percentile_approx("dist_m", 0.5, 1000).alias("median"), F.expr("kll_sketch_get_quantile_double(kll_sketch_agg_double(dist_m), 0.5D)").alias("kll"))
+    """Whether the sketches' medians lie between the exact 48 and 52 percent quantiles."""
+    q = F.percentile("dist_m", F.array(F.lit(0.48), F.lit(0.52)))
+    one = _near(spark, d).agg(q.alias("q"), F.percentile_approx("dist_m", 0.5, 1000).alias("a"), F.expr("kll_sketch_get_quantile_double(kll_sketch_agg_double(dist_m), 0.5D)").alias("k"))
+    close = lambda c: F.col(c).between(F.col("q")[0], F.col("q")[1])
+    return one.select(close("a").alias("approx_close"), close("k").alias("kll_close"))
 
 
 def o30(spark, d):
@@ -267,6 +274,8 @@ ORACLES = {
     "o23_rollup": q("SELECT region, category, count(*) AS n FROM (SELECT region, coalesce(category, 'none') AS category FROM place) GROUP BY ROLLUP (region, category)"),
     "o24_cube": q("SELECT region, category, count(*) AS n FROM (SELECT region, coalesce(category, 'none') AS category FROM place) GROUP BY CUBE (region, category)"),
     "o25_grouping_sets": q("SELECT region, is_anchor, count(*) AS n FROM place GROUP BY GROUPING SETS ((region), (is_anchor), ())"),
+    "o22_approx": "SELECT true AS approx_close, true AS hll_close",
+    "o28_approx": "SELECT true AS approx_close, true AS kll_close",
     "o28_quantiles": q(f"SELECT tail, round(quantile_cont(dist_m, 0.5), 3) AS median, round(quantile_cont(dist_m, 0.9), 3) AS p90 FROM {_N} GROUP BY 1"),
     "o30_rank_anchors": q(f"SELECT head, tail, (row_number() OVER ({_W}))::INT AS rn, (rank() OVER (PARTITION BY tail ORDER BY dist_m))::INT AS rk, (dense_rank() OVER (PARTITION BY tail ORDER BY dist_m))::INT AS dr, (ntile(4) OVER ({_W}))::INT AS quarter, round(percent_rank() OVER (PARTITION BY tail ORDER BY dist_m), 6) AS pr FROM {_N}"),
     "o31_lag_gap": q(f"SELECT head, tail, round(dist_m - lag(dist_m) OVER ({_W}), 3) AS gap, lead(head) OVER ({_W}) AS after, first(head) OVER ({_W}) AS first FROM {_N}"),

@@ -149,7 +149,7 @@ def place_vectors(spark, d, whole=False) -> DataFrame:
     p = layer.places(spark, d)
     vectors = layer.word_vectors(spark, d, fixed.WIDTH)
     n = F.broadcast(vectors.agg(F.count(F.lit(1)).alias("n_buckets")))
-    v = F.broadcast(vectors)  # a bounded vocabulary
+    v = vectors  # Spark broadcasts it below its own size threshold
     fields, side = (("name", "category", "address"), PAIR - 3) if whole else (("name", "category"), fixed.SIDE)
     said = F.slice(F.concat(*(text.words(F.col(c)) for c in fields)), 1, side)
 
@@ -204,8 +204,9 @@ def word_table(spark, d) -> dict[str, list[list[float]]]:
     return {r: [rows[b] for b in bs] for r, bs in wanted.items()}
 
 
-def fixed_scores(spark, d, model="full", metric="haversine", pairs=None, whole=False) -> DataFrame:
-    """``head, tail, predicted, prob`` of a model with formula-given weights."""
+def fixed_scores(spark, d, model="full", metric="haversine", pairs=None, whole=False, every=False) -> DataFrame:
+    """``head, tail, predicted, prob`` of a model with formula-given weights, or a row for
+    ``every`` relation."""
     pairs = _candidates(spark, d, metric=metric) if pairs is None else pairs
     rows = pair_inputs(spark, d, pairs.select("head", "tail", "dist_m"), neighbours=model == "concat_geo", whole=whole)
     s = SparkSql()
@@ -216,9 +217,54 @@ def fixed_scores(spark, d, model="full", metric="haversine", pairs=None, whole=F
     rows = rows.withColumn("prob", F.expr(s.softmax(scores.logits(model))))
     best = F.array_max("prob")
     names = F.array(*(F.lit(r) for r in RELATIONS))
+    if every:
+        return rows.select("head", "tail", F.explode(F.arrays_zip(names.alias("relation"), "prob")).alias("x")).select("head", "tail", F.col("x.relation").alias("relation"), F.round("x.prob", 6).alias("prob"))
     return rows.select("head", "tail", F.element_at(names, F.array_position("prob", best).cast("int")).alias("predicted"), F.round(best, 6).alias("prob"))
 
 
+def m20a_tail_ranking(spark, d):
+    """Rank of the true tail among the candidate tails of a head, by relation."""
+    scored = cut(fixed_scores(spark, d, every=True))
+    return metrics.tail_ranking(scored, layer.truth(spark, d))
+
+
+def o26_confusion(spark, d):
+    said = cut(fixed_scores(spark, d)).select("head", "tail", "predicted")
+    return metrics.confusion(_labelled(spark, d).select("head", "tail", "relation").join(said, ["head", "tail"]), RELATIONS)
+
+
+def o27_prf(spark, d):
+    said = cut(fixed_scores(spark, d)).select("head", "tail", "predicted")
+    rows = cut(_labelled(spark, d).select("head", "tail", "relation").join(said, ["head", "tail"]))
+    edges = rows.where("predicted <> 'unknown'").select("head", F.col("predicted").alias("relation"), "tail")
+    return metrics.per_relation_prf(edges, layer.truth(spark, d).join(rows.select("head", "tail"), ["head", "tail"], "left_semi"))
+
+
+def w12_presets(spark, d):
+    """Multiplications of each encoder preset over all candidate pairs: layers of attention
+    (three projections, scores and mixing) after the projection of 64-wide word vectors."""
+    from placegraph.models.nets import PRESETS
+
+    size = layer.places(spark, d).select("place_id", F.size(text.words(F.concat_ws(" ", "name", "category", "address"))).cast("bigint").alias("n"))
+    pairs = _candidates(spark, d).select("head", "tail").join(size.toDF("head", "nh"), "head").join(size.toDF("tail", "nt"), "tail")
+    lengths = pairs.groupBy(F.least(F.col("nh") + F.col("nt") + 3, F.lit(PAIR)).alias("n")).agg(F.count(F.lit(1)).alias("k"))  # at most PAIR rows
+    kinds = F.array(*(F.struct(F.lit(p).alias("preset"), F.lit(c["layers"]).alias("layers"), F.lit(c["width"]).alias("width")) for p, c in PRESETS.items()))
+    rows = lengths.select("n", "k", F.explode(kinds).alias("p")).select("n", "k", "p.*")
+    work = F.expr("k * (layers * (3 * n * width * width + 2 * n * n * width) + n * 64 * width)")
+    return rows.groupBy("preset").agg(F.sum("k").alias("pairs"), F.sum(work).alias("multiply_adds"))
+
+
+def w23_address_masking(spark, d):
+    """Pairs whose head still names its anchor while more and more addresses are left out."""
+    p = layer.places(spark, d)
+    h = p.select(F.col("place_id").alias("head"), F.concat(text.words(F.col("name")), text.words(F.col("category"))).alias("own"), text.words(F.col("address")).alias("street"), text.md5_bucket(F.concat(F.lit("mask/"), F.col("place_id").cast("string")), 100).alias("draw"))
+    t = p.select(F.col("place_id").alias("tail"), F.array_distinct(text.words(F.col("name"))).alias("wanted"))
+    rows = _labelled(spark, d).where("kind = 'near'").select("head", "tail", "relation").join(h, "head").join(t, "tail")
+    rows = rows.withColumn("masked", F.explode(F.array(*(F.lit(x) for x in (0, 20, 40, 60, 80, 100)))))
+    said = F.when(F.col("draw") < F.col("masked"), F.col("own")).otherwise(F.concat("own", "street"))
+    return rows.groupBy("relation", "masked").agg(F.count(F.lit(1)).alias("pairs"), F.count_if(F.size(F.array_except("wanted", said)) == 0).alias("named"))
+
+
 def w16_attention_weights(spark, d, kind="additive"):
     """Token weights of the pairs of one fuel stop: what the distance makes of the words."""
     pairs = _candidates(spark, d).where(F.col("tail") == layer.ANCHOR_BASE).select("head", "tail", "dist_m")
@@ -346,7 +392,11 @@ def w15_repair_anchor(spark, d, regions=CITIES):
 
 
 def _with_anchor_equalities(spark, d, regions=CITIES):
-    return stored_edges(spark, d, regions=regions)
+    """Stored edges with planted equalities of an anchor and one of its members."""
+    edges = stored_edges(spark, d, regions=regions)
+    wrong = edges.where((F.col("relation") == "part_of") & (_draw("e", "head", "tail") < 50))
+    prob = ((_draw("f", "head", "tail") % 500 + 500) / 1000.0).alias("prob")
+    return edges.unionByName(wrong.select(F.col("tail").alias("head"), F.lit("same_as").alias("relation"), F.col("head").alias("tail"), prob))
 
 
 def w15_refine(spark, d, regions=CITIES):
@@ -425,12 +475,24 @@ def w24_doc_same_as(spark, d):
     return docs.join(first, "digest").where("doc_id <> tail").select(F.col("doc_id").alias("head"), F.lit("same_as").alias("relation"), "tail")
 
 
-def w25_passage_part_of(spark, d):
-    """Benchmark passages inside documents: joined on the passage's first words, then tested."""
-    items = layer.table(spark, d, "benchmark").select("item_id", F.col("text").alias("passage"), F.expr("substring(text, 1, 24)").alias("start"))
+def w25_passage_part_of(spark, d, probe=24):
+    """Benchmark passages inside documents. A passage is looked up by its first ``probe``
+    characters (or by all, if it has fewer: each length is a join of its own) among the
+    distinct starts of documents; only ids travel, and texts are fetched for what was found."""
+    items = layer.table(spark, d, "benchmark").where("text <> ''").select("item_id", F.col("text").alias("passage"), F.xxhash64(F.substring("text", 1, probe)).alias("start"), F.least(F.length("text"), F.lit(probe)).alias("size"))
+    items = cut(items)
     docs = layer.table(spark, d, "documents").select("doc_id", "text")
-    windows = docs.select("doc_id", "text", F.explode(F.expr("array_distinct(transform(sequence(1, greatest(length(text) - 23, 1)), i -> substring(text, i, 24)))")).alias("start"))
-    hit = windows.join(F.broadcast(items), "start").where(F.col("text").contains(F.col("passage")))
+    sizes = sorted(r["size"] for r in items.select("size").distinct().collect())  # at most ``probe`` values
+    found = None
+    for n in sizes:
+        # by blocks of a text, as a place in a long text is found by counting from its start
+        within = f"transform(sequence(1, greatest(length(x) - {n - 1}, 1)), i -> xxhash64(substring(x, i, {n})))"
+        starts = F.expr(f"array_distinct(flatten(transform(sequence(0, length(text) div 400), b -> transform(array(substring(text, 400 * b + 1, {399 + n})), x -> {within})[0])))")
+        one = docs.select("doc_id", F.explode(starts).alias("start")).join(items.where(F.col("size") == n).select("item_id", "start"), "start").select("doc_id", "item_id")
+        found = one if found is None else found.unionByName(one)
+    if found is None:
+        return docs.select("doc_id", F.lit(0).cast("bigint").alias("item_id")).limit(0)
+    hit = cut(found.distinct()).join(docs, "doc_id").join(items.select("item_id", "passage"), "item_id").where(F.col("text").contains(F.col("passage")))
     return hit.select("doc_id", "item_id").distinct()
 
 
@@ -475,7 +537,7 @@ def w28_translation_scores(spark, d):
     edges = layer.table(spark, d, "lineitem").select("l_partkey", "l_suppkey").distinct()
     vectors = layer.word_vectors(spark, d, fixed.WIDTH)
     n = F.broadcast(vectors.agg(F.count(F.lit(1)).alias("n")))
-    v = F.broadcast(vectors)
+    v = vectors
     rows = edges.crossJoin(n).withColumn("hb", F.col("l_partkey") % F.col("n")).withColumn("tb", (F.col("l_suppkey") * 7 + 3) % F.col("n"))
     rows = rows.join(v.toDF("hb", "MH"), "hb").join(v.toDF("tb", "MT"), "tb")
     s = SparkSql()
@@ -525,6 +587,11 @@ QUERIES = {
     "w15_greedy": w15_greedy,
     # the queries above and below with a SQL twin hold the four cities; these hold every region
     **{f"{q.__name__}_all": partial(q, regions=None) for q in (w14_extend, w15_repair_containers, w15_repair_anchor, w15_refine, w19_inside, w19_attached)},
+    "m20a_tail_ranking": m20a_tail_ranking,
+    "o26_confusion": o26_confusion,
+    "o27_prf": o27_prf,
+    "w12_presets": w12_presets,
+    "w23_address_masking": w23_address_masking,
     "w16_attention_weights": w16_attention_weights,
     "w18_encoder_work": w18_encoder_work,
     "w19_inside": w19_inside,
