@@ -14,23 +14,24 @@ from placegraph.models.nets import RELATION_WORDS, RELATIONS
 
 WIDTH, D_GEO, HIDDEN, SIDE = 8, 4, 6, 7
 
-# Mean and spread of the logit of each relation over the candidate pairs at scale
-# 0.01 under the weights below. Logits are read on that scale, as weights by rule favour one class.
+# Mean and spread of the logit of each relation, less the mean of all four, over
+# the candidate pairs at scale 0.01 under the weights below. Logits are read on that scale, as
+# weights by rule favour one class.
 CENTRES = {
-    "translation": ([-0.8197, -0.824, -0.9997, -0.8799], [0.07029, 0.0761, 0.07568, 0.05734]),
-    "dual_role": ([0.0004784, 7.983e-05, -0.0006703, 0.0009745], [0.0009759, 0.001026, 0.00159, 0.001781]),
-    "complex_text": ([0.001069, -0.001132, -0.001447, 0.001892], [0.00426, 0.005238, 0.004494, 0.005055]),
-    "content_masking": ([0.2872, 0.2843, 0.2899, 0.2976], [0.3939, 0.3974, 0.3977, 0.3973]),
-    "triple_binary": ([-0.5069, -0.5002, -0.5149, -0.5033], [0.02313, 0.02327, 0.02326, 0.02317]),
-    "pair_multiclass": ([0.3038, 0.2595, -1.385, 0.6397], [0.0156, 0.0216, 0.01067, 0.01553]),
-    "prompted": ([1.022, 1.005, 1.018, 1.015], [0.006544, 0.006684, 0.006576, 0.006612]),
-    "siamese": ([1.494, 1.472, 1.487, 1.494], [0.04908, 0.05191, 0.05874, 0.05381]),
-    "pair_geohash": ([0.0757, -0.6033, 0.01364, 0.9002], [0.01395, 0.01561, 0.01225, 0.01359]),
-    "concat_geo": ([0.6269, 0.13, 0.293, -0.09222], [0.01432, 0.044, 0.03604, 0.01359]),
-    "full": ([0.5149, -0.2796, 0.0787, 1.298], [0.03557, 0.05083, 0.07482, 0.02595]),
-    "dot": ([0.5083, -0.2462, 0.05324, 1.295], [0.03428, 0.05946, 0.08104, 0.02606]),
-    "no_interaction": ([-0.2085, -0.6733, -0.09072, 0.5024], [0.05377, 0.07659, 0.1383, 0.07066]),
-    "distance_only": ([0.4364, 0.7884, -0.3745, -0.5991], [0.0809, 0.1669, 0.2528, 0.1719]),
+    "translation": ([0.06112, 0.05683, -0.1189, 0.0009286], [0.06579, 0.07499, 0.07469, 0.05433]),
+    "dual_role": ([0.0002628, -0.0001358, -0.0008859, 0.0007589], [0.0007405, 0.001075, 0.001779, 0.001417]),
+    "complex_text": ([0.0009738, -0.001228, -0.001543, 0.001797], [0.004329, 0.00501, 0.004509, 0.004778]),
+    "content_masking": ([-0.00252, -0.005471, 0.000142, 0.007849], [0.0131, 0.00833, 0.01021, 0.01332]),
+    "triple_binary": ([-0.0005776, 0.00615, -0.008597, 0.003025], [0.0001131, 0.0004454, 0.0006101, 0.0002178]),
+    "pair_multiclass": ([0.3493, 0.305, -1.34, 0.6852], [0.01321, 0.02172, 0.01169, 0.01437]),
+    "prompted": ([0.006928, -0.009688, 0.002877, -0.0001164], [0.0004621, 0.0006462, 0.0001901, 5.547e-05]),
+    "siamese": ([0.007584, -0.01469, 0.0004848, 0.006624], [0.02532, 0.01657, 0.01919, 0.02404]),
+    "pair_geohash": ([-0.02088, -0.6998, -0.08294, 0.8037], [0.01044, 0.01791, 0.01382, 0.01008]),
+    "concat_geo": ([0.3875, -0.1095, 0.05361, -0.3317], [0.01114, 0.04569, 0.03542, 0.01003]),
+    "full": ([0.1118, -0.6826, -0.3244, 0.8952], [0.02986, 0.04756, 0.07991, 0.02086]),
+    "dot": ([0.1058, -0.6488, -0.3493, 0.8924], [0.02866, 0.05611, 0.08602, 0.02111]),
+    "no_interaction": ([-0.09096, -0.5558, 0.02682, 0.6199], [0.03841, 0.06273, 0.153, 0.05545]),
+    "distance_only": ([0.3736, 0.7256, -0.4373, -0.6619], [0.001264, 0.08469, 0.1706, 0.2541]),
 }
 
 
@@ -53,9 +54,13 @@ class Scores:
         self.rel = words or {}
 
     def logits(self, model: str) -> str:
-        """Logits of ``model`` on the scale of ``CENTRES``."""
+        """Logits of ``model``, less what all relations have in common, on the scale of ``CENTRES``."""
         d, (mean, spread) = self.d, CENTRES[model]
-        return d.mul(d.sub(getattr(self, model)(), d.vector(mean)), d.vector([1 / x for x in spread]))
+        return d.mul(d.sub(self.apart(model), d.vector(mean)), d.vector([1 / x for x in spread]))
+
+    def apart(self, model: str) -> str:
+        d = self.d
+        return d.let(getattr(self, model)(), lambda z: d.let(d.sum(z), lambda s: d.map(z, lambda x: f"({x} - {s} / {d.number(float(len(RELATIONS)))})")))
 
     # -- pieces -------------------------------------------------------------
     def attended(self, sequence: str, i: int | None = None) -> str:

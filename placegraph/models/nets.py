@@ -244,9 +244,33 @@ class PerRelation(Net):
     def score(self, t, batch, k: int, r: str) -> Tensor:
         raise NotImplementedError
 
+    #: Wrong relations drawn for each pair in training, or none for a choice among all.
+    negatives = 0
+
     def logits(self, t, batch):
         return concat([self.score(t, batch, k, r) for k, r in enumerate(self.cfg.relations)])
 
+    def extra_loss(self, t, held: np.ndarray, right: np.ndarray) -> Tensor | None:
+        return None
+
+    def gradients(self, batch, label, weight=None):
+        """Each right triple against so many corrupted ones, as yes or no."""
+        if not self.negatives:
+            return super().gradients(batch, label, weight)
+        t = self.tensors()
+        z = self.logits(t, batch)
+        rows, n = z.shape
+        right = np.arange(n)[None, :] == np.asarray(label)[:, None]
+        drawn = np.random.default_rng([self.cfg.seed, rows]).random((rows, n))  # the same in every step
+        order = np.where(right, -1.0, drawn).argsort(1).argsort(1)
+        held = (order <= self.negatives) * (1.0 if weight is None else np.asarray(weight, float)[:, None])
+        yes_no = concat([lift(np.zeros((rows * n, 1))), z.reshape(rows * n, 1)])
+        loss = cross_entropy(yes_no, right.ravel().astype(int), held.ravel())
+        more = self.extra_loss(t, held, right)
+        loss = loss if more is None else loss + more
+        loss.backward()
+        return float(loss.value), {k: v.grad if v.grad is not None else np.zeros_like(v.value) for k, v in t.items()}
+
     def encoder_calls(self):
         return len(self.cfg.relations)
 
@@ -254,6 +278,8 @@ class PerRelation(Net):
 class TripleBinary(PerRelation):
     """Head, relation words and tail in one sequence, is it right or not."""
 
+    negatives = 1
+
     def build(self, d, g, hidden, n):
         self.mlp_parameters(d, hidden, 1)
 
@@ -267,7 +293,9 @@ class TripleBinary(PerRelation):
 
 
 class Prompted(TripleBinary):
-    """As above with trained soft slots in front."""
+    """As above with trained soft slots behind, chosen among all relations."""
+
+    negatives = 0
 
     def build(self, d, g, hidden, n):
         super().build(d, g, hidden, n)
@@ -282,7 +310,10 @@ class Prompted(TripleBinary):
 
 
 class Siamese(PerRelation):
-    """Head with relation in one tower, tail in the other; classifier and distance."""
+    """Head with relation in one tower, tail in the other; classifier and distance, which a
+    contrastive loss keeps small for right triples and above ``margin`` for wrong ones."""
+
+    negatives, margin, share = 3, 1.0, 0.1
 
     def build(self, d, g, hidden, n):
         self.mlp_parameters(4 * d, hidden, 1)
@@ -294,13 +325,23 @@ class Siamese(PerRelation):
 
     def logits(self, t, batch):
         self._tail = self.tower(t, [(3, batch["tail"])])  # once, whatever the relation
-        return super().logits(t, batch)
+        self._far = []
+        out = super().logits(t, batch)
+        self._gaps, self._tail, self._far = concat(self._far), None, None
+        return out
+
+    def extra_loss(self, t, held, right):
+        near = self._gaps * right
+        short = ((self._gaps * -1.0 + self.margin) * ~right).relu()
+        self._gaps = None
+        return ((near * near + short * short) * (held * self.share)).sum(1).sum(0)
 
     def score(self, t, batch, k, r):
         ids = np.tile(self.relation_ids(r), (len(batch["head"]), 1))
         u, v = self.tower(t, [(2, batch["head"]), (4, ids)]), self._tail
         gap = u - v
         far = ((gap * gap).sum(-1, keepdims=True) + 1e-9).sqrt()
+        self._far.append(far)
         return self.mlp(t, concat([u, v, gap, u * v])) - far * t["pull"]
 
 
@@ -410,10 +451,6 @@ KINDS = {
     "distance_only": DistanceOnly,
 }
 
-#: Random relation-corrupted triples per positive that each model is trained with.
-NEGATIVES = {"triple_binary": 1, "siamese": 3}
-
-
 def make(kind: str, vectors: np.ndarray, **options) -> Net:
     if kind == "dot":
         return Full(NetConfig(kind="full", attention="dot", **options), vectors)

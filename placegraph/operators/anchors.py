@@ -15,7 +15,8 @@ from placegraph.models.tokens import bucket_ids, padded
 
 
 class AnchorNet:
-    """Extractor (recurrent both ways, attention, or mean) and a one-layer head."""
+    """Extractor (recurrent both ways, attention, mean, or hashed n-grams with trained vectors)
+    and a one-layer head."""
 
     def __init__(self, vectors: np.ndarray, extractor: str = "attention", hidden: int = 16, seed: int = 1):
         rng = np.random.default_rng(seed)
@@ -23,6 +24,8 @@ class AnchorNet:
         self.vectors, self.extractor, self.hidden = vectors, extractor, hidden
         m = lambda r, c: rng.normal(0, 1 / np.sqrt(r), (r, c))
         self.p = {"project": m(d, hidden)}
+        if extractor == "ngrams":
+            self.p = {"table": rng.normal(0, 0.1, (NGRAM_BUCKETS, hidden))}
         if extractor == "recurrent":
             for way in ("f", "b"):
                 self.p |= {f"{way}_{g}": m(2 * hidden, hidden) for g in ("in", "keep", "out", "new")}
@@ -31,11 +34,20 @@ class AnchorNet:
         wide = 2 * hidden if extractor == "recurrent" else hidden
         self.p |= {"w": m(wide, 2), "b": np.zeros((1, 2))}
 
-    def logits(self, t: dict, ids: np.ndarray) -> Tensor:
+    def logits(self, t: dict, ids: np.ndarray, drop: np.random.Generator | None = None) -> Tensor:
+        """``drop`` leaves out a tenth of the inputs at random, in training."""
+        keep = (lambda shape: 1.0) if drop is None else lambda shape: (drop.random(shape) >= DROPOUT) / (1 - DROPOUT)
+        if self.extractor == "ngrams":
+            # shares of the n-grams of a text, as a row over the buckets
+            share = np.zeros((len(ids), NGRAM_BUCKETS))
+            row, at = np.nonzero(ids >= 0)
+            np.add.at(share, (row, ids[row, at]), 1.0)
+            z = lift(share / np.maximum(share.sum(1, keepdims=True), 1) * keep(share.shape)) @ t["table"]
+            return z @ t["w"] + t["b"]
         mask = (ids >= 0)[..., None]
         # a word without a vector gets the mean of all vectors
         raw = np.where(mask, self.vectors[np.maximum(ids, 0)], self.vectors.mean(0))
-        x = lift(raw) @ t["project"]
+        x = lift(raw * keep(raw.shape)) @ t["project"]
         if self.extractor == "recurrent":
             z = concat([self._run(t, "f", x, mask, range(ids.shape[1])), self._run(t, "b", x, mask, range(ids.shape[1] - 1, -1, -1))])
         else:
@@ -62,6 +74,18 @@ class AnchorNet:
         return 1 / (1 + np.exp(z[:, 0] - z[:, 1]))
 
 
+#: Share of inputs left out in training; buckets of the n-gram extractor.
+DROPOUT, NGRAM_BUCKETS = 0.1, 2048
+
+
+def featurize_ngrams(places: DataFrame, sizes: tuple[int, ...] = (3, 4, 5)) -> DataFrame:
+    """Buckets of the words of name and category and of their inner n-grams."""
+    said = F.transform(F.concat(text.words(F.col("name")), text.words(F.col("category"))), lambda w: F.concat(F.lit("<"), w, F.lit(">")))
+    inner = lambda w, n: F.transform(F.sequence(F.lit(1), F.greatest(F.length(w) - (n - 1), F.lit(1))), lambda i: F.substring(w, i, F.lit(n)))
+    grams = F.flatten(F.transform(said, lambda w: F.concat(F.array(w), *(inner(w, n) for n in sizes))))
+    return places.withColumn("ids", bucket_ids(F.array_distinct(grams), NGRAM_BUCKETS))
+
+
 def featurize(places: DataFrame, n_buckets: int, max_len: int = 16) -> DataFrame:
     """Name and category only, as token buckets."""
     said = F.concat(text.words(F.col("name")), text.words(F.col("category")))
@@ -77,9 +101,10 @@ def fit(train: pd.DataFrame, net: AnchorNet, alpha: float = 2.0, beta: float = 1
     weight = np.where(y == 1, alpha, beta) / len(y)
     m = {k: np.zeros_like(v) for k, v in net.p.items()}
     s = {k: np.zeros_like(v) for k, v in net.p.items()}
+    drop = np.random.default_rng(5)
     for step in range(1, epochs + 1):
         t = {k: Tensor(v) for k, v in net.p.items()}
-        cross_entropy(net.logits(t, ids), y, weight).backward()
+        cross_entropy(net.logits(t, ids, drop), y, weight).backward()
         for k in net.p:
             g = t[k].grad if t[k].grad is not None else np.zeros_like(net.p[k])
             m[k], s[k] = 0.9 * m[k] + 0.1 * g, 0.999 * s[k] + 0.001 * g * g

@@ -6,35 +6,44 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
+#: Hex digits of a digest by which ranks are dealt.
+DIGITS = 3
+
+
 def _draw(seed: int, *columns: str) -> Column:
     return F.md5(F.concat_ws("/", F.lit(str(seed)), *(F.col(c).cast("string") for c in columns)).cast("binary"))
 
 
+def digest_ranked(df: DataFrame, by: str, seed: int, key: tuple[str, ...]) -> DataFrame:
+    """Add ``_r``, the rank of a row in its class by digest (ties by key), and ``_n``, the rows
+    of the class. Ranks are taken within the ``DIGITS`` first hex digits of the digest and
+    shifted by the rows before them, so no task sorts a class."""
+    rows = df.withColumn("_d", _draw(seed, *key)).withColumn("_b", F.substring("_d", 1, DIGITS))
+    counts = rows.groupBy(by, "_b").agg(F.count(F.lit(1)).alias("_k"))  # at most 16^DIGITS rows a class
+    upto = Window.partitionBy(by).orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)
+    before = counts.select(by, "_b", F.coalesce(F.sum("_k").over(upto), F.lit(0)).alias("_before"), F.sum("_k").over(Window.partitionBy(by)).alias("_n"))
+    local = F.row_number().over(Window.partitionBy(by, "_b").orderBy("_d", *key))
+    ranked = rows.withColumn("_local", local).join(before.withColumnRenamed(by, "_by"), F.expr(f"_by <=> `{by}`") & (rows["_b"] == before["_b"])).drop(before["_b"])
+    return ranked.withColumn("_r", F.col("_before") + F.col("_local")).drop("_by", "_b", "_d", "_local", "_before")
+
+
 def stratified_split(df: DataFrame, by: str = "relation", fractions: tuple[float, float, float] = (0.5, 0.2, 0.3), seed: int = 1, key: tuple[str, ...] = ("head", "tail")) -> DataFrame:
     """Add ``split`` (train, valid, test) with the same proportions in every class.
 
     Exact: rows of a class are ranked by a digest. The cut is on (2 rank - 1) / (2 n).
     """
-    order = Window.partitionBy(by).orderBy(_draw(seed, *key), *key)
-    ranked = df.withColumn("_r", F.row_number().over(order)).withColumn("_n", F.count(F.lit(1)).over(Window.partitionBy(by)))
+    ranked = digest_ranked(df, by, seed, key)
     train, valid = round(1000 * fractions[0]), round(1000 * (fractions[0] + fractions[1]))
     at = 1000 * (2 * F.col("_r") - 1)
     split = F.when(at < train * 2 * F.col("_n"), "train").when(at < valid * 2 * F.col("_n"), "valid").otherwise("test")
     return ranked.withColumn("split", split).drop("_r", "_n")
 
 
-def hashed_split(df: DataFrame, fractions: tuple[float, float, float] = (0.5, 0.2, 0.3), seed: int = 1, key: tuple[str, ...] = ("head", "tail")) -> DataFrame:
-    """Approximate twin of the above for very large inputs: a digest decides, no sort."""
-    at = F.conv(F.substring(_draw(seed, *key), 1, 7), 16, 10).cast("bigint") / float(16**7)
-    return df.withColumn("split", F.when(at < fractions[0], "train").when(at < fractions[0] + fractions[1], "valid").otherwise("test"))
-
-
 def sample_negatives(df: DataFrame, label: str, k: int, seed: int = 1, key: str = "place_id") -> DataFrame:
     """All positives and ``k`` negatives for each, without replacement, by digest rank."""
-    order = Window.partitionBy(label).orderBy(_draw(seed, key), key)
     wanted = df.agg(F.count_if(F.col(label) == 1).alias("_pos"))  # one row
-    ranked = df.withColumn("_r", F.row_number().over(order)).crossJoin(F.broadcast(wanted))
-    return ranked.where((F.col(label) == 1) | (F.col("_r") <= k * F.col("_pos"))).drop("_r", "_pos")
+    ranked = digest_ranked(df, label, seed, (key,)).crossJoin(F.broadcast(wanted))
+    return ranked.where((F.col(label) == 1) | (F.col("_r") <= k * F.col("_pos"))).drop("_r", "_n", "_pos")
 
 
 def corrupt_relation(df: DataFrame, n: int, relations: list[str], seed: int = 1) -> DataFrame:
@@ -50,8 +59,3 @@ def labelled(candidates: DataFrame, truth: DataFrame) -> DataFrame:
     """Candidates with their true relation, ``unknown`` where none holds."""
     joined = candidates.join(truth, ["head", "tail"], "left")
     return joined.withColumn("relation", F.coalesce("relation", F.lit("unknown")))
-
-
-def repeat(run, seeds: list[int]) -> list[dict]:
-    """Rows of ``run(seed)``, which returns a dict of measures."""
-    return [{"seed": s, **run(s)} for s in seeds]

@@ -65,11 +65,18 @@ def estimated_overlap(edges: DataFrame, places: DataFrame, quantile: float = 0.9
     inside = edges.where("relation = 'part_of'").join(spots.toDF("head", "h_lat", "h_lon"), "head").join(spots.toDF("tail", "t_lat", "t_lon"), "tail")
     dist = geo.haversine_m(F.col("h_lat"), F.col("h_lon"), F.col("t_lat"), F.col("t_lon"))
     extent = inside.groupBy("tail").agg(F.percentile_approx(dist, quantile, 1000).alias("extent"))
-    widest = extent.agg(F.max("extent")).first()[0]
-    anchors = places.join(extent.select(F.col("tail").alias("place_id")), "place_id", "left_semi")
-    pairs = near_anchor_pairs(anchors, anchors, 2 * (widest or 0.0) + 1.0)
+    # by size classes, doubling from one to the next: one wide anchor must not set the grid of all
+    sized = places.join(extent.select(F.col("tail").alias("place_id"), "extent"), "place_id").withColumn("class", F.ceil(F.log2(F.greatest("extent", F.lit(50.0)))).cast("int"))
+    classes = sorted(r["class"] for r in sized.select("class").distinct().collect())  # the logarithm of the extents: a few
+    pairs = None
+    for c in classes:
+        small, large = sized.where(F.col("class") <= c), sized.where(F.col("class") == c)
+        one = near_anchor_pairs(small, large, float(2 ** (c + 1)))
+        pairs = one if pairs is None else pairs.unionByName(one)
+    if pairs is None:
+        return spots.select(F.col("place_id").alias("a1"), F.col("place_id").alias("a2")).limit(0)
     met = pairs.join(extent.toDF("head", "e1"), "head").join(extent.toDF("tail", "e2"), "tail").where("dist_m < e1 + e2")
-    return met.select(F.col("head").alias("a1"), F.col("tail").alias("a2"))
+    return met.select(F.least("head", "tail").alias("a1"), F.greatest("head", "tail").alias("a2")).distinct()
 
 
 def repair(edges: DataFrame, anchors: DataFrame, rules: tuple[str, ...] = ("two_containers", "anchor_equality"), overlap: DataFrame | None = None, resolution: str = "simultaneous", drop_anchor_equality: bool = False) -> DataFrame:

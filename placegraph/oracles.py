@@ -279,7 +279,8 @@ def _logit(model: str, seed: int, parts: str, width: int) -> str:
     mean, spread = fixed.CENTRES[model]
     at = lambda values: "CASE k " + " ".join(f"WHEN {k} THEN {v!r}::DOUBLE" for k, v in enumerate(values)) + " END"
     hidden = f"SELECT head, tail, r, tanh(sum(x * {_w(seed, 'r', 'c', width)}) + any_value({_w(seed + 1, '0', 'r', fixed.HIDDEN)})) AS h FROM {parts}, (SELECT unnest(range({fixed.HIDDEN})) AS r) GROUP BY ALL"
-    return f"SELECT head, tail, k, exp((sum(h * {_w(seed + 2, 'k', 'r', fixed.HIDDEN)}) + any_value({_w(seed + 3, '0', 'k', len(RELATIONS))}) - any_value({at(mean)})) / any_value({at(spread)})) AS e FROM ({hidden}), (SELECT unnest(range({len(RELATIONS)})) AS k) GROUP BY ALL"
+    logit = f"SELECT head, tail, k, sum(h * {_w(seed + 2, 'k', 'r', fixed.HIDDEN)}) + any_value({_w(seed + 3, '0', 'k', len(RELATIONS))}) AS z FROM ({hidden}), (SELECT unnest(range({len(RELATIONS)})) AS k) GROUP BY ALL"
+    return f"SELECT head, tail, k, exp((z - avg(z) OVER (PARTITION BY head, tail) - {at(mean)}) / {at(spread)}) AS e FROM ({logit})"
 
 
 _NAMES = "CASE k " + " ".join(f"WHEN {k} THEN '{r}'" for k, r in enumerate(RELATIONS)) + " END"

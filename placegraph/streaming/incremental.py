@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import json
+
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -42,6 +44,11 @@ def pairs_per_window(matched: DataFrame, late: str = "2 hours", *spec: str) -> D
     return matched.withWatermark("ts", late).groupBy(w.alias("w"), "tail").agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").alias("start"), "tail", "n")
 
 
+def late_rows(query) -> int:
+    """Rows that a streaming query's stateful operators have dropped as later than the watermark."""
+    return sum(op.get("numRowsDroppedByWatermark", 0) for p in query.recentProgress for op in dict(json.loads(p.json) if hasattr(p, "json") else p)["stateOperators"])
+
+
 def visits(matched: DataFrame, gap: str = "30 minutes", late: str = "2 hours") -> DataFrame:
     """Session windows of a place at an anchor."""
     w = F.session_window("ts", gap)

@@ -118,7 +118,35 @@ def test_split_and_sampling(spark, sf):
     assert wrong.where("label = 0").count() == 2 * wrong.where("label = 1").count()
 
 
+def test_ranks_by_digest_are_exact(spark):
+    """Equal to one sort of the whole class; null classes are a class."""
+    from pyspark.sql import Window
+
+    df = spark.range(3000).select((F.col("id") % 50).alias("head"), F.col("id").alias("tail"), F.when(F.col("id") % 3 > 0, (F.col("id") % 3).cast("string")).alias("relation"))
+    order = Window.partitionBy("relation").orderBy(experiments._draw(1, "head", "tail"), "head", "tail")
+    want = {(r["tail"], r["r"]) for r in df.withColumn("r", F.row_number().over(order)).collect()}
+    assert {(r["tail"], r["_r"]) for r in experiments.digest_ranked(df, "relation", 1, ("head", "tail")).collect()} == want
+
+
+def test_overlap_by_size_classes_equals_all_pairs(spark, sf):
+    p = layer.places(spark, sf)
+    e = layer.truth(spark, sf).where("relation = 'part_of'")
+    got = {tuple(r) for r in refine.estimated_overlap(e, p).collect()}
+    assert all(a < b for a, b in got)
+    wide = p.withColumn("lat", F.when(F.col("is_anchor") == 0, F.col("lat") + F.when(F.col("place_id") % 40 == 1, 1.0).otherwise(0.0)).otherwise(F.col("lat")))
+    assert refine.estimated_overlap(e, wide).count() >= len(got)
+
+
+def test_tail_ranking(spark):
+    scored = spark.createDataFrame([(1, 5, "r", 0.9), (1, 6, "r", 0.4), (1, 7, "r", 0.4), (2, 5, "r", 0.1)], "head bigint, tail bigint, relation string, prob double")
+    truth = spark.createDataFrame([(1, "r", 7), (2, "r", 5)], "head bigint, relation string, tail bigint")
+    got = metrics.tail_ranking(scored, truth).first()
+    assert (got["n"], got["mrr"], got["hits1"], got["hits3"]) == (2, round((1 / 3 + 1) / 2, 6), 0.5, 1.0)
+
+
 def test_pushdown(spark, sf):
+    name = workloads.w28_graph_degrees(spark, sf)
+    assert checks.read_columns(name) == [{"l_partkey", "l_suppkey"}]
     plan = spark.read.parquet(f"{sf}/lineitem.parquet").where("l_quantity > 49").select("l_orderkey")
     assert checks.pushed_filters(plan) and checks.read_columns(plan) == [{"l_orderkey", "l_quantity"}]
 

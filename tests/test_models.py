@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from placegraph import workloads
 from placegraph.functions import text
-from placegraph.models import autodiff, nets, tokens, train
+from placegraph.models import autodiff, fixed, nets, tokens, train
 from placegraph.operators import anchors, explain
 from placegraph.sources import placelayer as layer
 
@@ -63,7 +63,7 @@ def test_training_lowers_the_loss(spark):
     assert np.isfinite(got).all()
 
 
-@pytest.mark.parametrize("extractor", ["attention", "recurrent", "mean"])
+@pytest.mark.parametrize("extractor", ["attention", "recurrent", "mean", "ngrams"])
 def test_anchor_nets_learn(extractor):
     import pandas as pd
 
@@ -96,3 +96,34 @@ def test_padding_does_not_move_a_pair(spark):
     batch = {"head": np.array([[1, 2, 3]]), "tail": np.array([[4, 5]]), "geo_h": np.array([[1]]), "geo_t": np.array([[2]]), "near": np.full((1, 8), -1), "delta": np.array([0.5]), "head_at": np.array([-1]), "tail_at": np.array([-1])}
     wide = batch | {"head": np.array([[1, 2, 3, *[-1] * 60]]), "tail": np.array([[4, 5, *[-1] * 50]])}
     assert np.allclose(net.predict(batch), net.predict(wide))
+
+
+def test_ngram_features_and_grid(spark, sf):
+    import pandas as pd
+
+    from placegraph.sources import placelayer as layer
+
+    p = layer.places(spark, sf)
+    f = anchors.featurize_ngrams(p).select("ids", "is_anchor").toPandas()
+    assert f.ids.map(len).min() > 5 and f.ids.map(max).max() < anchors.NGRAM_BUCKETS
+    ids = anchors.featurize(p, len(VECTORS)).select("place_id", "ids", "is_anchor")
+    valid = ids.toPandas()
+    found = anchors.grid_search(ids, pd.DataFrame(valid), VECTORS, ks=(1, 3), alphas=(1.0, 2.0), extractor="mean")
+    assert len(found) == 4 and found[0]["f1"] >= found[-1]["f1"] and {r["k"] for r in found} == {1, 3}
+
+
+@pytest.fixture(scope="module")
+def some_pairs(spark):
+    return workloads.cut(workloads._candidates(spark, "/root/testdata/sf0.01").where("head % 7 = 0"))
+
+
+@pytest.mark.parametrize("model", fixed.MODELS)
+def test_no_fixed_model_is_constant(spark, some_pairs, model):
+    d, pairs = "/root/testdata/sf0.01", some_pairs
+    said = workloads.fixed_scores(spark, d, model, pairs=pairs).groupBy("predicted").count().collect()
+    assert len(said) >= 3
+
+
+def test_flagship_has_edges(spark, sf):
+    got = workloads.flagship(spark, sf)
+    assert got.count() > 0 and len({r["relation"] for r in got.select("relation").distinct().collect()}) > 1

@@ -42,6 +42,28 @@ def test_windows_and_repeats(spark, tmp_path):
     assert sum(r["n"] for r in n) in (3, 4)
 
 
+def test_similar_names_of_two_streams(spark, tmp_path):
+    rows = [(1, 9, "corner bakery north", "2024-01-01 00:05:00"), (2, 9, "corner bakery nort", "2024-01-01 00:25:00"), (3, 9, "tool shop", "2024-01-01 00:25:00"), (4, 8, "corner bakery north", "2024-01-01 00:25:00"), (5, 9, "corner bakery north", "2024-01-01 05:00:00")]
+    df = spark.createDataFrame(rows, "place_id bigint, anchor bigint, name string, ts string").withColumn("ts", F.to_timestamp("ts"))
+    df.write.parquet(str(tmp_path / "in"))
+    one, two = (spark.readStream.schema(df.schema).parquet(str(tmp_path / "in")) for _ in range(2))
+    got = replay(spark, incremental.similar_names(one, two), "similar").collect()
+    assert [tuple(r) for r in got] == [(2, 1, 9)]
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    """Rows of a later file that are older than the watermark of the files before."""
+    path = str(tmp_path / "in")
+    q = None
+    for k, hours in enumerate(([1, 9], [9, 10], [1, 2, 10])):
+        df = spark.createDataFrame([(k * 10 + i, 7, f"2024-01-01 {h:02d}:00:00") for i, h in enumerate(hours)], "place_id bigint, tail bigint, ts string").withColumn("ts", F.to_timestamp("ts"))
+        df.coalesce(1).write.mode("append").parquet(path)
+        stream = spark.readStream.schema(df.schema).option("maxFilesPerTrigger", 1).parquet(path)
+        q = incremental.pairs_per_window(stream).writeStream.format("noop").outputMode("update").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
+        q.awaitTermination()
+    assert incremental.late_rows(q) == 2
+
+
 def test_readers_and_sinks(spark, tmp_path):
     (tmp_path / "p.csv").write_text("id,title,x,y,note\n1,Tea,1.0,2.0,a\n2,Bad,abc,2.0,b\n3,Far,95,0,c\n")
     got = io.read_places(spark, str(tmp_path / "p.csv"), "csv", {"place_id": "id", "name": "title", "lat": "x", "lon": "y"}, header=True)
