@@ -193,7 +193,7 @@ def _words_sql(r: str) -> list[str]:
     return [f"(SELECT vector FROM vec WHERE bucket = {bucket(repr(w), 'n')})" for w in fixed.relation_words()[r]]
 
 
-def scores(model: str, source: str = "cand") -> str:
+def scores(model: str, source: str = "cand", places: str = "pv", others: str = "around") -> str:
     """Fixed-weight scoring: the forward pass rendered for DuckDB."""
     d = DuckSql()
     columns = {c: c for c in ("H", "T", "MH", "MT", "GH", "GT", "P", "S", "G", "N", "delta")}
@@ -201,9 +201,9 @@ def scores(model: str, source: str = "cand") -> str:
     s = fixed.Scores(d, columns)
     if model in ("content_masking", "triple_binary", "prompted", "siamese"):
         s = _WithWords(d, columns)
-    near = "LEFT JOIN around USING (head)" if model == "concat_geo" else ""
+    near = f"LEFT JOIN {others} USING (head)" if model == "concat_geo" else ""
     n = f", coalesce(N, {d.vector([0.0] * fixed.WIDTH)}) AS N" if near else ""
-    base = f"SELECT c.head, c.tail, h.toks AS H, t.toks AS T, h.mean AS MH, t.mean AS MT, h.letters AS GH, t.letters AS GT, least(dist_m / 1500.0, 1.0::DOUBLE) AS delta{n} FROM {source} c JOIN pv h ON h.place_id = c.head JOIN pv t ON t.place_id = c.tail {near}"
+    base = f"SELECT c.head, c.tail, h.toks AS H, t.toks AS T, h.mean AS MH, t.mean AS MT, h.letters AS GH, t.letters AS GT, least(dist_m / 1500.0, 1.0::DOUBLE) AS delta{n} FROM {source} c JOIN {places} h ON h.place_id = c.head JOIN {places} t ON t.place_id = c.tail {near}"
     base = f"SELECT *, list_concat(list_concat({marks[0]}, H), list_concat({marks[1]}, T)) AS P FROM ({base})"
     if model in ("full", "dot"):
         base = f"SELECT *, {s.attended('P')} AS S, {s.distance()} AS G FROM ({base})"
@@ -314,11 +314,17 @@ CTE |= {
 }
 _RANKED = "SELECT p.*, row_number() OVER (PARTITION BY head, relation ORDER BY prob DESC, tail) AS r FROM relation_prob p"
 CTE["relation_prob"] = _per_relation_prob("full", 31, "full_parts", fixed.WIDTH + fixed.D_GEO)
+# The same over whole places: name, category and address (no pair here exceeds 128 tokens).
+_WHOLE = ["tokrow", "tok", "pv", "around", "said", "spoken", "heard", "heard0", "far", "far_part", "near_part", "told", "full_parts", "geo_parts"]
+for _name in _WHOLE:
+    CTE[f"{_name}_whole"] = re.sub(rf"\b({'|'.join(_WHOLE)})\b(?=[\s.,)]|$)(?! AS\b)", r"\1_whole", CTE[_name]) if _name != "tokrow" else CTE[_name].replace(f", 1, {fixed.SIDE})", ", 1, 125)").replace(words("category"), f"list_concat({words('category')}, {words('address')})")
 #: The full model and the concatenating one by their formulas in long form, apart from the
 #: expressions that Spark runs.
 LONG = {
     "full": q(_read_out("full", 31, "full_parts", fixed.WIDTH + fixed.D_GEO)),
     "concat_geo": q(_read_out("concat_geo", 91, "geo_parts", 2 * fixed.WIDTH + fixed.D_GEO)),
+    "full_whole": q(_read_out("full", 31, "full_parts_whole", fixed.WIDTH + fixed.D_GEO)),
+    "concat_geo_whole": q(_read_out("concat_geo", 91, "geo_parts_whole", 2 * fixed.WIDTH + fixed.D_GEO)),
 }
 
 
@@ -414,3 +420,9 @@ ORACLES: dict[str, str] = {
     "w28_translation_scores": (lambda d: q(f"SELECT l_suppkey, count(*) AS n, round(avg(({fixed.Scores(d, {'MH': 'h.vector', 'MT': 't.vector'}).translation()})[1]), 6) AS score FROM (SELECT DISTINCT l_partkey, l_suppkey FROM lineitem) JOIN vec h ON h.bucket = l_partkey % h.n JOIN vec t ON t.bucket = (l_suppkey * 7 + 3) % t.n GROUP BY 1"))(DuckSql()),
     "w16_attention_weights": (lambda d, s: q(f"SELECT head, tail, (unnest(range(len(w))))::INT AS pos, round(unnest(w), 6) AS weight FROM (SELECT head, tail, {s.attention()} AS w FROM (SELECT *, {s.attended('P')} AS S, {s.distance()} AS G FROM (SELECT head, tail, least(dist_m / 1500.0, 1.0::DOUBLE) AS delta, list_concat(list_concat({d.array([d.vector(fixed.bias(1, fixed.WIDTH))])}, h.toks), list_concat({d.array([d.vector(fixed.bias(2, fixed.WIDTH))])}, t.toks)) AS P FROM cand JOIN pv h ON h.place_id = head JOIN pv t ON t.place_id = tail WHERE tail = 1000000000)))"))(*(lambda d: (d, fixed.Scores(d, {c: c for c in ("S", "G", "P", "delta")})))(DuckSql())),
 }
+ORACLES["w26_pair_tokens_whole"] = ORACLES["w26_pair_tokens"].replace("1, 24)", "1, 128)")
+for _model in fixed.MODELS:
+    if f"w09_{_model}_scores" in ORACLES:
+        ORACLES[f"w09_{_model}_scores_whole"] = scores(_model, places="pv_whole", others="around_whole")
+ORACLES["w09_full_scores_whole"] = LONG["full_whole"]
+ORACLES["w09_concat_geo_scores_whole"] = LONG["concat_geo_whole"]
