@@ -29,6 +29,9 @@ def main() -> None:
     args.add_argument("--seeds", type=int, default=1)
     args.add_argument("--epochs", type=int, default=6)
     args.add_argument("--steps", type=int, default=8)
+    args.add_argument("--batch", type=int, default=32, help="rows of a local step; 0: one step of all rows")
+    args.add_argument("--rate", type=float, default=0.01)
+    args.add_argument("--tune-geohash", type=int, nargs="*", help="precisions to compare on the validation split")
     args.add_argument("--metric", default="haversine")
     args.add_argument("--preset", default="base", choices=list(nets.PRESETS))
     args.add_argument("--mask-address", type=int, default=0, help="percent of addresses left out")
@@ -43,14 +46,17 @@ def main() -> None:
     truth = layer.truth(spark, a.sf).cache()
     labelled = experiments.labelled(candidates.spatial_filter(places), truth)
     vectors = np.stack([np.array(r["vector"]) for r in layer.word_vectors(spark, a.sf).orderBy("bucket").collect()]) * 3  # the bounded vocabulary
-    rows = tokens.pair_features(labelled, places, len(vectors), metric=a.metric)
+    cfg = train.TrainConfig(epochs=a.epochs, steps=a.steps, batch=a.batch, rate=a.rate)
+    if a.tune_geohash:
+        print(json.dumps({"geohash": train.tune_geohash(labelled, places, vectors, a.tune_geohash, cfg, **nets.PRESETS[a.preset])}), flush=True)
+    rows = tokens.pair_features(labelled, places, len(vectors), metric=a.metric).cache()
     for seed in range(1, a.seeds + 1):
         split = experiments.stratified_split(rows, seed=seed).cache()
         part = {s: split.where(F.col("split") == s) for s in ("train", "valid", "test")}
         test_truth = part["test"].select("head", "relation", "tail").where("relation <> 'unknown'")
         for name in a.models:
             net = nets.make(name, vectors, **{"seed": seed, **nets.PRESETS[a.preset]})
-            net, log = train.fit(part["train"], part["valid"], net, train.TrainConfig(epochs=a.epochs, steps=a.steps))
+            net, log = train.fit(part["train"], part["valid"], net, cfg)
             began = time.time()
             said = train.predict(part["test"], net, net.index, ("head", "tail", "relation")).cache()
             m = metrics.relation_prf(said).first()

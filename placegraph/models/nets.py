@@ -3,7 +3,8 @@
 A batch is a dict of numpy arrays: ``head``/``tail`` token buckets (rows padded with -1),
 ``geo_h``/``geo_t`` geohash letters, ``near`` token buckets of neighbours, ``delta``
 (distance over the threshold, clipped to 0..1), ``head_at``/``tail_at`` (index of the
-place among training places, or -1). Every net returns logits over the relations.
+place among training places, or -1), ``head_named``/``tail_named`` (tokens of a side that
+belong to its name), ``head_tile``/``tail_tile`` (bucket of the grid tile, or -1). Every net returns logits over the relations.
 """
 
 from __future__ import annotations
@@ -33,6 +34,7 @@ class NetConfig:
     max_len: int = 144  # a side of a pair, with its separator and geohash letters
     n_places: int = 0
     n_soft: int = 3
+    n_tiles: int = 1024
     relations: list[str] = field(default_factory=lambda: list(RELATIONS))
 
 
@@ -45,6 +47,8 @@ class Net:
     position and side vectors, distance encoder, heads."""
 
     binary = False
+    #: Parts of the longest sequence that the net reads.
+    n_parts = 3
 
     def __init__(self, cfg: NetConfig, vectors: np.ndarray):
         self.cfg, self.vectors = cfg, vectors
@@ -53,7 +57,7 @@ class Net:
         d, n = cfg.width, len(cfg.relations)
         self.mat("project", vectors.shape[1], d)
         self.p["mark"] = self.random.normal(0, 0.3, (6, d))
-        self.p["place"] = self.random.normal(0, 0.05, (cfg.max_len * 3 + 2, d))
+        self.p["place"] = self.random.normal(0, 0.05, (cfg.max_len * self.n_parts + 2, d))
         for k in range(cfg.layers):
             for w in ("q", "k", "v"):
                 self.mat(f"{w}{k}", d, d)
@@ -293,9 +297,20 @@ class TripleBinary(PerRelation):
 
 
 class Prompted(TripleBinary):
-    """As above with trained soft slots behind, chosen among all relations."""
+    """The triple by its names, a support prompt that holds the other attributes of both
+    places, and trained soft slots; chosen among all relations."""
 
-    negatives = 0
+    negatives, n_parts = 0, 5
+
+    def parts(self, batch, r):
+        ids = np.tile(self.relation_ids(r), (len(batch["head"]), 1))
+        names, support = [], []
+        for side in ("head", "tail"):
+            said, n = batch[side], batch[f"{side}_named"]
+            named = np.arange(said.shape[1])[None, :] < n[:, None]
+            names.append(np.where(named, said, -1)[:, : max(1, n.max(initial=1))])
+            support.append(np.where(named, -1, said)[:, n.min(initial=said.shape[1] - 1) :])
+        return [(2, names[0]), (4, ids), (3, names[1]), (5, support[0]), (5, support[1])]
 
     def build(self, d, g, hidden, n):
         super().build(d, g, hidden, n)
@@ -423,6 +438,19 @@ class ComplexText(PerRelation):
         return 0
 
 
+class TilePosition(Net):
+    """Class token beside the difference of the trained vectors of both grid tiles."""
+
+    def build(self, d, g, hidden, n):
+        self.p["tiles"] = self.random.normal(0, 0.3, (self.cfg.n_tiles, g))
+        self.mlp_parameters(d + g, hidden, n)
+
+    def logits(self, t, batch):
+        x, _ = self.pair(t, batch)
+        here, there = (t["tiles"][np.maximum(at, 0)] * (at >= 0)[:, None] for at in (batch["head_tile"], batch["tail_tile"]))
+        return self.mlp(t, concat([x[:, 0], here - there]))
+
+
 class DistanceOnly(Net):
     def build(self, d, g, hidden, n):
         self.zero("w", 1, n)
@@ -449,8 +477,10 @@ KINDS = {
     "full": Full,
     "no_interaction": NoInteraction,
     "distance_only": DistanceOnly,
+    "tile_position": TilePosition,
 }
 
+
 def make(kind: str, vectors: np.ndarray, **options) -> Net:
     if kind == "dot":
         return Full(NetConfig(kind="full", attention="dot", **options), vectors)

@@ -9,6 +9,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from placegraph.functions import geo, text
+from placegraph.operators.tiles import tile_buckets
 
 
 def bucket(token: str, n: int) -> int:
@@ -19,7 +20,7 @@ def bucket_ids(words: Column, n: int) -> Column:
     return F.transform(words, lambda w: text.md5_bucket(w, n).cast("int"))
 
 
-def pair_features(pairs: DataFrame, places: DataFrame, n_buckets: int, d_th: float = 1500.0, max_len: int = 128, geohash: int = 8, neighbours: int = 4, radius: float = 150.0, metric: str = "haversine", clip: bool = True) -> DataFrame:
+def pair_features(pairs: DataFrame, places: DataFrame, n_buckets: int, d_th: float = 1500.0, max_len: int = 128, geohash: int = 8, neighbours: int = 4, radius: float = 150.0, metric: str = "haversine", clip: bool = True, n_tiles: int = 1024, tile_deg: float = 0.01) -> DataFrame:
     """``pairs`` (head, tail, and whatever else) with the columns that the nets read.
 
     Tokens are attached by two joins on the place id, after the candidates are known, so
@@ -29,14 +30,17 @@ def pair_features(pairs: DataFrame, places: DataFrame, n_buckets: int, d_th: flo
     said = F.concat(*(F.concat(F.array(F.lit(n)), text.words(F.col(n))) for n in ("name", "category", "address")))
     letters = F.filter(F.split(geo.geohash(F.col("lat"), F.col("lon"), geohash), ""), lambda c: c != "")
     around = neighbour_words(places, radius, neighbours)
-    rows = places.join(around, "place_id", "left").select(
+    named = F.size(text.words(F.col("name"))) + 1
+    places_on = places.join(around, "place_id", "left").join(tile_buckets(places, n_tiles, tile_deg), "place_id", "left")
+    rows = places_on.select(
         "place_id", "lat", "lon",
         F.slice(bucket_ids(said, n_buckets), 1, max_len - 3).alias("ids"),
         bucket_ids(F.transform(letters, lambda c: F.concat(F.lit("geohash "), c)), n_buckets).alias("geo"),
         F.coalesce(bucket_ids(F.col("around"), n_buckets), F.array().cast("array<int>")).alias("near"),
+        named.alias("named"), F.coalesce("tile", F.lit(-1)).alias("tile"),
     )
-    h = rows.toDF("head", "h_lat", "h_lon", "head_ids", "geo_h", "near_h")
-    t = rows.toDF("tail", "t_lat", "t_lon", "tail_ids", "geo_t", "near_t")
+    h = rows.toDF("head", "h_lat", "h_lon", "head_ids", "geo_h", "near_h", "head_named", "head_tile")
+    t = rows.toDF("tail", "t_lat", "t_lon", "tail_ids", "geo_t", "near_t", "tail_named", "tail_tile")
     dist = geo.METRICS[metric](F.col("h_lat"), F.col("h_lon"), F.col("t_lat"), F.col("t_lon"))
     scale = d_th / geo.DEGREE_M if metric == "euclidean_degrees" else d_th
     delta = dist / scale
@@ -67,6 +71,10 @@ def padded(lists, width: int | None = None) -> np.ndarray:
 
 def batch_of(pdf, index: dict[int, int] | None = None) -> dict:
     index = index or {}
+
+    def column(name: str, missing: int) -> np.ndarray:
+        return pdf[name].to_numpy(dtype=np.int64) if name in pdf else np.full(len(pdf), missing)
+
     return {
         "head": padded(pdf["head_ids"]),
         "tail": padded(pdf["tail_ids"]),
@@ -74,6 +82,10 @@ def batch_of(pdf, index: dict[int, int] | None = None) -> dict:
         "geo_t": padded(pdf["geo_t"]),
         "near": padded(pdf["near"], 8),
         "delta": pdf["delta"].to_numpy(dtype=float),
+        "head_named": column("head_named", 1 << 30),
+        "tail_named": column("tail_named", 1 << 30),
+        "head_tile": column("head_tile", -1),
+        "tail_tile": column("tail_tile", -1),
         "head_at": np.array([index.get(x, -1) for x in pdf["head"]], dtype=np.int64),
         "tail_at": np.array([index.get(x, -1) for x in pdf["tail"]], dtype=np.int64),
     }

@@ -1,8 +1,10 @@
-"""Synchronous data-parallel training and distributed inference.
+"""Data-parallel training and distributed inference.
 
-The weights are broadcast, each partition returns one summed gradient row, the rows are
-added in a tree on the executors, and the driver takes an Adam step with a linearly
-falling rate. The epoch with the best validation F1 is kept. The labelled set is a bounded
+The weights are broadcast. Either each partition returns one summed gradient row, the rows
+are added in a tree on the executors, and the driver takes an Adam step (``batch`` = 0); or
+each partition takes its own Adam steps over batches of ``batch`` rows and returns its
+weights and moments, which are averaged by rows in the same tree. The rate falls linearly.
+The epoch with the best validation F1 is kept. The labelled set is a bounded
 sample next to the place table; it is cached once in its encoded form.
 """
 
@@ -28,6 +30,7 @@ class TrainConfig:
     rate: float = 0.02
     rows: int = 512
     partitions: int = 8
+    batch: int = 0
 
 
 def flat(p: dict[str, np.ndarray]) -> np.ndarray:
@@ -64,7 +67,13 @@ def gradient(rows: DataFrame, net: Net, index: dict[int, int], chunk: int, parti
         if n:
             yield pd.DataFrame({"loss": [loss], "n": [n], "g": [total]})
 
-    partial = rows.mapInPandas(part, "loss double, n bigint, g array<double>")
+    got = added(rows.mapInPandas(part, "loss double, n bigint, g array<double>"), partitions)
+    shared.unpersist()
+    return got if got[1] else (0.0, 0, np.zeros_like(flat(net.p)))
+
+
+def added(partial: DataFrame, partitions: int) -> tuple[float, int, np.ndarray | None]:
+    """Sums of the one row that each partition made."""
 
     def add(pdf: pd.DataFrame) -> pd.DataFrame:
         return pd.DataFrame({"loss": [pdf.loss.sum()], "n": [pdf.n.sum()], "g": [np.sum(np.stack(pdf.g.to_numpy()), 0)]})
@@ -72,12 +81,44 @@ def gradient(rows: DataFrame, net: Net, index: dict[int, int], chunk: int, parti
     # one row a partition: added by groups of up to 32, then on the driver
     tree = partial.groupBy(F.pmod(F.spark_partition_id(), F.lit(max(1, partitions // 32)))).applyInPandas(add, "loss double, n bigint, g array<double>")
     got = tree.collect()
-    shared.unpersist()
     if not got:
-        return 0.0, 0, np.zeros_like(flat(net.p))
+        return 0.0, 0, None
     return sum(r["loss"] for r in got), sum(r["n"] for r in got), np.sum([r["g"] for r in got], axis=0)
 
 
+def adam(state: np.ndarray, g: np.ndarray, step: int, rate: float) -> np.ndarray:
+    """Weights and both moments (rows of ``state``) after one step, counted from 1."""
+    theta, m, v = state
+    m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
+    theta = theta - rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-8)
+    return np.stack([theta, m, v])
+
+
+def local_steps(rows: DataFrame, net: Net, index: dict[int, int], state: np.ndarray, done: int, rate: float, cfg: TrainConfig) -> tuple[float, int, int, np.ndarray]:
+    """Loss, rows, steps of one pass, and the averaged state of the partitions."""
+    shared = rows.sparkSession.sparkContext.broadcast((net, index, state))
+
+    def part(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        model, places, here = shared.value
+        draw, loss, n, step = np.random.default_rng([model.cfg.seed, done]), 0.0, 0, done
+        for pdf in batches:
+            pdf = pdf.iloc[draw.permutation(len(pdf))]
+            for at in range(0, len(pdf), cfg.batch):
+                some = pdf.iloc[at : at + cfg.batch]
+                model.p = unflat(here[0], model.p)
+                got, g = model.gradients(batch_of(some, places), some["label"].to_numpy(), some["weight"].to_numpy(dtype=float) if "weight" in some else None)
+                loss, n, step = loss + got, n + len(some), step + 1
+                here = adam(here, flat(g) / len(some), step, rate)
+        if n:
+            yield pd.DataFrame({"loss": [loss], "n": [n], "g": [n * np.append(here.ravel(), step - done)]})
+
+    loss, n, total = added(rows.mapInPandas(part, "loss double, n bigint, g array<double>"), cfg.partitions)
+    shared.unpersist()
+    if not n:
+        return 0.0, 0, 0, state
+    return loss, n, max(1, round(total[-1] / n)), (total[:-1] / n).reshape(state.shape)
+
+
 def predict(pairs: DataFrame, net: Net, index: dict[int, int] | None = None, keep: tuple[str, ...] = ("head", "tail"), chunk: int = 2048) -> DataFrame:
     """``keep`` columns with ``predicted`` and ``prob``; one narrow stage, no shuffle."""
     shared = pairs.sparkSession.sparkContext.broadcast((net, index or {}))
@@ -107,29 +148,46 @@ def fit(train: DataFrame, valid: DataFrame, net: Net, cfg: TrainConfig = TrainCo
     label = (F.array_position(relations, F.col("relation")) - 1).cast("int")
     rows = train.withColumn("label", label).repartition(cfg.partitions, "head", "tail").cache()
     theta = flat(net.p)
-    m, v = np.zeros_like(theta), np.zeros_like(theta)
-    best, log, step, total = (-1.0, theta), [], 0, cfg.epochs * cfg.steps
+    state = np.stack([theta, np.zeros_like(theta), np.zeros_like(theta)])
+    best, log, taken, step, total = (-1.0, theta), [], 0, 0, cfg.epochs * cfg.steps
     for epoch in range(cfg.epochs):
         began, loss, n = time.time(), 0.0, 0
         for _ in range(cfg.steps):
-            loss, n, g = gradient(rows, net, index, cfg.rows, cfg.partitions)
-            g = g / max(n, 1)
+            rate = cfg.rate * (1 - step / total)
             step += 1
-            m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
-            rate = cfg.rate * (1 - (step - 1) / total)
-            theta = theta - rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-8)
-            net.p = unflat(theta, net.p)
+            if cfg.batch:
+                loss, n, more, state = local_steps(rows, net, index, state, taken, rate, cfg)
+                taken += more
+            else:
+                loss, n, g = gradient(rows, net, index, cfg.rows, cfg.partitions)
+                state = adam(state, g / max(n, 1), step, rate)
+            net.p = unflat(state[0], net.p)
         said = predict(valid, net, index, ("head", "tail", "relation"))
         f1 = relation_prf(said).first()["f1"]
         log.append({"epoch": epoch, "loss": loss / max(n, 1), "valid_f1": f1, "seconds": time.time() - began})
         if f1 > best[0]:
-            best = (f1, theta)
+            best = (f1, state[0])
     rows.unpersist()
     net.p = unflat(best[1], net.p)
     net.index = index
     return net, log
 
 
+def tune_geohash(labelled: DataFrame, places: DataFrame, vectors: np.ndarray, precisions=(5, 6, 7, 8, 9), cfg: TrainConfig = TrainConfig(), seed: int = 1, **options) -> list[dict]:
+    """Best validation F1 of the geohash-text model for each precision, the best first."""
+    from placegraph.models import nets, tokens
+    from placegraph.operators.experiments import stratified_split
+
+    out = []
+    for p in precisions:
+        rows = stratified_split(tokens.pair_features(labelled, places, len(vectors), geohash=p), seed=seed).cache()
+        part = {s: rows.where(F.col("split") == s) for s in ("train", "valid")}
+        _, log = fit(part["train"], part["valid"], nets.make("pair_geohash", vectors, seed=seed, **options), cfg)
+        out.append({"precision": p, "f1": max(e["valid_f1"] for e in log)})
+        rows.unpersist()
+    return sorted(out, key=lambda r: (-r["f1"], r["precision"]))
+
+
 def save(net: Net, path: str, spark) -> None:
     """Parameters as rows ``name, at, value``."""
     rows = [(k, i, float(x)) for k, a in net.p.items() for i, x in enumerate(a.ravel())]

@@ -15,7 +15,7 @@ VECTORS = RNG.normal(0, 1, (50, 16))
 
 def batch(n=3):
     ids = lambda w: np.where(RNG.random((n, w)) < 0.8, RNG.integers(0, 50, (n, w)), -1)
-    return {"head": ids(4), "tail": ids(4), "geo_h": ids(3), "geo_t": ids(3), "near": ids(3), "delta": RNG.random(n), "head_at": np.array([0, -1, 2][:n]), "tail_at": np.array([1, 3, -1][:n])}
+    return {"head": ids(4), "tail": ids(4), "geo_h": ids(3), "geo_t": ids(3), "near": ids(3), "delta": RNG.random(n), "head_at": np.array([0, -1, 2][:n]), "tail_at": np.array([1, 3, -1][:n]), "head_named": np.array([1, 4, 2][:n]), "tail_named": np.array([2, 0, 4][:n]), "head_tile": np.array([0, 5, -1][:n]), "tail_tile": np.array([3, 0, 2][:n])}
 
 
 @pytest.mark.parametrize("kind", [*nets.KINDS, "dot", "no_interaction_no_geo"])
@@ -63,6 +63,46 @@ def test_training_lowers_the_loss(spark):
     assert np.isfinite(got).all()
 
 
+def test_local_steps_reach_a_lower_loss_than_whole_steps(spark):
+    rows = [(i, 100 + i % 3, "part_of" if i % 2 else "unknown", [i % 7, 40 + i % 2], [1], [2], [3], [4], 0.1 + 0.8 * (1 - i % 2)) for i in range(40)]
+    df = spark.createDataFrame(rows, "head bigint, tail bigint, relation string, head_ids array<int>, tail_ids array<int>, geo_h array<int>, geo_t array<int>, near array<int>, delta double")
+    last = {}
+    for b in (0, 4):
+        net, log = train.fit(df, df, nets.make("full", VECTORS, width=6), train.TrainConfig(epochs=1, steps=3, rate=0.02, partitions=2, batch=b))
+        last[b] = log[-1]["loss"]
+    assert last[4] < last[0]
+    empty = train.local_steps(df.where("false").withColumn("label", F.lit(0)), net, net.index, np.zeros((3, 2)), 0, 0.1, train.TrainConfig(batch=4))
+    assert empty[1] == 0 and (empty[3] == 0).all()
+
+
+def test_the_support_prompt_holds_the_other_attributes():
+    net = nets.make("prompted", VECTORS, width=5)
+    b = {"head": np.array([[1, 2, 3], [4, 5, -1]]), "tail": np.array([[6, 7], [8, -1]]), "head_named": np.array([2, 1]), "tail_named": np.array([2, 1])}
+    head, words, tail, more_h, more_t = (ids.tolist() for _, ids in net.parts(b, "serves"))
+    assert head == [[1, 2], [4, -1]] and tail == [[6, 7], [8, -1]] and len(words[0]) == 3
+    assert more_h == [[-1, 3], [5, -1]] and more_t == [[-1], [-1]]
+
+
+def test_tile_gaps(spark):
+    from placegraph.operators import tiles
+
+    places = spark.createDataFrame([(1, 10.0, 20.0), (2, 10.001, 20.001), (3, 11.0, 20.0), (4, None, 20.0)], "place_id bigint, lat double, lon double")
+    vectors = spark.createDataFrame([(i, [float(i), 1.0]) for i in range(97)], "bucket bigint, vector array<double>")
+    at = {r["place_id"]: r["tile"] for r in tiles.tile_buckets(places, 97).collect()}
+    pairs = spark.createDataFrame([(1, 2), (1, 3), (3, 4), (4, 9)], "head bigint, tail bigint")
+    got = {(r["head"], r["tail"]): r["gap"] for r in tiles.tile_gaps(pairs, places, vectors, 97).collect()}
+    assert got == {(1, 2): [0.0, 0.0], (1, 3): [float(at[1] - at[3]), 0.0], (3, 4): None, (4, 9): None} and at[4] is None
+
+
+def test_geohash_precision_is_tuned_on_the_validation_split(spark):
+    from placegraph.sources import placelayer as layer
+
+    places = layer.places(spark, "/root/testdata/sf0.001")
+    labelled = workloads._labelled(spark, "/root/testdata/sf0.001")
+    got = train.tune_geohash(labelled, places, VECTORS, (6, 8), train.TrainConfig(epochs=1, steps=1, batch=16), width=6)
+    assert {r["precision"] for r in got} == {6, 8} and got[0]["f1"] >= got[1]["f1"]
+
+
 @pytest.mark.parametrize("extractor", ["attention", "recurrent", "mean", "ngrams"])
 def test_anchor_nets_learn(extractor):
     import pandas as pd
