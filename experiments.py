@@ -18,6 +18,7 @@ from pyspark.sql import functions as F
 from placegraph.functions import text
 from placegraph.models import nets, tokens, train
 from placegraph.operators import candidates, experiments, metrics, refine
+from placegraph.operators.graph import cut
 from placegraph.session import local_session
 from placegraph.sources import placelayer as layer
 
@@ -42,34 +43,35 @@ def main() -> None:
     if a.mask_address:
         hidden = text.md5_bucket(F.concat(F.lit("mask/"), F.col("place_id").cast("string")), 100) < a.mask_address
         places = places.withColumn("address", F.when(~hidden, F.col("address")))
-    places = places.cache()
-    truth = layer.truth(spark, a.sf).cache()
-    labelled = experiments.labelled(candidates.spatial_filter(places), truth)
+    # every table that is used again is written once: a step plans anew what it reads
+    places, truth = cut(places), cut(layer.truth(spark, a.sf))
+    labelled = cut(experiments.labelled(candidates.spatial_filter(places), truth))
     vectors = np.stack([np.array(r["vector"]) for r in layer.word_vectors(spark, a.sf).orderBy("bucket").collect()]) * 3  # the bounded vocabulary
     cfg = train.TrainConfig(epochs=a.epochs, steps=a.steps, batch=a.batch, rate=a.rate)
     if a.tune_geohash:
         print(json.dumps({"geohash": train.tune_geohash(labelled, places, vectors, a.tune_geohash, cfg, **nets.PRESETS[a.preset])}), flush=True)
-    rows = tokens.pair_features(labelled, places, len(vectors), metric=a.metric).cache()
+    rows = cut(tokens.pair_features(labelled, places, len(vectors), metric=a.metric))
     for seed in range(1, a.seeds + 1):
-        split = experiments.stratified_split(rows, seed=seed).cache()
+        split = cut(experiments.stratified_split(rows, seed=seed))
         part = {s: split.where(F.col("split") == s) for s in ("train", "valid", "test")}
         test_truth = part["test"].select("head", "relation", "tail").where("relation <> 'unknown'")
         for name in a.models:
             net = nets.make(name, vectors, **{"seed": seed, **nets.PRESETS[a.preset]})
+            fitting = time.time()
             net, log = train.fit(part["train"], part["valid"], net, cfg)
             began = time.time()
-            said = train.predict(part["test"], net, net.index, ("head", "tail", "relation")).cache()
-            m = metrics.relation_prf(said).first()
+            said = train.predict(part["test"], net, net.index, ("head", "tail", "relation"))
+            said = cut(said)
             infer = time.time() - began
+            m = metrics.relation_prf(said).first()
             edges = said.where("predicted <> 'unknown'").select("head", F.col("predicted").alias("relation"), "tail", "prob")
-            out = {"model": name, "seed": seed, "precision": m["precision"], "recall": m["recall"], "f1": m["f1"], "epoch_s": round(log[-1]["seconds"], 2), "inference_s": round(infer, 2), "encoder_calls": net.encoder_calls()}
-            more = refine.extend(edges)
+            out = {"model": name, "seed": seed, "precision": m["precision"], "recall": m["recall"], "f1": m["f1"], "train_s": round(began - fitting, 2), "epoch_s": round(log[-1]["seconds"], 2), "inference_s": round(infer, 2), "encoder_calls": net.encoder_calls()}
+            more = cut(refine.extend(edges))
             anchors = places.where("is_anchor = 1").select("place_id")
             for step, e in (("f1_extended", more), ("f1_repaired", refine.repair(more, anchors))):
                 found = e.join(test_truth.withColumn("t", F.lit(1)), ["head", "relation", "tail"], "left").agg(F.count(F.lit(1)).alias("n"), F.count("t").alias("tp")).first()
                 out[step] = round(2 * found["tp"] / max(1, found["n"] + test_truth.count()), 6)
             print(json.dumps(out), flush=True)
-            said.unpersist()
 
 
 if __name__ == "__main__":

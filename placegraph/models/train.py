@@ -177,14 +177,14 @@ def tune_geohash(labelled: DataFrame, places: DataFrame, vectors: np.ndarray, pr
     """Best validation F1 of the geohash-text model for each precision, the best first."""
     from placegraph.models import nets, tokens
     from placegraph.operators.experiments import stratified_split
+    from placegraph.operators.graph import cut
 
     out = []
     for p in precisions:
-        rows = stratified_split(tokens.pair_features(labelled, places, len(vectors), geohash=p), seed=seed).cache()
+        rows = cut(stratified_split(tokens.pair_features(labelled, places, len(vectors), geohash=p), seed=seed))
         part = {s: rows.where(F.col("split") == s) for s in ("train", "valid")}
         _, log = fit(part["train"], part["valid"], nets.make("pair_geohash", vectors, seed=seed, **options), cfg)
         out.append({"precision": p, "f1": max(e["valid_f1"] for e in log)})
-        rows.unpersist()
     return sorted(out, key=lambda r: (-r["f1"], r["precision"]))
 
 
