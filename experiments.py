@@ -54,6 +54,7 @@ def main() -> None:
     for seed in range(1, a.seeds + 1):
         split = cut(experiments.stratified_split(rows, seed=seed))
         part = {s: split.where(F.col("split") == s) for s in ("train", "valid", "test")}
+        learned = split.where("split <> 'test'").select("head", "tail")
         test_truth = part["test"].select("head", "relation", "tail").where("relation <> 'unknown'")
         for name in a.models:
             net = nets.make(name, vectors, **{"seed": seed, **nets.PRESETS[a.preset]})
@@ -69,7 +70,8 @@ def main() -> None:
             more = cut(refine.extend(edges))
             anchors = places.where("is_anchor = 1").select("place_id")
             for step, e in (("f1_extended", more), ("f1_repaired", refine.repair(more, anchors))):
-                found = e.join(test_truth.withColumn("t", F.lit(1)), ["head", "relation", "tail"], "left").agg(F.count(F.lit(1)).alias("n"), F.count("t").alias("tp")).first()
+                # edges that the extension derives for training or validation pairs are not judged
+                found = e.join(learned, ["head", "tail"], "left_anti").join(test_truth.withColumn("t", F.lit(1)), ["head", "relation", "tail"], "left").agg(F.count(F.lit(1)).alias("n"), F.count("t").alias("tp")).first()
                 out[step] = round(2 * found["tp"] / max(1, found["n"] + test_truth.count()), 6)
             print(json.dumps(out), flush=True)
 
