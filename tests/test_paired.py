@@ -57,3 +57,25 @@ def test_candidates_are_scored_where_they_arise(spark, sf, model, whole):
     # no table of pairs is joined or shuffled
     plan = got._jdf.queryExecution().optimizedPlan().toString()
     assert "dist_m" not in plan
+
+
+@pytest.mark.parametrize("model", ["full", "dot"])
+def test_places_of_many_words_are_scored_in_parts_by_tables(monkeypatch, model):
+    rng = np.random.default_rng(4)
+    vectors = rng.uniform(-1, 1, (300, fixed.WIDTH))
+    ids = [rng.integers(0, 300, rng.integers(1, 9)).tolist() for _ in range(60)]
+    side = paired.opener(np.arange(300), vectors)(pa.table({"id": list(range(60)), "ids": ids}))
+    i, j = (x.ravel() for x in np.meshgrid(np.arange(60), np.arange(60)))
+    delta = rng.random(len(i))
+    want = np.concatenate([paired.probabilities(model, side, side, i[k : k + 1], j[k : k + 1], delta[k : k + 1]) for k in range(0, len(i), 7)])
+    made, half = [], paired._half
+
+    def seen(own, other, pairs, onto):
+        made.append(((fixed.WIDTH + 1) * len(np.unique(own.tokens)) * len(other.tokens), pairs * own.tokens.shape[1] >= len(np.unique(own.tokens)) * len(other.tokens)))
+        return half(own, other, pairs, onto)
+
+    monkeypatch.setattr(paired, "_half", seen)
+    monkeypatch.setattr(paired, "TABLE", 30000)
+    got = paired.probabilities(model, side, side, i, j, delta)
+    assert np.abs(got[::7] - want).max() < 1e-11
+    assert len(made) > 2 and all(n <= 30000 and enough for n, enough in made)
